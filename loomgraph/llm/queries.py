@@ -5,7 +5,7 @@ from __future__ import annotations
 from loomgraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from loomgraph.llm import byte_bpe, token_counts
+from loomgraph.llm import byte_bpe, feistel_shards, license_rules, quality_model, secret_links, token_counts, token_files
 from loomgraph.llm.common import documents
 
 
@@ -14,6 +14,32 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return byte_bpe.round_trip(documents(spark, sf_dir), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
+def op2_secret_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Spans of secrets of every document, weak ones only where linked."""
+    return secret_links.scan_documents(documents(spark, sf_dir))
+
+
+def op3_quality_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Measures and verdict of every document."""
+    docs = documents(spark, sf_dir)
+    return quality_model.judge_documents(docs, quality_model.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+
+
+def op4_feistel_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shard and slot of every document under a keyed permutation."""
+    return feistel_shards.shard_documents(documents(spark, sf_dir))
+
+
+def op8_rans_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the token files of all documents say of each when read back."""
+    return token_files.write_and_read(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op9_license_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """License labels of every document."""
+    return license_rules.scan_documents(documents(spark, sf_dir))
+
+
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Token counts of every document by the whole-token shortcut."""
     return token_counts.count_tokens(documents(spark, sf_dir), _tokenizer_assets.path("word_bpe_49k.json"))
@@ -21,6 +47,11 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
+    "op2_secret_links": op2_secret_links,
+    "op3_quality_model": op3_quality_model,
+    "op4_feistel_shards": op4_feistel_shards,
+    "op8_rans_tokens": op8_rans_tokens,
+    "op9_license_rules": op9_license_rules,
     "op10_token_counts": op10_token_counts,
 }
 
