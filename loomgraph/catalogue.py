@@ -1,15 +1,417 @@
-"""Registered queries of the graph engine and the SQL that checks them."""
+"""Registered queries of the graph engine and the SQL that checks them.
+
+A graph query is named algorithm__graph__style; all styles of an algorithm on a graph
+share one oracle, which is the point: a style changes the plan, never the answer.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from loomgraph.measure import metrics, standin
+from loomgraph.operators import baselines, relational
+from loomgraph.operators.mis import maximal_independent_set
+from loomgraph.operators.monotone import bfs, bfs_tree, connected_components, sssp
+from loomgraph.operators.pagerank import pagerank
+from loomgraph.operators.reduce import scalar_sum
+from loomgraph.operators.triangles import clustering, triangle_count, triangles_per_vertex
+from loomgraph.plans.styles import ALGORITHMS, AXES, MODELS, StyleSpec, catalogue_rows, default_spec, enumerate_specs
+from loomgraph.sources import files
+from loomgraph.sources.graphs import BUILDERS, PAIRS_SQL, edges_sql
+from loomgraph.sources.tables import load
+
+Query = Callable[[SparkSession, str], DataFrame]
+_T = StyleSpec(drive="topology", worklist=None)
+_D = StyleSpec()
+
+#: Styles by short name; each differs from another in one set, as the experiments do.
+STYLES = {
+    "edge_topology_push": _T,
+    "vertex_topology_push": _T.but(iterate="vertex"),
+    "edge_data_nodup_push": _D,
+    "vertex_data_nodup_push": _D.but(iterate="vertex"),
+    "edge_data_dup_push": _D.but(worklist="dup"),
+    "edge_topology_pull": _T.but(flow="pull"),
+    "edge_data_nodup_pull": _D.but(flow="pull"),
+    "vertex_data_nodup_pull": _D.but(flow="pull", iterate="vertex"),
+    "vertex_topology_pull": _T.but(flow="pull", iterate="vertex"),
+    "read_write_topology": _T.but(update="rw"),
+    "read_write_data": _D.but(update="rw"),
+    "in_place_sweep": _D.but(determinism="nondet"),
+    "in_place_sweep_topology": _T.but(determinism="nondet"),
+    "in_place_closure": _D.but(determinism="nondet", local_rounds=1000),
+    "not_persistent": _D.but(residency="nonpersistent"),
+    "warp_lanes": _D.but(granularity="warp"),
+    "block_lanes": _D.but(granularity="block"),
+    "strict_commits": _D.but(visibility="strict"),
+    "static_schedule": _D.but(schedule="default"),
+    "blocked_layout": _D.but(layout="blocked", schedule=None),
+    "cyclic_layout": _D.but(layout="cyclic", schedule=None),
+}
+
+#: Which algorithm runs where and how: the experiments on the given tables.
+RUNS = {
+    ("bfs", "publication"): list(STYLES),
+    ("bfs", "community"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_nodup_pull", "warp_lanes", "block_lanes"],
+    ("bfs", "rmat"): ["edge_data_nodup_push", "vertex_topology_push"],
+    ("bfs", "grid20"): ["in_place_closure"],
+    ("sssp", "publication"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull", "in_place_sweep", "read_write_data", "strict_commits"],
+    ("sssp", "rmat"): ["edge_data_nodup_push", "vertex_data_nodup_push"],
+    ("sssp", "road20"): ["in_place_closure"],
+    ("cc", "publication"): ["edge_topology_push", "edge_data_dup_push", "read_write_topology", "in_place_closure", "not_persistent"],
+    ("cc", "rmat"): ["edge_data_nodup_push", "edge_topology_pull", "cyclic_layout", "blocked_layout"],
+    ("cc", "hierarchy"): ["edge_data_nodup_push", "vertex_data_nodup_push"],
+    ("cc", "community"): ["in_place_sweep", "static_schedule"],
+    ("mis", "publication"): ["vertex_data_nodup_push", "edge_data_nodup_push", "edge_data_nodup_pull", "edge_topology_push", "in_place_sweep", "strict_commits"],
+    ("mis", "rmat"): ["vertex_data_nodup_push", "not_persistent", "warp_lanes"],
+    ("mis", "road20"): ["edge_data_nodup_pull"],
+}
+
+_P = "(({0} * 7919 + 13) % 1000003)"
+
+
+def _spread(name: str, step: str) -> str:
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT * FROM {edges_sql(name)}), r(v, dist) USING KEY (v) AS (
+ SELECT DISTINCT src, CAST(0 AS BIGINT) FROM e WHERE src = 0
+ UNION (SELECT e.dst, min(r.dist + {step}) FROM r JOIN e ON e.src = r.v LEFT JOIN recurring.r q ON q.v = e.dst WHERE q.v IS NULL OR q.dist > r.dist + {step} GROUP BY e.dst))
+SELECT v, CAST(dist AS BIGINT) AS dist FROM r"""
+
+
+def _sql_cc(name: str) -> str:
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT * FROM {edges_sql(name)}), r(v, comp) USING KEY (v) AS (
+ SELECT DISTINCT src, src FROM e
+ UNION (SELECT e.dst, min(r.comp) FROM r JOIN e ON e.src = r.v JOIN recurring.r q ON q.v = e.dst WHERE q.comp > r.comp GROUP BY e.dst))
+SELECT v, CAST(comp AS BIGINT) AS comp FROM r"""
+
+
+def _sql_mis(name: str) -> str:
+    before = f"({_P.format('e.dst')}, e.dst) < ({_P.format('e.src')}, e.src)"
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT * FROM {edges_sql(name)}), r(v, s) USING KEY (v) AS (
+ SELECT src, 1 FROM e GROUP BY src HAVING NOT bool_or({before})
+ UNION (SELECT v, CASE WHEN hit THEN 2 ELSE 1 END FROM (
+  SELECT e.src AS v, coalesce(bool_or(q.s = 1), false) AS hit, bool_or(q.v IS NULL AND {before}) AS waits
+  FROM e LEFT JOIN recurring.r q ON q.v = e.dst LEFT JOIN recurring.r own ON own.v = e.src
+  WHERE own.v IS NULL AND EXISTS (SELECT 1 FROM r) GROUP BY e.src) WHERE hit OR NOT waits))
+SELECT v, s = 1 AS in_set FROM r"""
+
+
+def _sql_pr(name: str, rounds: int = 10) -> str:
+    parts = [f"e AS MATERIALIZED (SELECT * FROM {edges_sql(name)})", "d AS MATERIALIZED (SELECT src AS v, count(*) AS deg FROM e GROUP BY src)", "n AS (SELECT count(*) AS n FROM d)", "p0 AS (SELECT v, deg, 1000000000000 // n AS rank FROM d, n)"]
+    for i in range(rounds):
+        parts.append(f"p{i + 1} AS MATERIALIZED (SELECT d.v, d.deg, CAST(150000000000 // n + (85 * sum(p{i}.rank // p{i}.deg)) // 100 AS BIGINT) AS rank FROM p{i} JOIN e ON e.src = p{i}.v JOIN d ON d.v = e.dst, n GROUP BY d.v, d.deg, n)")
+    return "WITH " + ",\n".join(parts) + f"\nSELECT v, rank FROM p{rounds}"
+
+
+def _sql_tc(name: str) -> str:
+    return f"""WITH o AS MATERIALIZED (SELECT src AS a, dst AS b FROM {edges_sql(name)} WHERE src < dst)
+SELECT count(*) AS triangles FROM o x JOIN o y ON y.a = x.b JOIN o z ON z.a = x.a AND z.b = y.b"""
+
+
+def _sql_profile(name: str) -> str:
+    return f"""SELECT '{name}' AS graph, count(*) AS vertices, CAST(coalesce(sum(d), 0) AS BIGINT) AS edges, round(avg(d), 6) AS d_avg, max(d) AS d_max,
+ round(100.0 * count(*) FILTER (d >= 32) / count(*), 6) AS pct_ge32, round(100.0 * count(*) FILTER (d >= 512) / count(*), 6) AS pct_ge512
+FROM (SELECT src, count(*) AS d FROM {edges_sql(name)} GROUP BY src)"""
+
+
+def _run(algo: str, graph: str, spec: StyleSpec) -> Query:
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        edges = BUILDERS[graph](spark, sf_dir)
+        if algo == "bfs":
+            return bfs(edges, 0, spec).frame
+        if algo == "sssp":
+            return sssp(edges, 0, spec).frame
+        if algo == "cc":
+            return connected_components(edges, spec).frame
+        return maximal_independent_set(edges, spec).frame
+
+    return query
+
+
+def _on(graph: str, method: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, sf_dir: method(BUILDERS[graph](spark, sf_dir))
+
+
+def _log(method: Callable[[DataFrame], DataFrame]) -> Query:
+    return lambda spark, sf_dir: method(standin.runlog_standin(spark, sf_dir))
+
+
+def _rounded(df: DataFrame) -> DataFrame:
+    """Doubles to nine digits, so that both engines agree."""
+    return df.select(*(F.round(c, 9).alias(c) if t == "double" else F.col(c) for c, t in df.dtypes))
+
+
+_KEYS = ["model", "algo", "graph", *standin.FLAGS, "granularity"]
+_MED = f"m AS (SELECT {', '.join(_KEYS)}, CASE WHEN max(seconds) >= 600 THEN arg_min(seconds, rep) ELSE median(seconds) END AS seconds, max(edges) AS edges, count(*) AS runs FROM {standin.sql()} GROUP BY ALL), t AS (SELECT *, edges / seconds / 1e9 AS geps FROM m)"
+
+
+def _sql_ratios(axis: str, a: str, b: str) -> str:
+    others = [k for k in _KEYS if k != axis]
+    return f"WITH {_MED} SELECT {', '.join('x.' + k for k in others)}, round(x.geps / y.geps, 9) AS ratio FROM t x JOIN t y ON {' AND '.join(f'x.{k} = y.{k}' for k in others)} WHERE x.{axis} = '{a}' AND y.{axis} = '{b}'"
+
+
+def _graph_queries() -> tuple[dict[str, Query], dict[str, str]]:
+    out: dict[str, Query] = {}
+    sql: dict[str, str] = {}
+    oracle = {"bfs": lambda g: _spread(g, "1"), "sssp": lambda g: _spread(g, "e.w"), "cc": _sql_cc, "mis": _sql_mis}
+    for (algo, graph), names in RUNS.items():
+        for name in names:
+            key = f"{algo}__{graph}__{name}"
+            out[key], sql[key] = _run(algo, graph, STYLES[name]), oracle[algo](graph)
+    ranked = {
+        "vertex_push_det": StyleSpec(iterate="vertex", drive="topology", worklist=None),
+        "vertex_pull_det": StyleSpec(iterate="vertex", drive="topology", worklist=None, flow="pull"),
+        "vertex_push_warp": StyleSpec(iterate="vertex", drive="topology", worklist=None, granularity="warp"),
+        "vertex_pull_not_persistent": StyleSpec(iterate="vertex", drive="topology", worklist=None, flow="pull", residency="nonpersistent"),
+    }
+    for graph, names in (("publication", list(ranked)), ("rmat", ["vertex_push_det", "vertex_pull_det"]), ("community", ["vertex_push_det"])):
+        for name in names:
+            key = f"pr__{graph}__{name}"
+            out[key] = _on(graph, lambda e, s=ranked[name]: pagerank(e, rounds=10, numeric="fixed", style=s).frame)
+            sql[key] = _sql_pr(graph)
+    for graph in ("grid", "publication", "rmat", "community", "road", "nation_trade", "supplies"):
+        key = f"tc__{graph}__edge_by_degree"
+        out[key] = _on(graph, lambda e: triangle_count(e).frame)
+        sql[key] = _sql_tc(graph)
+    shapes = {"vertex_by_degree": ("vertex", None, "degree"), "edge_by_id": ("edge", None, "id"), "edge_warp": ("edge", "warp", "degree"), "edge_block": ("edge", "block", "degree")}
+    for name, (iterate, lane, orient) in shapes.items():
+        for graph in ("rmat", "community"):
+            key = f"tc__{graph}__{name}"
+            out[key] = _on(graph, lambda e, i=iterate, g=lane, o=orient: triangle_count(e, default_spec("tc").but(iterate=i, granularity=g or "thread"), o).frame)
+            sql[key] = _sql_tc(graph)
+    for axis in ("gpu_reduction", "cpu_reduction"):
+        for style in AXES[axis]:
+            key = f"tc__publication__sum_{axis[:3]}_{style}"
+            out[key] = _on("publication", lambda e, a=axis, s=style: triangle_count(e, default_spec("tc").but(gpu_reduction=None, cpu_reduction=None).but(**{a: s})).frame)
+            sql[key] = _sql_tc("publication")
+            key = f"sum__publication__{axis[:3]}_{style}"
+            out[key] = _on("publication", lambda e, s=style: e.sparkSession.createDataFrame([(scalar_sum(e, "w", s),)], "total long"))
+            sql[key] = f"SELECT CAST(sum(w) AS BIGINT) AS total FROM {edges_sql('publication')}"
+    for graph in PAIRS_SQL:
+        out[f"profile__{graph}"] = _on(graph, lambda e, g=graph: metrics.profile(e, g))
+        sql[f"profile__{graph}"] = _sql_profile(graph)
+    base = {
+        ("sssp", "publication", "priority"): lambda e: baselines.sssp_priority(e, 0).frame,
+        ("sssp", "publication", "flagged"): lambda e: baselines.sssp_flagged(e, 0).frame,
+        ("cc", "user_chain", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
+        ("cc", "near_dup", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
+        ("cc", "dialogue", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
+        ("bfs", "rmat", "direction"): lambda e: baselines.bfs_direction(e, 0).frame,
+        ("bfs", "publication", "naive"): lambda e: baselines.naive("bfs", e).frame,
+        ("mis", "publication", "naive"): lambda e: baselines.naive("mis", e).frame,
+    }
+    for (algo, graph, name), method in base.items():
+        out[f"{algo}__{graph}__{name}"], sql[f"{algo}__{graph}__{name}"] = _on(graph, method), oracle[algo](graph)
+    out["pr__publication__naive"], sql["pr__publication__naive"] = _on("publication", lambda e: baselines.naive("pr", e).frame), _sql_pr("publication")
+    out["tc__publication__naive"], sql["tc__publication__naive"] = _on("publication", lambda e: baselines.naive("tc", e).frame), _sql_tc("publication")
+    return out, sql
+
+
+def _violations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(rule, n): broken invariants of all kernels on one graph; all must be 0."""
+    edges = BUILDERS["rmat"](spark, sf_dir)
+    at = lambda df, end, col: df.select(F.col("v").alias(end), F.col(col).alias(f"{col}_{end}"))
+    hops, comp, mis = bfs(edges, 0).frame, connected_components(edges).frame, maximal_independent_set(edges).frame
+    ends = lambda df, col: edges.join(at(df, "src", col), "src").join(at(df, "dst", col), "dst")
+    inside = ends(mis, "in_set")
+    rows = [
+        ends(hops, "dist").where("abs(dist_src - dist_dst) > 1").select(F.lit("hops").alias("rule")),
+        ends(comp, "comp").where("comp_src <> comp_dst").select(F.lit("labels").alias("rule")),
+        inside.where("in_set_src and in_set_dst").select(F.lit("independent").alias("rule")),
+        inside.groupBy("src").agg(F.max("in_set_src").alias("own"), F.max("in_set_dst").alias("near")).where("not own and not near").select(F.lit("maximal").alias("rule")),
+    ]
+    found = rows[0]
+    for r in rows[1:]:
+        found = found.unionByName(r)
+    rules = spark.createDataFrame([(x,) for x in ("hops", "labels", "independent", "maximal")], "rule string")
+    return rules.join(found.groupBy("rule").agg(F.count("*").alias("n")), "rule", "left").select("rule", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
+
+
+def _other_queries() -> tuple[dict[str, Query], dict[str, str]]:
+    out: dict[str, Query] = {}
+    sql: dict[str, str] = {}
+
+    def add(name: str, query: Query, text: str | None = None) -> None:
+        out[name] = query
+        if text:
+            sql[name] = text
+
+    log = standin.sql()
+    keys = ", ".join(_KEYS)
+    add("measure_median_seconds", _log(lambda df: metrics.median_seconds(df)), f"WITH {_MED} SELECT {keys}, seconds, edges, runs FROM m")
+    add("measure_throughput", _log(lambda df: _rounded(metrics.throughput(df))), f"WITH {_MED} SELECT {keys}, seconds, edges, runs, round(geps, 9) AS geps FROM t")
+    for axis, (a, b) in standin.FLAGS.items():
+        add(f"measure_ratio_{axis}", _log(lambda df, x=axis, p=a, q=b: _rounded(metrics.ratios(df, x, p, q))), _sql_ratios(axis, a, b))
+    points = [0.5, 0.25, 0.75, 0.125, 0.875, 0.0625, 0.9375]
+    add(
+        "measure_letter_values",
+        _log(lambda df: _rounded(metrics.letter_values(metrics.throughput(df), "geps", ["model", "algo"]))),
+        f"WITH {_MED} SELECT model, algo, count(*) AS n, round(min(geps), 9) AS least, round(max(geps), 9) AS most, " + ", ".join(f"round(quantile_cont(geps, {p}), 9) AS p{round(p * 10000):05d}" for p in points) + " FROM t GROUP BY model, algo",
+    )
+    add(
+        "measure_by_granularity",
+        _log(lambda df: _rounded(metrics.by_style(df, "granularity", list(standin.LANES)))),
+        f"WITH {_MED} SELECT model, algo, graph, " + ", ".join(f"round(median(geps) FILTER (granularity = '{g}'), 9) AS {g}" for g in standin.LANES) + " FROM t GROUP BY model, algo, graph",
+    )
+    order = ", ".join(["geps DESC", *(f"{k} ASC" for k in _KEYS[3:])])
+    win = f"w AS (SELECT * FROM t QUALIFY row_number() OVER (PARTITION BY model, algo, graph ORDER BY {order}) = 1)"
+    stacked = " UNION ALL ".join(f"SELECT model, '{k}' AS axis, {k} AS alternative FROM w" for k in _KEYS[3:])
+    add(
+        "measure_winner_share",
+        _log(lambda df: _rounded(metrics.winner_share(df))),
+        f"WITH {_MED}, {win} SELECT model, axis, alternative, wins, round(wins / sum(wins) OVER (PARTITION BY model, axis), 9) AS share FROM (SELECT model, axis, alternative, count(*) AS wins FROM ({stacked}) GROUP BY model, axis, alternative)",
+    )
+    long = " UNION ALL ".join(f"SELECT run, geps, '{k}' AS axis, {k} AS alt FROM u" for k in _KEYS[3:])
+    add(
+        "measure_combination_matrix",
+        _log(lambda df: _rounded(metrics.combination_matrix(df))),
+        f"""WITH {_MED}, u AS (SELECT *, row_number() OVER () AS run FROM t), l AS MATERIALIZED ({long}),
+p AS MATERIALIZED (SELECT a.axis, a.alt, b.axis AS y_axis, b.alt AS y_alt, a.geps FROM l a JOIN l b USING (run) WHERE a.axis <> b.axis),
+y AS (SELECT DISTINCT axis AS y_axis, alt AS miss FROM l),
+i AS (SELECT axis, alt, y_axis, y_alt, median(geps) AS with_y FROM p GROUP BY ALL),
+o AS (SELECT p.axis, p.alt, p.y_axis, y.miss AS y_alt, median(p.geps) AS without_y FROM p JOIN y ON p.y_axis = y.y_axis AND p.y_alt <> y.miss GROUP BY ALL)
+SELECT axis, alt, y_axis, y_alt, round(with_y, 9) AS with_y, round(without_y, 9) AS without_y, round(with_y / without_y, 9) AS ratio FROM i LEFT JOIN o USING (axis, alt, y_axis, y_alt)""",
+    )
+    add(
+        "measure_best_average",
+        _log(lambda df: _rounded(metrics.best_average(df)).drop("mean_geps")),
+        f"WITH {_MED}, a AS (SELECT model, algo, {', '.join(_KEYS[3:])}, avg(geps) AS g FROM t GROUP BY ALL) SELECT model, algo, {', '.join(_KEYS[3:])} FROM a QUALIFY row_number() OVER (PARTITION BY model, algo ORDER BY g DESC, {', '.join(_KEYS[3:])}) = 1",
+    )
+
+    def speed(df: DataFrame) -> DataFrame:
+        best = metrics.winners(df).select("model", "algo", "graph", "geps")
+        base = metrics.throughput(df).where("model = 'gpu' and algo <> 'MIS'").groupBy("algo", "graph").agg(F.median("geps").alias("geps"))
+        return _rounded(metrics.speedup(best, base)).select("model", "algo", F.round("speedup", 6).alias("speedup"))
+
+    add(
+        "measure_speedup",
+        _log(speed),
+        f"""WITH {_MED}, {win}, b AS (SELECT algo, graph, median(geps) AS base FROM t WHERE model = 'gpu' AND algo <> 'MIS' GROUP BY ALL),
+g AS (SELECT model, algo, exp(avg(ln(geps / base))) AS s FROM w LEFT JOIN b USING (algo, graph) GROUP BY ALL)
+SELECT model, algo, round(s, 6) AS speedup FROM g UNION ALL SELECT model, NULL, round(exp(avg(ln(s))), 6) FROM g GROUP BY model""",
+    )
+
+    def correlation(spark: SparkSession, sf_dir: str) -> DataFrame:
+        from loomgraph.measure.published import PROFILES
+
+        profile = spark.createDataFrame([(g, *map(float, x)) for g, *x in PROFILES], "graph string, vertices double, edges double, size_mb double, d_avg double, d_max double, pct_ge32 double, pct_ge512 double")
+        out_ = metrics.property_correlation(standin.runlog_standin(spark, sf_dir), profile, "granularity")
+        return out_.select("alternative", "property", F.round("r", 6).alias("r"))
+
+    from loomgraph.measure.published import PROFILES
+
+    values = ", ".join(f"('{g}', {', '.join(map(str, x))})" for g, *x in PROFILES)
+    props = " UNION ALL ".join(f"SELECT graph, '{p}' AS property, CAST({p} AS DOUBLE) AS x FROM f" for p in metrics.PROPERTIES)
+    add(
+        "measure_property_correlation",
+        correlation,
+        f"WITH {_MED}, f(graph, {', '.join(metrics.PROPERTIES)}) AS (VALUES {values}), s AS ({props}) SELECT granularity AS alternative, property, round(corr(geps, x), 6) AS r FROM t JOIN s USING (graph) GROUP BY ALL",
+    )
+    add("measure_runlog_standin", _log(lambda df: df.groupBy("model", "algo", "graph").agg(F.count("*").alias("n"), F.sum("seconds").alias("seconds"))), f"SELECT model, algo, graph, count(*) AS n, sum(seconds) AS seconds FROM {log} GROUP BY ALL")
+
+    counted = [(m, a, len(enumerate_specs(a, m))) for m in MODELS for a in ALGORITHMS]
+    rows = ", ".join(f"('{m}', '{a}', {n})" for m, a, n in counted)
+    add(
+        "catalogue_counts",
+        lambda spark, sf_dir: metrics.catalogue_counts(spark.createDataFrame(catalogue_rows(), "model string, algo string, " + ", ".join(f"{a} string" for a in AXES))),
+        f"SELECT model, algo, CAST(sum(n) AS BIGINT) AS programs FROM (VALUES {rows}) AS c(model, algo, n) GROUP BY CUBE (model, algo)",
+    )
+    add("invariants__rmat", _violations, "SELECT unnest(['hops', 'labels', 'independent', 'maximal']) AS rule, CAST(0 AS BIGINT) AS n")
+
+    def rounds_by_style(spark: SparkSession, sf_dir: str) -> DataFrame:
+        edges = BUILDERS["publication"](spark, sf_dir).persist()
+        rows_ = []
+        for name in ("edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull"):
+            r = sssp(edges, 0, STYLES[name]).rounds
+            rows_.append((name, len(r), sum(x.relaxations for x in r), max(x.frontier_rows for x in r)))
+        edges.unpersist()
+        return spark.createDataFrame(rows_, "style string, rounds int, relaxations long, largest_frontier long")
+
+    add("work__sssp__publication", rounds_by_style)
+
+    # surrounding operators
+    add(
+        "triangles_per_vertex__rmat",
+        _on("rmat", triangles_per_vertex),
+        f"WITH o AS MATERIALIZED (SELECT src AS a, dst AS b FROM {edges_sql('rmat')} WHERE src < dst), t AS (SELECT x.a, x.b, y.b AS c FROM o x JOIN o y ON y.a = x.b JOIN o z ON z.a = x.a AND z.b = y.b) SELECT v, count(*) AS triangles FROM (SELECT unnest([a, b, c]) AS v FROM t) GROUP BY v",
+    )
+    add(
+        "clustering__nation_trade",
+        _on("nation_trade", lambda e: _rounded(clustering(e))),
+        f"WITH e AS MATERIALIZED (SELECT src, dst FROM {edges_sql('nation_trade')}), d AS (SELECT src AS v, count(*) AS d FROM e GROUP BY src), t AS (SELECT x.src AS v, count(*) / 2 AS n FROM e x JOIN e y ON x.src = y.src JOIN e z ON z.src = x.dst AND z.dst = y.dst GROUP BY x.src) SELECT d.v, round(CASE WHEN d > 1 THEN 2.0 * coalesce(n, 0) / (d * (d - 1)) ELSE 0.0 END, 9) AS coefficient FROM d LEFT JOIN t USING (v)",
+    )
+    add(
+        "bfs_tree__publication",
+        _on("publication", lambda e: bfs_tree(e, bfs(e, 0).frame)),
+        f"WITH RECURSIVE e AS MATERIALIZED (SELECT * FROM {edges_sql('publication')}), d AS ({_spread('publication', '1')}) SELECT e.dst AS v, min(e.src) AS parent FROM e JOIN d a ON a.v = e.src JOIN d b ON b.v = e.dst WHERE a.dist + 1 = b.dist GROUP BY e.dst",
+    )
+    add("ego__rmat__2", _on("rmat", lambda e: relational.ego(e, 0, 2)), f"WITH RECURSIVE d AS ({_spread('rmat', '1')}) SELECT v, dist FROM d WHERE dist <= 2")
+    add("component_sizes__hierarchy", _on("hierarchy", lambda e: relational.component_sizes(baselines.cc_pointer_jump(e).frame)), f"WITH RECURSIVE c AS ({_sql_cc('hierarchy')}) SELECT comp, count(*) AS size FROM c GROUP BY comp")
+    add("csr__publication", _on("publication", lambda e: files.to_csr(e).select("v", "offset", F.size("nbrs").cast("long").alias("degree"), F.aggregate("nbrs", F.lit(0).cast("long"), lambda a, x: a + x).alias("total"))), f"SELECT src AS v, CAST(sum(count(*)) OVER (ORDER BY src) - count(*) AS BIGINT) AS \"offset\", count(*) AS degree, CAST(sum(dst) AS BIGINT) AS total FROM {edges_sql('publication')} GROUP BY src")
+    add("degree_buckets__rmat", _on("rmat", lambda e: relational.degrees(e).groupBy(F.floor(F.log2("degree")).cast("int").alias("bucket")).agg(F.count("*").alias("n"))), f"SELECT CAST(floor(log2(d)) AS INTEGER) AS bucket, count(*) AS n FROM (SELECT src, count(*) AS d FROM {edges_sql('rmat')} GROUP BY src) GROUP BY 1")
+    add("hubs__community", _on("community", lambda e: relational.degrees(e).orderBy(F.desc("degree"), "v").limit(10)), f"SELECT src AS v, count(*) AS degree FROM {edges_sql('community')} GROUP BY src ORDER BY degree DESC, v LIMIT 10")
+    add(
+        "subgraph__community",
+        _on("community", lambda e: relational.subgraph(e, relational.degrees(e).where("degree < 60"))),
+        f"WITH e AS MATERIALIZED (SELECT * FROM {edges_sql('community')}), k AS (SELECT src FROM e GROUP BY src HAVING count(*) < 60) SELECT src, dst, w FROM e WHERE src IN (SELECT src FROM k) AND dst IN (SELECT src FROM k)",
+    )
+    add(
+        "as_of__events",
+        lambda spark, d: relational.as_of(load(spark, d, "events").where("event_type = 'purchase'").select("event_id", "user_id", "ts"), load(spark, d, "events").where("event_type = 'view'").select("user_id", "ts", F.col("event_id").alias("seen")).groupBy("user_id", "ts").agg(F.max("seen").alias("seen")), ["user_id"], "ts", ["seen"]).select("event_id", "asof_seen"),
+        "SELECT p.event_id, v.seen AS asof_seen FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT user_id, ts, max(event_id) AS seen FROM events WHERE event_type = 'view' GROUP BY ALL) v ON p.user_id = v.user_id AND p.ts >= v.ts",
+    )
+    add(
+        "within__events",
+        lambda spark, d: relational.within(
+            load(spark, d, "events").where("event_type = 'click'").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at")),
+            load(spark, d, "events").where("event_type = 'purchase'").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at")),
+            ["user_id"], "at", 3_600_000_000,
+        ).select("event_id", "r_event_id"),
+        "SELECT a.event_id, b.event_id AS r_event_id FROM events a JOIN events b ON a.user_id = b.user_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 3600000000 WHERE a.event_type = 'click' AND b.event_type = 'purchase'",
+    )
+    add("dense_ids__hosts", lambda spark, d: relational.dense_ids(load(spark, d, "documents"), "source"), "SELECT name, row_number() OVER (ORDER BY name) - 1 AS id FROM (SELECT DISTINCT source AS name FROM documents WHERE source IS NOT NULL)")
+    add(
+        "top_per_group__orders",
+        lambda spark, d: relational.top_per_group(load(spark, d, "orders").select("o_custkey", "o_orderkey", "o_totalprice"), ["o_custkey"], [F.desc("o_totalprice"), F.asc("o_orderkey")], 2).select("o_custkey", "o_orderkey", "rank"),
+        "SELECT o_custkey, o_orderkey, CAST(row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS INTEGER) AS rank FROM orders QUALIFY rank <= 2",
+    )
+    add(
+        "json_attributes__events",
+        lambda spark, d: load(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")),
+        "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events",
+    )
+    add("profile__web", lambda spark, d: metrics.profile(BUILDERS["web"](spark, d), "web"))
+
+    def days(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """Closed day windows of a stream over the events, read back from its sink."""
+        import uuid
+
+        from loomgraph.sources.session import scratch_root
+        from loomgraph.streaming.edges import event_stream, interactions
+
+        root = f"{scratch_root(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
+        rows_ = interactions(event_stream(spark, sf_dir), late="0 seconds").select(F.col("start").cast("timestamp_ntz").alias("day"), "user_id", "n")
+        q = rows_.writeStream.format("parquet").option("path", f"{root}/out").option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
+        q.awaitTermination()
+        return spark.read.schema("day timestamp_ntz, user_id long, n long").parquet(f"{root}/out")
+
+    add("stream_days__events", days)
+    return out, sql
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Hops from vertex 0 of the publication graph."""
+    return bfs(BUILDERS["publication"](spark, sf_dir), 0, STYLES["edge_topology_push"]).frame
+
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+def queries() -> dict[str, Query]:
+    return {**_graph_queries()[0], **_other_queries()[0]}
 
 
-def queries():
-    return {}
+def oracle_sql() -> dict[str, str]:
+    return {**_graph_queries()[1], **_other_queries()[1]}
 
 
-def oracle_sql():
-    return {}
+__all__ = ["STYLES", "flagship", "oracle_sql", "queries"]
