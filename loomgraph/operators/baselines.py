@@ -160,7 +160,7 @@ def sssp_flagged(edges: DataFrame, source: int, most: int = 1_000_000) -> Result
         live = state.where("active_now").select(F.col("v").alias("src"), "dist")
         best = edges.join(live, "src").groupBy(F.col("dst").alias("v")).agg(F.min(F.col("dist") + F.col("w")).alias("best"), F.count("*").alias("n"))
         better = F.col("best").isNotNull() & (F.col("dist").isNull() | (F.col("best") < F.col("dist")))
-        state = commit(state.join(best, "v", "left").select("v", F.when(better, F.col("best")).otherwise(F.col("dist")).alias("dist"), F.coalesce(better, F.lit(False)).alias("active_now"), F.coalesce("n", F.lit(0)).cast("long").alias("n")))
+        state = commit(state.select("v", "dist").join(best, "v", "left").select("v", F.when(better, F.col("best")).otherwise(F.col("dist")).alias("dist"), F.coalesce(better, F.lit(False)).alias("active_now"), F.coalesce("n", F.lit(0)).cast("long").alias("n")))
         c = state.agg(F.count_if("active_now"), F.sum("n")).first()
         stats.append(RoundStat(turn, c[0], c[1] or 0, c[0]))
         if not c[0]:
@@ -184,7 +184,7 @@ def naive(algo: str, edges: DataFrame, source: int = 0) -> Result:
     if algo == "pr":
         from loomgraph.operators.pagerank import pagerank
 
-        return pagerank(edges, rounds=10, numeric="fixed", style=spec.but(iterate="vertex"))
+        return pagerank(edges, rounds=10, numeric="fixed", style=spec.but(iterate="vertex", visibility="relaxed"))
     from loomgraph.operators.triangles import triangle_count
 
     return triangle_count(edges, spec, orient="id")

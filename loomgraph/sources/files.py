@@ -61,4 +61,4 @@ def write_result(df: DataFrame, path: str, kind: str = "parquet", by: list[str]
 
 def size_mb(df: DataFrame) -> float:
     """Estimated size by the optimiser's statistics."""
-    return float(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString()) / 1e6
+    return float(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) / 1e6
