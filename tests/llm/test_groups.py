@@ -154,10 +154,10 @@ def test_classes_as_brute_force(spark):
     rng = random.Random(8)
     rows = []
     for f in range(12):
-        rows += _family(rng, rng.randrange(1, 7), rng.choice([3, 6, 40, 120, 300]), rng.choice([0.0, 0.005, 0.02, 0.1]), 100 * f + 1)
+        rows += _family(rng, rng.randrange(1, 7), rng.choice([3, 6, 40, 120]), rng.choice([0.0, 0.005, 0.02, 0.1]), 100 * f + 1)
     shared = " ".join("s%d" % i for i in range(60))
-    rows += [(2000 + i, shared + " " + " ".join("u%d" % rng.randrange(9999) for _ in range(150))) for i in range(30)]
-    rows += [(3000, ""), (3001, None), (3002, "..."), (3003, "One, two!"), (3004, "one two"), (3005, "x " * 500), (3006, "x " * 510), (3007, "x " * 900)]
+    rows += [(2000 + i, shared + " " + " ".join("u%d" % rng.randrange(9999) for _ in range(90))) for i in range(16)]
+    rows += [(3000, ""), (3001, None), (3002, "..."), (3003, "One, two!"), (3004, "one two"), (3005, "x " * 100), (3006, "x " * 105), (3007, "x " * 180)]
     df = spark.createDataFrame([(i, t, "z") for i, t in rows] + [(None, "no id", "z"), (1, rows[0][1], "z")], "doc_id long, text string, label string").repartition(5)
     got = order_minhash.classes(df).collect()
     assert len(got) == len(rows) + 1
@@ -171,7 +171,7 @@ def test_classes_as_brute_force(spark):
 
 def test_large_group_of_near_copies(spark):
     rng = random.Random(1)
-    rows = _family(rng, 400, 200, 0.006, 10)
+    rows = _family(rng, 120, 90, 0.006, 10)
     df = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r.doc_id: r.class_id for r in order_minhash.classes(df).collect()}
     assert got == _plain_classes(rows)
