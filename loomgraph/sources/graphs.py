@@ -170,6 +170,38 @@ def web(spark: SparkSession, sf_dir: str) -> DataFrame:
     return symmetric(web_names(spark, sf_dir).select(F.xxhash64(F.lit("h"), "host").alias("a"), F.xxhash64(F.lit("s"), "slug").alias("b")))
 
 
+def similar(spark: SparkSession, sf_dir: str, k: int = 5, block: int = 2048) -> DataFrame:
+    """Each vector with its k nearest by cosine, ties to the smaller id; the weight is
+    1 + floor(1000 * (1 - cosine)). Blocks of vectors meet by equal block numbers; the
+    best k of each pair of blocks are merged by a ranked window."""
+    import numpy as np
+    import pyarrow as pa
+
+    vectors = load(spark, sf_dir, "embeddings").where("embedding is not null").select("vec_id", F.transform("embedding", lambda c: c.cast("double")).alias("x"))
+    blocks = -(-max(1, vectors.count()) // block)
+    own, others = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    left, right = vectors.select("vec_id", "x", own.alias("lb"), others.alias("rb")), vectors.select("vec_id", "x", own.alias("rb"), others.alias("lb"))
+
+    def unit(table: pa.Table):
+        x = np.array(table.column("x").to_pylist(), float)
+        return table.column("vec_id").to_numpy(), x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
+
+    def pair(a: pa.Table, b: pa.Table) -> pa.Table:
+        rows = []
+        if a.num_rows and b.num_rows:
+            (ia, xa), (ib, xb) = unit(a), unit(b)
+            cos = np.round(xa @ xb.T, 9)
+            cos[ia[:, None] == ib[None, :]] = -2
+            for i, own_cos in zip(ia.tolist(), cos, strict=True):
+                rows += [(i, int(ib[j]), float(own_cos[j])) for j in np.lexsort((ib, -own_cos))[:k] if own_cos[j] > -2]
+        columns = list(zip(*rows, strict=True)) if rows else [[], [], []]
+        return pa.table({"a": pa.array(columns[0], pa.int64()), "b": pa.array(columns[1], pa.int64()), "cos": pa.array(columns[2], pa.float64())})
+
+    found = left.groupBy("lb", "rb").cogroup(right.groupBy("lb", "rb")).applyInArrow(pair, "a long, b long, cos double")
+    best = found.withColumn("rank", F.row_number().over(Window.partitionBy("a").orderBy(F.desc("cos"), "b"))).where(F.col("rank") <= k)
+    return from_edges(best.select("a", "b", (1 + F.floor(1000 * (1 - F.col("cos")))).cast("long").alias("w")), "a", "b", "w")
+
+
 BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "grid": grid,
     "publication": publication,
@@ -186,6 +218,7 @@ BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "dialogue": dialogue,
     "near_dup": near_dup,
     "web": web,
+    "similar": similar,
 }
 
 #: Weight of an edge a, b in SQL.
@@ -200,6 +233,8 @@ UNION ALL SELECT k, k + side FROM (SELECT event_id AS k, event_type, count(*) OV
 
 _ROAD = "AND event_type IN ('click', 'view')"
 PAIRS_SQL = {
+    "similar": """SELECT a, b FROM (SELECT x.vec_id AS a, y.vec_id AS b, row_number() OVER (PARTITION BY x.vec_id ORDER BY round(list_cosine_similarity(CAST(x.embedding AS DOUBLE[]), CAST(y.embedding AS DOUBLE[])), 9) DESC, y.vec_id) AS r
+ FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id) WHERE r <= 5""",
     "grid": _sql_lattice(None, ""),
     "road": _sql_lattice(None, _ROAD),
     "grid20": _sql_lattice(20, ""),
