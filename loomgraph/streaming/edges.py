@@ -42,6 +42,10 @@ def within_interval(left: DataFrame, right: DataFrame, reach: str = "10 minutes"
     return a.join(b, cond).drop("r_user")
 
 
+#: The state store that keeps several kinds of state apart.
+ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+
+
 class DegreeCounter(StatefulProcessor):
     """Counts the edges of each vertex; a count is forgotten after its time to live."""
 
@@ -63,7 +67,10 @@ class DegreeCounter(StatefulProcessor):
 
 
 def running_degrees(edge_stream: DataFrame, ttl_ms: int | None = None) -> DataFrame:
-    """(v, degree) after each batch for the vertices that it touches."""
+    """(v, degree) after each batch for the vertices that it touches.
+
+    Its state needs the store named by ``ROCKSDB`` as the session's
+    ``spark.sql.streaming.stateStore.providerClass`` when the query starts."""
     from loomgraph.sources.session import ship
 
     ship(edge_stream.sparkSession)

@@ -55,7 +55,8 @@ def test_layouts(spark):
     assert "rangepartitioning" in _plan(rounds.dealt(df, "v", StyleSpec(layout="blocked")))
     assert "hashpartitioning" in _plan(rounds.dealt(df, "v", StyleSpec()))
     cyclic = rounds.dealt(df, "v", StyleSpec(layout="cyclic")).selectExpr("v", "spark_partition_id() as p")
-    assert all(r.v % 8 == r.p for r in cyclic.collect())
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    assert all(r.v % n == r.p for r in cyclic.collect())
 
 
 def test_hubs_are_cut(spark, monkeypatch):
@@ -147,7 +148,11 @@ def test_streams(spark, sf_tiny, tmp_path):
     pairs = events.select("user_id", "event_type").distinct().count()
     assert pairs <= finish(S.distinct_edges(stream()), "append", "once").count() <= 1000
     ends = stream().selectExpr("user_id as v")
+    key = "spark.sql.streaming.stateStore.providerClass"
+    was = spark.conf.get(key)
+    spark.conf.set(key, S.ROCKSDB)
     last = finish(S.running_degrees(ends), "update", "deg").groupBy("v").max("degree")
+    spark.conf.set(key, was)
     want = {r.user_id: r["count"] for r in events.groupBy("user_id").count().collect()}
     assert {r[0]: r[1] for r in last.collect()} == want
     assert finish(S.within_interval(stream(), stream(), "5 minutes"), "append", "pairs").count() >= 1000
