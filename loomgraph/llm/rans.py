@@ -65,6 +65,11 @@ class Table:
     def symbol(self) -> np.ndarray:
         return np.repeat(np.arange(len(self.freq), dtype=np.uint32), self.freq.astype(np.int64))
 
+    @functools.cached_property
+    def both(self) -> np.ndarray:
+        """Frequency above 32 bits of the sum before it: one look-up for both."""
+        return (self.freq << WORD) | self.before
+
     @functools.cached_property
     def crc(self) -> int:
         return zlib.crc32(self.packed)
@@ -83,15 +88,19 @@ def _push(ids: np.ndarray, t: Table, lanes: int, every: int) -> tuple[np.ndarray
     bits, top = np.uint64(t.bits), np.uint64(63 - t.bits)
     words: list[np.ndarray] = [np.empty(0, np.uint32)] * steps
     kept = np.empty((-(-steps // every), lanes), np.uint64)
+    freq, before = t.freq[ids], t.before[ids]
+    limit = freq << top
     for j in range(steps - 1, -1, -1):
-        part = ids[j * lanes : (j + 1) * lanes]
-        f, c = t.freq[part], t.before[part]
-        y = x[: len(part)]
-        full = y >= (f << top)
+        own = slice(j * lanes, (j + 1) * lanes)
+        f = freq[own]
+        y = x[: len(f)]
+        full = np.flatnonzero(y >= limit[own])
         words[j] = y[full].astype(np.uint32)
-        y = np.where(full, y >> WORD, y)
-        q = y // f
-        x[: len(part)] = (q << bits) + (y - q * f) + c
+        y[full] >>= WORD
+        q, rest = np.divmod(y, f)
+        q <<= bits
+        q += rest
+        np.add(q, before[own], out=y)
         if j % every == 0:
             kept[j // every] = x
     sizes = np.array([len(w) for w in words], np.int64)
@@ -102,13 +111,14 @@ def _push(ids: np.ndarray, t: Table, lanes: int, every: int) -> tuple[np.ndarray
 def _pull(words: np.ndarray, x: np.ndarray, at: int, n: int, t: Table, lanes: int) -> np.ndarray:
     """The next n symbols from given states and place."""
     out = np.empty(n, np.uint32)
-    x, bits, mask = x.copy(), np.uint64(t.bits), np.uint64((1 << t.bits) - 1)
+    x, bits, mask, low = x.copy(), np.uint64(t.bits), np.uint64((1 << t.bits) - 1), np.uint64((1 << 32) - 1)
     words = words.astype(np.uint64)
     for begin in range(0, n, lanes):
         y = x[: min(lanes, n - begin)]
         slot = y & mask
         s = t.symbol[slot]
-        y = t.freq[s] * (y >> bits) + slot - t.before[s]
+        both = t.both[s]
+        y = (both >> WORD) * (y >> bits) + slot - (both & low)
         short = np.flatnonzero(y < LOW)
         y[short] = (y[short] << WORD) | words[at : at + len(short)]
         at += len(short)

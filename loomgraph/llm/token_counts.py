@@ -13,20 +13,12 @@ everything else goes to the library as it stands. Null and empty texts count 0.
 from __future__ import annotations
 
 import functools
-import re
 
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
 from loomgraph.llm.common import id_and_text, map_texts
-from loomgraph.llm.word_bpe import MEMORY_CHARS, MEMORY_CHUNKS, chunk_encoder, library, whole
-
-#: Pre-tokens of lower-case text up to code point 255, as the file's own pattern has them.
-_LETTERS = "a-zªµºß-öø-ÿ"
-_DIGITS = "0-9²³¹¼-¾"
-_PRE = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTERS}]+|[{_DIGITS}]|[^\\s{_LETTERS}{_DIGITS}]+")
-_PLAIN = re.compile("[!-~¡-ÿ]+").fullmatch
-_ODD = re.compile("[\x1c-\x1f]")
+from loomgraph.llm.word_bpe import MEMORY_CHARS, MEMORY_CHUNKS, ODD, PARTS, PLAIN, chunk_encoder, library, whole
 
 
 @functools.lru_cache(maxsize=4)
@@ -43,7 +35,7 @@ def proven(path: str) -> frozenset[str]:
                 strings.add(raw.decode())
             except UnicodeDecodeError:
                 continue
-    strings = sorted(s for s in strings if s and _PLAIN(s) and s == s.lower() and _PRE.fullmatch(s))
+    strings = sorted(s for s in strings if s and PLAIN(s) and s == s.lower() and PARTS.fullmatch(s))
     return frozenset(s for s, e in zip(strings, tok.encode_batch_fast(strings, add_special_tokens=False), strict=True) if len(e.ids) == 1)
 
 
@@ -62,50 +54,47 @@ class Counter:
         self.path, self.proven = path, proven(path)
         self.known: dict[str, int] = dict.fromkeys(self.proven, 1)
         self.encoder = chunk_encoder(path)
-        self.specials = self.encoder.specials
         self.size = 2 if self.encoder.width == "<u2" else 4
 
     def _new(self, chunks: set[str]) -> dict[str, int]:
-        merge, later, out = set(), {}, {}
+        encoder, size, out, later, merge = self.encoder, self.size, {}, {}, set()
+        parts = encoder.parts
+        if len(parts) > MEMORY_CHUNKS:
+            parts.clear()
         for chunk in chunks:
-            if not _PLAIN(chunk) or "<|" in chunk:
-                merge.add(chunk)
+            own = encoder.split(chunk)
+            if own is None:
+                out[chunk] = len(encoder.alone(chunk)) // size
                 continue
-            short, rest = 0, []
-            for x in _PRE.findall(chunk.lower()):
-                if x in self.proven:
-                    short += 1
-                elif x in self.known:
-                    short += self.known[x]
-                else:
-                    rest.append(x)
+            rest = [x for x in own if x not in self.proven]
             if rest:
-                later[chunk] = (short, rest)
-                merge.update(rest)
+                later[chunk] = (len(own) - len(rest), rest)
+                merge.update(x for x in rest if x not in parts)
             else:
-                out[chunk] = short
-        merged = {c: len(b) // self.size for c, b in self.encoder.learn(merge).items()} if merge else {}
-        out |= {c: n for c, n in merged.items() if c not in later}
-        out |= {c: n + sum(merged[x] for x in rest) for c, (n, rest) in later.items()}
+                out[chunk] = len(own)
+        if merge:
+            encoder.learn_parts(merge)
+        for chunk, (short, rest) in later.items():
+            out[chunk] = short + sum([len(parts[x]) for x in rest]) // size
         return out
 
     def count(self, texts: list[str]) -> list[int]:
         if len(self.known) > MEMORY_CHUNKS + len(self.proven):
             self.known = dict.fromkeys(self.proven, 1)
         known = self.known
-        parts = [t.split() for t in texts]
-        new = {c for p in parts for c in p if c not in known}
+        parts, found, new = [t.split() for t in texts], [], set()
+        for p in parts:
+            found.append(own := list(map(known.get, p)))
+            if None in own:
+                new.update([c for c, n in zip(p, own, strict=True) if n is None])
         extra = self._new(new) if new else {}
         known.update((c, n) for c, n in extra.items() if len(c) <= MEMORY_CHARS)
-        long = {c: n for c, n in extra.items() if len(c) > MEMORY_CHARS}
         out = []
-        for text, p in zip(texts, parts, strict=True):
-            if _ODD.search(text):
+        for text, p, own in zip(texts, parts, found, strict=True):
+            if ODD.search(text):
                 out.append(len(whole(text, self.path)))
-            elif long:
-                out.append(sum(known[c] if c in known else long[c] for c in p))
             else:
-                out.append(sum([known[c] for c in p]))
+                out.append(sum([extra[c] if n is None else n for c, n in zip(p, own, strict=True)] if None in own else own))
         return out
 
 

@@ -31,7 +31,7 @@ from loomgraph.llm.word_bpe import chunk_encoder
 from loomgraph.sources.session import scratch_root, ship
 
 #: Tokens after which a block is closed; lanes of a block; steps between checkpoints; bits of the table.
-BLOCK_TOKENS, LANES, EVERY, BITS = 1 << 18, 512, 128, 18
+BLOCK_TOKENS, LANES, EVERY, BITS = 1 << 19, 2048, 128, 18
 
 _PLAIN = T.StructType(
     [
