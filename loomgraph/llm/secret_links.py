@@ -195,9 +195,8 @@ def redact_documents(docs: DataFrame) -> DataFrame:
     def mask(texts: pd.Series) -> pd.Series:
         return texts.map(lambda t: t if t is None else redacted(t))
 
-    # only texts that can hold a sure part travel to Python
-    may = F.col("text").rlike("(?i)passw|secret|token|api_?key|AKIA|user|login|account|client_?id|access_?key|://")
-    out = docs.withColumn("__redacted__", F.when(may, mask("text")).otherwise(F.col("text")))
+    # every text goes through the patterns themselves, so that nothing they find is passed over
+    out = docs.withColumn("__redacted__", mask("text"))
     columns = [
         F.col("__redacted__").alias("text") if c == "text" else F.when(F.col("__redacted__").eqNullSafe(F.col("text")), F.col(c)).otherwise(F.length("__redacted__").cast(t)).alias(c) if c == "n_chars" else F.col(c)
         for c, t in docs.dtypes

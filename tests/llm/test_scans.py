@@ -91,6 +91,18 @@ def test_redacted_rows(spark):
     assert secret_links.redact_documents(df).columns == df.columns
 
 
+def test_redacted_beside_a_host(spark):
+    texts = [
+        "server: db.example.com\nfingerprint 0123456789abcdef0123",
+        "host=db.example.com wJalrXUtnFEMI7MDENG1bPxRfiCY9EXAMPLEKEYa1",
+        "endpoint = 'db.example.com' 0123456789abcdef0123",
+        "url: db.example.com 0123456789abcdef0123",
+    ]
+    df = spark.createDataFrame([(i, t, len(t)) for i, t in enumerate(texts)], "doc_id long, text string, n_chars long")
+    for r in secret_links.redact_documents(df).collect():
+        assert "[secret]" in r.text and r.text == secret_links.redacted(texts[r.doc_id]) and r.n_chars == len(r.text)
+
+
 def test_secret_rows(spark):
     texts = [*SECRETS, *ODD, None]
     df = spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)], "doc_id long, text string, spans int")
