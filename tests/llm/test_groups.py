@@ -177,6 +177,40 @@ def test_large_group_of_near_copies(spark):
     assert got == _plain_classes(rows)
 
 
+def _sharing(rng, n, shared, own, first, changed):
+    """Texts of one long passage and words of their own; every third has a near copy."""
+    passage, rows = ["s%d" % i for i in range(shared)], []
+    for i in range(n):
+        tail = ["u%d" % rng.randrange(99999) for _ in range(own)]
+        rows.append((first + 2 * i, " ".join(passage + tail)))
+        if i % 3 == 0:
+            tail[-changed:] = ["c%d" % rng.randrange(99999) for _ in range(changed)]
+            rows.append((first + 2 * i + 1, " ".join(passage + tail)))
+    return rows
+
+
+def test_hot_bucket_is_finished(spark, monkeypatch):
+    # all texts agree in the only band: every pair has to meet in one bucket
+    monkeypatch.setattr(order_minhash, "sketch", lambda s: np.zeros(1, np.uint64))
+    monkeypatch.setattr(order_minhash, "BLOCK", 100)
+    rows = _sharing(random.Random(5), 180, 60, 60, 10, 10)
+    want = _plain_classes(rows)
+    assert len(set(want.values())) == 180 and len(rows) == 240
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert {r.doc_id: r.class_id for r in order_minhash.classes(df).collect()} == want
+
+
+def test_bound_excludes_no_linked_pair():
+    rng = random.Random(7)
+    texts = [t for f in range(60) for _, t in _family(rng, 4, rng.choice([4, 20, 62, 66, 120, 129, 300]), rng.choice([0.0, 0.005, 0.02, 0.05]), 0)]
+    s = [order_minhash.shingles(order_minhash.words_of(t)) for t in texts]
+    n, at = np.array([len(x) for x in s]), np.arange(len(s))
+    x, y = order_minhash.possible(n, at, at, [order_minhash.parity_bits(v) for v in s], False)
+    may = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)}
+    linked = {(i, j) for i in at.tolist() for j in range(i + 1, len(s)) if order_minhash.aligned(s[i], s[j]) >= 0.8}
+    assert linked and linked <= may and len(may) < len(s) ** 2 / 10
+
+
 def test_order_counts():
     words = ["w%d" % i for i in range(400)]
     a = order_minhash.shingles(" ".join(words).encode())
