@@ -200,6 +200,37 @@ def test_hot_bucket_is_finished(spark, monkeypatch):
     assert {r.doc_id: r.class_id for r in order_minhash.classes(df).collect()} == want
 
 
+def test_shared_passage_and_large_sizes(spark):
+    rng = random.Random(6)
+    rows = _sharing(rng, 300, 90, 30, 10, 8) + _family(rng, 400, 200, 0.006, 5000)
+    for f in range(6):
+        rows += _family(rng, 5, 300, 0.01, 9000 + 100 * f)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.class_id for r in order_minhash.classes(df).collect()}
+    want = _plain_classes_by_bound(rows)
+    assert got == want
+
+
+def _plain_classes_by_bound(rows):
+    """As ``_plain_classes``, but pairs are aligned by the module's exact chain."""
+    s = {i: order_minhash.shingles(order_minhash.words_of(t)) for i, t in rows}
+    sets = {i: set(x.tolist()) for i, x in s.items()}
+    root = {i: i for i in s}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    ids = sorted(s)
+    for x, i in enumerate(ids):
+        for j in ids[x + 1 :]:
+            if find(i) != find(j) and len(sets[i] & sets[j]) >= 0.8 * (len(s[i]) + len(s[j])) / 1.8 - 1e-9 and order_minhash.aligned(s[i], s[j]) >= 0.8:
+                u, v = sorted((find(i), find(j)))
+                root[v] = u
+    return {i: find(i) for i in ids}
+
+
 def test_bound_excludes_no_linked_pair():
     rng = random.Random(7)
     texts = [t for f in range(60) for _, t in _family(rng, 4, rng.choice([4, 20, 62, 66, 120, 129, 300]), rng.choice([0.0, 0.005, 0.02, 0.05]), 0)]
