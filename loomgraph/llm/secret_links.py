@@ -10,8 +10,9 @@ Parts of a credential are found as intervals of a text (code points, end exclusi
 An interval join within scopes links parts: two parts are linked if they are in the
 same scope (a stretch without an empty line), at most ``REACH`` code points apart, and
 of complementary roles (identifier, secret, endpoint). A weak part is reported only if
-it is linked to a part of another role. The join is a sweep over sorted intervals: it
-looks up the nearest part of each other role on either side, and never forms all pairs.
+it is linked to a part of another role. The join is a sweep over sorted intervals: of each
+other role it looks up the part that ends last among those that start before, and the
+next to start, which are the nearest on either side, and never forms all pairs.
 
 A text is one row, so the join needs no shuffle. Null and empty texts have no spans;
 repeated rows give repeated results.
@@ -49,7 +50,7 @@ _HEX = re.compile(r"[0-9a-f]{16,}")
 ASSIGN_LEAST, ACCESS_LEAST = 12, 18
 
 _NAMED = re.compile(r"passw|secret|token|api_?key", re.I | re.A)
-_KEY = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_-]{24,128}={0,2}(?![A-Za-z0-9+/_=-])")
+_KEY = re.compile(r"(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_-]{24,}={0,2}(?![A-Za-z0-9+/_=-])")
 _USER = re.compile(r"""(?:user(?:name)?|login|account|client_?id|access_?key_?id)["']?\x20*[:=]\x20*["']?([A-Za-z0-9_.@-]{3,64})""", re.I | re.A)
 _ENDPOINT = re.compile(
     r"""(?:https?|ftps?|s3|jdbc:[a-z]+|postgres(?:ql)?|mysql|mongodb(?:\+srv)?|redis|amqps?)://[^\s"'<>]{3,256}"""
@@ -112,21 +113,23 @@ def linked(text: str, base: list[Span], weak: list[Span], reach: int = REACH) ->
     if len({ROLES[k] for _, _, k in parts}) < 2:
         return []
     gaps = [m.start() for m in _GAP.finditer(text)]
-    by_role: dict[str, list[Span]] = {}
+    # parts by scope and role, with their starts and the part that ends last up to each
+    held: dict[int, dict[str, tuple[list[Span], list[int], list[Span]]]] = {}
     for p in parts:
-        by_role.setdefault(ROLES[p[2]], []).append(p)
-    starts = {r: [p[0] for p in own] for r, own in by_role.items()}
+        own, starts, last = held.setdefault(bisect.bisect_right(gaps, p[0]), {}).setdefault(ROLES[p[2]], ([], [], []))
+        own.append(p)
+        starts.append(p[0])
+        last.append(max(last[-1], p, key=lambda q: q[1]) if last else p)
     out = []
     for p in parts:
         best = None
-        for role, own in by_role.items():
+        for role, (own, starts, last) in held[bisect.bisect_right(gaps, p[0])].items():
             if role == ROLES[p[2]]:
                 continue
-            at = bisect.bisect_left(starts[role], p[0])
-            for q in own[max(0, at - 1) : at + 1]:
+            at = bisect.bisect_left(starts, p[0])
+            for q in [*last[max(0, at - 1) : at], *own[at : at + 1]]:
                 apart = max(q[0] - p[1], p[0] - q[1], 0)
-                same = bisect.bisect_right(gaps, p[0]) == bisect.bisect_right(gaps, q[0])
-                if same and apart <= reach and (best is None or apart < best[0]):
+                if apart <= reach and (best is None or apart < best[0]):
                     best = (apart, q)
         if best:
             out.append((p, best[1]))
