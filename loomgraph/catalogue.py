@@ -382,6 +382,7 @@ SELECT model, algo, round(s, 6) AS speedup FROM g UNION ALL SELECT model, NULL,
         lambda spark, d: load(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")),
         "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events",
     )
+    add("cc__near_dup_star__pointer_jump", _on("near_dup_star", lambda e: baselines.cc_pointer_jump(e).frame))
     add("profile__web", lambda spark, d: metrics.profile(BUILDERS["web"](spark, d), "web"))
 
     def days(spark: SparkSession, sf_dir: str) -> DataFrame:

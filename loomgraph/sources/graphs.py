@@ -147,18 +147,31 @@ def dialogue(spark: SparkSession, sf_dir: str) -> DataFrame:
     return symmetric(load(spark, sf_dir, "conversations").select(v.alias("a"), (F.col("conv_id") * 1000 + F.lead("turn").over(by)).alias("b")).where("b is not null"))
 
 
-def near_dup(spark: SparkSession, sf_dir: str, least: int = 40, most: int = 50) -> DataFrame:
-    """Documents and benchmark items that share a long line; common lines link nothing."""
+def _long_lines(spark: SparkSession, sf_dir: str, least: int) -> DataFrame:
+    """(v, h): digests of the long lines of documents and benchmark items, each once."""
     docs = load(spark, sf_dir, "documents").select(F.col("doc_id").alias("v"), "text")
     items = load(spark, sf_dir, "benchmark").select((F.col("item_id") + 1_000_000).alias("v"), "text")
     line = F.lower(F.trim("line"))
     lines = docs.unionByName(items).select("v", F.explode(F.split("text", "\n")).alias("line")).select("v", line.alias("line")).where(F.length("line") >= least)
-    hashed = lines.select("v", F.md5(F.col("line").cast("binary")).alias("h")).distinct()
+    return lines.select("v", F.md5(F.col("line").cast("binary")).alias("h")).distinct()
+
+
+def near_dup(spark: SparkSession, sf_dir: str, least: int = 40, most: int = 50) -> DataFrame:
+    """Documents and benchmark items that share a long line; common lines link nothing."""
+    hashed = _long_lines(spark, sf_dir, least)
     shared = hashed.groupBy("h").agg(F.count("*").alias("n")).where((F.col("n") > 1) & (F.col("n") <= most)).select("h")
     held = hashed.join(shared, "h")
     return symmetric(held.select("h", F.col("v").alias("a")).join(held.select("h", F.col("v").alias("b")), "h").where("a < b"))
 
 
+def near_dup_star(spark: SparkSession, sf_dir: str, least: int = 40) -> DataFrame:
+    """As ``near_dup`` without a cap: all that hold a line hang on the smallest of them,
+    which gives the components of all pairs with one edge less than holders."""
+    hashed = _long_lines(spark, sf_dir, least)
+    stars = hashed.groupBy("h").agg(F.min("v").alias("b"), F.count("*").alias("n")).where("n > 1").select("h", "b")
+    return symmetric(hashed.select("h", F.col("v").alias("a")).join(stars, "h"))
+
+
 def web_names(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(host, slug) for every link of a page."""
     pages = load(spark, sf_dir, "pages").select(F.expr("parse_url(url, 'HOST')").alias("host"), F.explode(F.regexp_extract_all("html", F.lit('href="([^"]+)"'), 1)).alias("slug"))
@@ -217,6 +230,7 @@ BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "session_users": session_users,
     "dialogue": dialogue,
     "near_dup": near_dup,
+    "near_dup_star": near_dup_star,
     "web": web,
     "similar": similar,
 }

@@ -142,3 +142,15 @@ def test_round_counts(spark, sf_tiny):
     closure = sssp(edges, 0, STYLES["in_place_closure"]).rounds
     assert len(closure) <= len(det[0])
     edges.unpersist()
+
+
+def test_frequent_lines_link(spark, tmp_path):
+    from loomgraph import catalogue
+
+    common, rare = "this long line is held by more than fifty documents", "this long line is held by one document and one item"
+    texts = [(i, f"{common}\nown words of {i}") for i in range(1, 71)] + [(80, rare), (81, "a long line of its own that no other text holds at all")]
+    docs = spark.createDataFrame([(i, x, "en", "s", len(x)) for i, x in texts], "doc_id long, text string, lang string, source string, n_chars long")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(5, rare)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    got = {r.v: r.comp for r in catalogue.queries()["cc__near_dup_star__pointer_jump"](spark, str(tmp_path)).collect()}
+    assert got == {i: 1 for i in range(1, 71)} | {80: 80, 1_000_005: 80}
