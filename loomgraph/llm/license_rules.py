@@ -122,6 +122,30 @@ SENTENCES = [
 ]
 
 
+# fixed values: abbreviations that name a license by themselves: label, pattern, keywords
+SHORT = [
+    *((f"{f}-{v}.{w}", rf"{f} ?(?:v ?|version )?{v}" + (r"(?: 0|(?! \d))" if w == "0" else f" {w}") + "(?: only| or later)?", [f]) for f, v, w in [("gpl", 1, "0"), ("gpl", 2, "0"), ("gpl", 3, "0"), ("lgpl", 2, "0"), ("lgpl", 2, "1"), ("lgpl", 3, "0"), ("agpl", 3, "0"), ("mpl", 1, "1"), ("mpl", 2, "0")]),
+    ("apache-2.0", r"apache (?:v ?|version )?2 0", ["apache"]),
+    ("gpl", r"gpl", ["gpl"]),
+    ("lgpl", r"lgpl", ["lgpl"]),
+    ("agpl", r"agpl", ["agpl"]),
+]
+# fixed values: identifiers that mean a license only behind a word that says so
+AFTER = r"(?:spdx license identifier|licen[cs]ed?(?: (?:is|type|name))?(?: under)?(?: the)?) "
+IDENTIFIERS = [
+    ("mit", r"mit", [" mit "]),
+    ("isc", r"isc", [" isc "]),
+    ("apache-2.0", r"apache ?(?:v ?|version )?2", ["apache"]),
+    ("apache", r"apache", ["apache"]),
+    ("mpl", r"mpl(?! (?:v ?|version )?\d)", [" mpl "]),
+    ("zlib", r"zlib", ["zlib"]),
+    ("bsl-1.0", r"bsl 1 0", [" bsl "]),
+    ("epl-1.0", r"epl 1 0", [" epl "]),
+    ("epl-2.0", r"epl 2 0", [" epl "]),
+    ("ofl-1.1", r"ofl 1 1", [" ofl "]),
+]
+
+
 @dataclass(frozen=True)
 class Rule:
     label: str
@@ -135,6 +159,9 @@ def rules() -> list[Rule]:
     """All rules, highest priority first: form, then specific before general names."""
     out = [Rule(label, p, tuple(k), 700, 1.0) for label, p, k in SENTENCES]
     out += [Rule(BASE[p], p, (p,), 50, 0.6) for p in BASE]
+    # versions before bare names; identifiers rank as a field of a full name
+    out += [Rule(label, p, tuple(k), 90 - at, 0.6) for at, (label, p, k) in enumerate(SHORT)]
+    out += [Rule(label, AFTER + p, tuple(k), 300 - at, 0.8) for at, (label, p, k) in enumerate(IDENTIFIERS)]
     for at, (label, name, keywords) in enumerate(NAMES):
         for _, before, after, weight, rank in FORMS:
             out.append(Rule(label, f"{before}(?:{name}){after}", tuple(keywords), 100 * rank + len(NAMES) - at, weight))

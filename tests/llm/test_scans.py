@@ -196,6 +196,26 @@ def test_licenses(text, base, labels):
     assert (got[4], got[5]) == (base, labels)
 
 
+@pytest.mark.parametrize(
+    "text,labels",
+    [
+        ("SPDX-License-Identifier: MIT", "mit"),
+        ("SPDX-License-Identifier: Apache-2.0", "apache-2.0"),
+        ("SPDX-License-Identifier: GPL-3.0-or-later", "gpl-3.0"),
+        ("SPDX-License-Identifier: MPL-2.0", "mpl-2.0"),
+        ("SPDX-License-Identifier: ISC", "isc"),
+        ("License: MIT", "mit"),
+        ("licensed under GPLv3", "gpl-3.0"),
+        ("it is under the LGPL now", "lgpl"),
+        ("see LGPL-2.1", "lgpl-2.1"),
+        ("under Apache 2.0", "apache-2.0"),
+        ("students at MIT and the isc", ""),
+    ],
+)
+def test_license_identifiers(text, labels):
+    assert license_rules.scan_text(text)[5] == labels
+
+
 def _plain_base_places(text):
     lower = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text)
     words = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower)
