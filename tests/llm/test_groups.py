@@ -30,17 +30,44 @@ def test_as_sql(spark, name):
 
 
 def test_raked_marginals(spark, sf_tiny):
+    """Every target that can be met is met; nothing is asked of a cell beyond its tokens."""
     docs = spark.read.parquet(f"{sf_tiny}/documents.parquet")
-    cells = raking.cells_of(raking.keyed(docs))
-    rows = raking.rake(raking.with_targets(cells)).collect()
-    total = rows[0]["total"]
+    raked, _ = raking.raked_cells(raking.keyed(docs), keep=0.3)
+    rows = raked.collect()
+    aim = rows[0]["aim"]
+    assert all(0 <= r["weight"] <= r["tokens"] and r["moved"] < 1e-6 for r in rows)
     for d in raking.DIMENSIONS:
         sums = {}
         for r in rows:
-            sums.setdefault((r[d], r[f"want_{d}"]), []).append(r["weight"])
-        for (_, want), w in sums.items():
-            assert abs(sum(w) / total - want) < 1e-3
+            held = sums.setdefault((r[d], r[f"want_{d}"]), [0.0, 0])
+            held[0] += r["weight"]
+            held[1] += r["tokens"]
         assert abs(sum(want for _, want in sums) - 1) < 1e-9
+        for (_, want), (weight, tokens) in sums.items():
+            assert abs(weight - min(want * aim, tokens)) < 2e-2 * aim
+    assert abs(sum(r["weight"] for r in rows) / aim - 1) < 1e-6
+
+
+@pytest.mark.parametrize("sf", ["sf0.01", "sf0.1"])
+def test_kept_share_at_every_size(spark, sf):
+    docs = spark.read.parquet(f"/root/testdata/{sf}/documents.parquet")
+    rows = raking.marginals(docs).collect()
+    for r in rows:
+        if r.tokens > 100_000:  # enough documents for the draw to be near its expectation
+            assert abs(r.kept - r.raked) < 0.02 and abs(r.raked - r.target) < 0.02
+    kept = raking.mix_documents(docs).selectExpr("sum(if(kept, n_tokens, 0)) / sum(n_tokens)").first()[0]
+    assert abs(kept - raking.KEEP) < 0.03
+    expected = raking.mix_documents(docs).selectExpr("sum(probability * n_tokens) / sum(n_tokens)").first()[0]
+    assert abs(expected - raking.KEEP) < 0.01
+
+
+def test_many_cells_rake_alike(spark, sf_tiny, monkeypatch):
+    docs = raking.keyed(spark.read.parquet(f"{sf_tiny}/documents.parquet"))
+    want = {tuple(r[:3]): r.weight for r in raking.raked_cells(docs, rounds=3)[0].select(*raking.DIMENSIONS, "weight").collect()}
+    monkeypatch.setattr(raking, "ONE_TASK_CELLS", 0)
+    monkeypatch.setattr(raking, "BROADCAST_CELLS", 1)
+    got = {tuple(r[:3]): r.weight for r in raking.raked_cells(docs, rounds=3)[0].select(*raking.DIMENSIONS, "weight").collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) < 1e-6 * max(1, want[k]) for k in want)
 
 
 def test_raking_rows(spark):
@@ -56,18 +83,19 @@ def test_raking_rows(spark):
 
 
 def test_given_targets(spark):
-    cells = spark.createDataFrame([(a, b, c, n) for a, x in (("s", 9), ("t", 1)) for b, y in (("en", 3), (None, 2)) for c, z in (("u", 1), ("v", 4)) for n in [x * y * z + (a == c)]], "source string, lang string, topic string, tokens long")
-    targets = {
-        "source": spark.createDataFrame([("s", 0.5), ("t", 0.5)], "value string, share double"),
-        "lang": spark.createDataFrame([("en", 0.25), (None, 0.75)], "value string, share double"),
-        "topic": spark.createDataFrame([("u", 0.6), ("v", 0.4)], "value string, share double"),
-    }
-    rows = raking.rake(raking.with_given_targets(cells, targets)).collect()
+    cells = spark.createDataFrame([(a, b, c, n) for a, x in (("s", 9), ("t", 7)) for b, y in (("en", 3), (None, 4)) for c, z in (("u", 4), ("v", 4)) for n in [x * y * z + (a == c)]], "source string, lang string, topic string, tokens long")
+    frame = lambda *rows: spark.createDataFrame(list(rows), "value string, share double")
+    # shares are made to sum to one over the values that have tokens
+    targets = {"source": frame(("s", 1.0), ("t", 1.0), ("none", 7.0)), "lang": frame(("en", 0.25), (None, 0.75)), "topic": frame(("u", 0.6), ("v", 0.4))}
+    rows = raking.rake(raking.with_given_targets(cells, targets, 0.5)).collect()
     for d, want in (("source", {"s": 0.5, "t": 0.5}), ("lang", {"en": 0.25, None: 0.75}), ("topic", {"u": 0.6, "v": 0.4})):
         got = {}
         for r in rows:
-            got[r[d]] = got.get(r[d], 0) + r["weight"] / r["total"]
-        assert all(abs(got[v] - want[v]) < 1e-6 for v in want)
+            got[r[d]] = got.get(r[d], 0) + r["weight"] / r["aim"]
+        assert all(abs(got[v] - want[v]) < 1e-4 for v in want)
+    for bad in (frame(("none", 1.0)), frame(("s", -1.0), ("t", 2.0))):
+        with pytest.raises(ValueError):
+            raking.with_given_targets(cells, targets | {"source": bad})
 
 
 def _plain_top(vectors, k, every):
