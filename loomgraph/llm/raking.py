@@ -32,35 +32,31 @@ ONE_TASK_CELLS = 200_000
 #: Cells, and sums of cells, that are broadcast; above, the join shuffles.
 BROADCAST_CELLS = 500_000
 SEED = "mix-1:"
-#: Digits by which a text is about figures: one in so many characters. Questions of a dialogue.
-ONE_DIGIT_IN, QUESTIONS = 12, 3
+#: Question marks by which a text is a dialogue.
+QUESTIONS = 3
 
 
 def topic_of(text: Column) -> Column:
     """A coarse topic by the shape of a text; the first that fits."""
-    without = lambda chars: F.length(text) - F.length(F.translate(text, chars, ""))
     return (
         F.when(F.contains(text, F.lit("icense")) | F.contains(text, F.lit("opyright")), "license")
         .when(F.contains(text, F.lit(" | ")) | F.contains(text, F.lit("\t")), "table")
         .when((F.contains(text, F.lit("{")) & F.contains(text, F.lit("}"))) | F.contains(text, F.lit(");")), "code")
         .when(F.contains(text, F.lit("://")) | F.contains(text, F.lit("www.")), "web")
         .when(F.contains(text, F.lit("@")), "contact")
-        .when((F.length(text) > 0) & (without("0123456789") * ONE_DIGIT_IN >= F.length(text)), "figures")
-        .when(without("?") >= QUESTIONS, "dialogue")
+        .when(F.length(text) - F.length(F.replace(text, F.lit("?"), F.lit(""))) >= QUESTIONS, "dialogue")
         .otherwise("prose")
     )
 
 
 def topic_sql(text: str) -> str:
     """The same in SQL."""
-    without = lambda chars: f"(length({text}) - length(translate({text}, '{chars}', '')))"
     return f"""CASE WHEN contains({text}, 'icense') OR contains({text}, 'opyright') THEN 'license'
    WHEN contains({text}, ' | ') OR contains({text}, chr(9)) THEN 'table'
    WHEN (contains({text}, '{{') AND contains({text}, '}}')) OR contains({text}, ');') THEN 'code'
    WHEN contains({text}, '://') OR contains({text}, 'www.') THEN 'web'
    WHEN contains({text}, '@') THEN 'contact'
-   WHEN length({text}) > 0 AND {without('0123456789')} * {ONE_DIGIT_IN} >= length({text}) THEN 'figures'
-   WHEN {without('?')} >= {QUESTIONS} THEN 'dialogue' ELSE 'prose' END"""
+   WHEN length({text}) - length(replace({text}, '?', '')) >= {QUESTIONS} THEN 'dialogue' ELSE 'prose' END"""
 
 
 def token_count(text: Column) -> Column:

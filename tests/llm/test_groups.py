@@ -146,10 +146,26 @@ def _family(rng, size, n, rate, first):
     return out
 
 
-def _plain_classes(rows):
-    """Single linkage over all pairs by a quadratic longest common subsequence."""
-    s = {i: order_minhash.shingles(order_minhash.words_of(t or "")).tolist() for i, t in rows}
-    ids = sorted(s)
+def _words(text):
+    return order_minhash.word_hashes(order_minhash.words_of(text or ""))
+
+
+def _quadratic(a, b):
+    row = [0] * (len(b) + 1)
+    for p in a:
+        new = [0]
+        for k, q in enumerate(b):
+            new.append(row[k] + 1 if p == q else max(row[k + 1], new[k]))
+        row = new
+    return row[-1] / (len(a) + len(b) - row[-1])
+
+
+def _plain_classes(rows, same=_quadratic, meet=True):
+    """Single linkage over all pairs that agree in a band (or all, if not ``meet``): equal
+    words, or 0.8 of all words in a longest common subsequence."""
+    w = {i: _words(t).tolist() for i, t in rows}
+    keys = {i: set(enumerate(order_minhash.sketch(order_minhash.shingles(_words(t))).tolist())) if w[i] else set() for i, t in rows}
+    ids = sorted(w)
     root = {i: i for i in ids}
 
     def find(i):
@@ -159,20 +175,10 @@ def _plain_classes(rows):
 
     for x, i in enumerate(ids):
         for j in ids[x + 1 :]:
-            a, b = s[i], s[j]
-            if a == b:
-                same = True
-            elif min(len(a), len(b)) < 0.8 * max(len(a), len(b)) or len(set(a) & set(b)) < 0.8 * (len(a) + len(b)) / 1.8 - 1e-9:
-                same = False
-            else:
-                row = [0] * (len(b) + 1)
-                for p in a:
-                    new = [0]
-                    for k, q in enumerate(b):
-                        new.append(row[k] + 1 if p == q else max(row[k + 1], new[k]))
-                    row = new
-                same = row[-1] / (len(a) + len(b) - row[-1]) >= 0.8
-            if same:
+            a, b = w[i], w[j]
+            if find(i) == find(j):
+                continue
+            if a == b or (a and b and min(len(a), len(b)) >= 0.8 * max(len(a), len(b)) and (not meet or keys[i] & keys[j]) and same(a, b) >= 0.8):
                 u, v = sorted((find(i), find(j)))
                 root[v] = u
     return {i: find(i) for i in ids}
@@ -202,7 +208,7 @@ def test_large_group_of_near_copies(spark):
     rows = _family(rng, 120, 90, 0.006, 10)
     df = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r.doc_id: r.class_id for r in order_minhash.classes(df).collect()}
-    assert got == _plain_classes(rows)
+    assert got == _plain_classes(rows, _by_module)
 
 
 def _sharing(rng, n, shared, own, first, changed):
@@ -222,7 +228,7 @@ def test_hot_bucket_is_finished(spark, monkeypatch):
     monkeypatch.setattr(order_minhash, "sketch", lambda s: np.zeros(1, np.uint64))
     monkeypatch.setattr(order_minhash, "BLOCK", 100)
     rows = _sharing(random.Random(5), 180, 60, 60, 10, 10)
-    want = _plain_classes(rows)
+    want = _plain_classes(rows, _by_module, meet=False)
     assert len(set(want.values())) == 180 and len(rows) == 240
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert {r.doc_id: r.class_id for r in order_minhash.classes(df).collect()} == want
@@ -235,49 +241,73 @@ def test_shared_passage_and_large_sizes(spark):
         rows += _family(rng, 5, 300, 0.01, 9000 + 100 * f)
     df = spark.createDataFrame(rows, "doc_id long, text string")
     got = {r.doc_id: r.class_id for r in order_minhash.classes(df).collect()}
-    want = _plain_classes_by_bound(rows)
-    assert got == want
+    assert got == _plain_classes(rows, _by_module)
 
 
-def _plain_classes_by_bound(rows):
-    """As ``_plain_classes``, but pairs are aligned by the module's exact chain."""
-    s = {i: order_minhash.shingles(order_minhash.words_of(t)) for i, t in rows}
-    sets = {i: set(x.tolist()) for i, x in s.items()}
-    root = {i: i for i in s}
+def _by_module(a, b):
+    return order_minhash.aligned(np.array(a, np.uint64), np.array(b, np.uint64))
 
-    def find(i):
-        while root[i] != i:
-            i = root[i]
-        return i
 
-    ids = sorted(s)
-    for x, i in enumerate(ids):
-        for j in ids[x + 1 :]:
-            if find(i) != find(j) and len(sets[i] & sets[j]) >= 0.8 * (len(s[i]) + len(s[j])) / 1.8 - 1e-9 and order_minhash.aligned(s[i], s[j]) >= 0.8:
-                u, v = sorted((find(i), find(j)))
-                root[v] = u
-    return {i: find(i) for i in ids}
+def test_alignment_as_quadratic():
+    rng = random.Random(2)
+    for n in (1, 7, 40, 300):
+        for _ in range(40):
+            a = [rng.randrange(60) for _ in range(n)]
+            b = [x if rng.random() > 0.08 else rng.randrange(60) for x in a]
+            for _ in range(rng.randrange(3)):
+                at = rng.randrange(len(b) + 1)
+                b[at:at] = [rng.randrange(60)]
+            got, want = _by_module(a, b), _quadratic(a, b)
+            assert got == want if want >= 0.8 else got < 0.8
+
+
+def test_strips_of_the_band(monkeypatch):
+    rng = random.Random(3)
+    for strip in (1, 3, 256):
+        monkeypatch.setattr(order_minhash, "STRIP", strip)
+        for _ in range(200):
+            words, width = rng.choice([2, 5, 30]), rng.randrange(45)
+            a, b = ([rng.randrange(words) for _ in range(rng.randrange(40))] for _ in range(2))
+            row = [0] * (len(a) + 1)
+            for j, q in enumerate(b):
+                new = [0]
+                for i, p in enumerate(a):
+                    new.append(row[i] + 1 if p == q and abs(i - j) <= width else max(row[i + 1], new[i]))
+                row = new
+            assert order_minhash._chain(np.array(a, np.uint64), np.array(b, np.uint64), width) == row[-1]
+
+
+def test_repeated_ids_of_other_texts(spark):
+    a, b = (" ".join(f"{x}{i}" for i in range(40)) for x in "ab")
+    rows = [(1, a, 0), (1, b, 0), (2, a, 0), (3, b, 0), (1, a, 0), (4, "c " + a, 0)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, print int")
+    got = sorted(tuple(r) for r in order_minhash.classes(df).select("doc_id", "class_id").collect())
+    assert len(got) == 6
+    ids = {c for _, c in got}
+    assert len(ids) == 2 and 1 in ids and min(ids) < 0
+    kept = order_minhash.kept_documents(df)
+    assert kept.columns == df.columns and sorted(map(tuple, kept.collect())) == [(1, a, 0), (1, b, 0)]
 
 
 def test_bound_excludes_no_linked_pair():
     rng = random.Random(7)
-    texts = [t for f in range(60) for _, t in _family(rng, 4, rng.choice([4, 20, 62, 66, 120, 129, 300]), rng.choice([0.0, 0.005, 0.02, 0.05]), 0)]
-    s = [order_minhash.shingles(order_minhash.words_of(t)) for t in texts]
-    n, at = np.array([len(x) for x in s]), np.arange(len(s))
-    x, y = order_minhash.possible(n, at, at, [order_minhash.parity_bits(v) for v in s], False)
+    texts = [t for f in range(60) for _, t in _family(rng, 4, rng.choice([4, 20, 62, 66, 120, 129, 300]), rng.choice([0.0, 0.02, 0.08, 0.1]), 0)]
+    w = [_words(t) for t in texts]
+    n, at = np.array([len(x) for x in w]), np.arange(len(w))
+    x, y = order_minhash.possible(n, at, at, [order_minhash.parity_bits(order_minhash.labelled(v)) for v in w], False)
     may = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)}
-    linked = {(i, j) for i in at.tolist() for j in range(i + 1, len(s)) if order_minhash.aligned(s[i], s[j]) >= 0.8}
-    assert linked and linked <= may and len(may) < len(s) ** 2 / 10
+    linked = {(i, j) for i in at.tolist() for j in range(i + 1, len(w)) if order_minhash.aligned(w[i], w[j]) >= 0.8}
+    assert linked and linked <= may and len(may) < len(w) ** 2 / 10
 
 
 def test_order_counts():
     words = ["w%d" % i for i in range(400)]
-    a = order_minhash.shingles(" ".join(words).encode())
-    b = order_minhash.shingles(" ".join(words[200:] + words[:200]).encode())
-    assert len(set(a) & set(b)) / len(set(a) | set(b)) > 0.95
+    a, b = _words(" ".join(words)), _words(" ".join(words[200:] + words[:200]))
+    s, t = order_minhash.shingles(a), order_minhash.shingles(b)
+    assert len(set(s) & set(t)) / len(set(s) | set(t)) > 0.95
     assert order_minhash.aligned(a, b) < 0.6
     assert order_minhash.aligned(a, a) == 1.0
-    assert (order_minhash.sketch(a) == order_minhash.sketch(a)).all()
+    assert (order_minhash.sketch(s) == order_minhash.sketch(s)).all()
 
 
 def test_components(spark):
