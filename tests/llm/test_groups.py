@@ -310,7 +310,10 @@ def test_order_counts():
     assert (order_minhash.sketch(s) == order_minhash.sketch(s)).all()
 
 
-def test_components(spark):
+@pytest.mark.parametrize("one_task", [300_000, 0])
+def test_components(spark, monkeypatch, one_task):
+    monkeypatch.setattr(order_minhash, "ONE_TASK_ROWS", one_task)
+    monkeypatch.setattr(order_minhash, "HOT_ROWS", 4)
     rng = random.Random(3)
     edges = [(i, i + 1) for i in range(0, 60)] + [(rng.randrange(100, 160), rng.randrange(100, 160)) for _ in range(50)]
     got = {r.v: r.label for r in order_minhash.components(spark.createDataFrame(edges, "a long, b long")).collect()}
