@@ -227,6 +227,8 @@ def test_hot_bucket_is_finished(spark, monkeypatch):
     # all texts agree in the only band: every pair has to meet in one bucket
     monkeypatch.setattr(order_minhash, "sketch", lambda s: np.zeros(1, np.uint64))
     monkeypatch.setattr(order_minhash, "BLOCK", 100)
+    monkeypatch.setattr(order_minhash, "FAN", 1)
+    monkeypatch.setattr(order_minhash, "MORE", 4)
     rows = _sharing(random.Random(5), 180, 60, 60, 10, 10)
     want = _plain_classes(rows, _by_module, meet=False)
     assert len(set(want.values())) == 180 and len(rows) == 240
@@ -294,8 +296,16 @@ def test_bound_excludes_no_linked_pair():
     texts = [t for f in range(60) for _, t in _family(rng, 4, rng.choice([4, 20, 62, 66, 120, 129, 300]), rng.choice([0.0, 0.02, 0.08, 0.1]), 0)]
     w = [_words(t) for t in texts]
     n, at = np.array([len(x) for x in w]), np.arange(len(w))
-    x, y = order_minhash.possible(n, at, at, [order_minhash.parity_bits(order_minhash.labelled(v)) for v in w], False)
+    bits = [order_minhash.parity_bits(order_minhash.labelled(v)) for v in w]
+    x, y, _ = order_minhash.possible(n, at, at, bits, False)
     may = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)}
+    # windows that go on give each pair once, until none is left
+    seen, low, high, more = [], 0, 1, True
+    while more:
+        x, y, more = order_minhash.possible(n, at, at, bits, False, low, high)
+        seen += [tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)]
+        low, high = high, high * 2
+    assert len(seen) == len(may) and set(seen) == may
     linked = {(i, j) for i in at.tolist() for j in range(i + 1, len(w)) if order_minhash.aligned(w[i], w[j]) >= 0.8}
     assert linked and linked <= may and len(may) < len(w) ** 2 / 10
 
