@@ -132,11 +132,42 @@ def test_proof_stops_early():
     x = np.floor(256 * x / np.linalg.norm(x, axis=1, keepdims=True))
     segments = impact_topk.Segments(x)
     members, read = segments.search(x[:50], 5, np.zeros((50, 2000), bool), few=40)
-    assert read < 50 * len(segments.parts)
+    assert read.sum() < 50 * len(segments.parts)
     for q, m in zip(x[:50], members, strict=True):
         assert set(np.lexsort((np.arange(2000), -(x @ q)))[:5]) <= set(m.tolist())
 
 
+def test_sparse_and_dense_segments(monkeypatch):
+    rng = np.random.default_rng(5)
+    x = np.floor(rng.normal(0, 60, (700, 20)) * (rng.random((700, 20)) < 0.3))
+    for dense in (0.0, 0.25, 2.0):
+        monkeypatch.setattr(impact_topk, "DENSE", dense)
+        segments = impact_topk.Segments(x)
+        score = np.zeros((700, 9))
+        for level in range(len(segments.parts)):
+            segments.add(level, score, x[:9])
+        assert (score == x @ x[:9].T).all()
+
+
+def test_large_components(spark):
+    """Sums beyond 2 ** 53, beyond a long, and rows that differ in the last unit."""
+    rng = np.random.default_rng(6)
+    rows = [(0, [1e6, 1 / 256]), (1, [1e6, 1 / 256]), (2, [1e6, 2 / 256]), (3, [3e38, 1.0]), (4, [2.9e38, -1.0]), (5, [-3e38, 0.0])]
+    rows += [(10 + i, [float(v) for v in 1e6 + rng.integers(0, 3, 2) / 256]) for i in range(300)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    from pyspark.sql import functions as F
+
+    got = [tuple(r) for r in impact_topk.top_k(df, F.col("vec_id") == 1).orderBy("rank").collect()]
+    exact = {i: sum(int(np.floor(256 * a)) * int(np.floor(256 * b)) for a, b in zip(rows[1][1], v, strict=True)) for i, v in rows if i != 1}
+    want = sorted(exact.items(), key=lambda e: (-min(e[1], 2**63 - 1), e[0]))[:5]
+    assert got == [(1, r + 1, i, min(s, 2**63 - 1)) for r, (i, s) in enumerate(want)]
+    few = df.where("vec_id < 3")
+    got = [tuple(r) for r in impact_topk.top_k(few, F.col("vec_id") == 1).orderBy("rank").collect()]
+    assert got == [(1, 1, 2, 65536000000000002), (1, 2, 0, 65536000000000001)]
+    shares = impact_topk.top_k(df, F.col("vec_id") == 1, reads=True).first()
+    assert 0 <= shares.read <= shares.segments
+
+
 def _family(rng, size, n, rate, first):
     words = ["w%d" % rng.randrange(5000) for _ in range(n)]
     out = [(first, " ".join(words))]
