@@ -6,165 +6,45 @@ a label, a priority, a weight and keywords; a rule runs only on texts that hold
 its keywords. Overlapping detections are resolved by priority, then length, then
 place: one whose words lie within those of a detection ranked higher is suppressed.
 
-Families of rules are built from a table of licenses (their names and tags) and a
-few forms in which texts refer to a license, and rules for whole sentences follow.
-Null and empty texts have no words and no labels.
+The rules are written by hand (``license_table``): sentences of license texts and notices,
+addresses, names with and without versions, abbreviations, and identifiers that mean a
+license only behind a word that says so. What stands before a name (a grant, a statement,
+a tag) raises the priority and weight of a detection and is part of it. Null and empty
+texts have no words and no labels.
 """
 
 from __future__ import annotations
 
 import functools
 import re
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from loomgraph.llm import license_table as table
 from loomgraph.llm.common import id_and_text, map_texts
 
 # fixed values: base phrases and their labels
 BASE = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
 
-# fixed values: label, pattern of the name, keywords of which a text must hold one
-NAMES = [
-    ("agpl-3.0", r"(?:gnu )?affero general public license(?: version 3| v3)?", ["affero"]),
-    ("lgpl-2.1", r"(?:gnu )?(?:lesser|library) general public license (?:version |v )?2(?: 1| 0)?", ["lesser", "library general"]),
-    ("lgpl-3.0", r"(?:gnu )?lesser general public license (?:version |v )?3(?: 0)?", ["lesser"]),
-    ("lgpl", r"(?:gnu )?(?:lesser|library) general public license", ["lesser", "library general"]),
-    ("gpl-1.0", r"gnu general public license (?:version |v )1(?: 0)?", ["gnu general"]),
-    ("gpl-2.0", r"gnu general public license (?:version |v )?2(?: 0)?", ["gnu general"]),
-    ("gpl-3.0", r"gnu general public license (?:version |v )?3(?: 0)?", ["gnu general"]),
-    ("gfdl", r"gnu free documentation license", ["free documentation"]),
-    ("apache-1.1", r"apache (?:software )?license (?:version |v )?1 [01]", ["apache"]),
-    ("apache-2.0", r"apache (?:software )?license (?:version |v )?2(?: 0)?", ["apache"]),
-    ("cc0-1.0", r"(?:cc0|cc zero|creative commons zero)(?: 1 0)?(?: universal)?", ["cc0", "cc zero", "commons zero"]),
-    ("cc-by-nc-nd", r"(?:cc by nc nd|creative commons attribution noncommercial no ?deriv\w*)(?: [1-4] [05])?", ["cc by", "commons"]),
-    ("cc-by-nc-sa", r"(?:cc by nc sa|creative commons attribution noncommercial share ?alike)(?: [1-4] [05])?", ["cc by", "commons"]),
-    ("cc-by-nc", r"(?:cc by nc|creative commons attribution non ?commercial)(?: [1-4] [05])?", ["cc by", "commons"]),
-    ("cc-by-nd", r"(?:cc by nd|creative commons attribution no ?deriv\w*)(?: [1-4] [05])?", ["cc by", "commons"]),
-    ("cc-by-sa", r"(?:cc by sa|creative commons attribution share ?alike)(?: [1-4] [05])?", ["cc by", "commons"]),
-    ("cc-by-4.0", r"(?:cc by|creative commons attribution)(?: international)? 4 0", ["cc by", "commons"]),
-    ("cc-by-3.0", r"(?:cc by|creative commons attribution)(?: unported)? 3 0", ["cc by", "commons"]),
-    ("cc-by", r"(?:cc by|creative commons attribution)", ["cc by", "commons attribution"]),
-    ("mit", r"(?:mit|expat) license", ["mit license", "expat"]),
-    ("mit-0", r"mit no attribution", ["mit no"]),
-    ("bsd-2-clause", r"(?:bsd 2 clause|simplified bsd|freebsd)(?: license)?", ["bsd"]),
-    ("bsd-3-clause", r"(?:bsd 3 clause|new bsd|modified bsd|revised bsd)(?: license)?", ["bsd"]),
-    ("bsd-4-clause", r"(?:bsd 4 clause|original bsd)(?: license)?", ["bsd"]),
-    ("bsd", r"(?:berkeley software distribution|bsd)(?: style)? license", ["bsd", "berkeley"]),
-    ("isc", r"isc license", ["isc license"]),
-    ("mpl-1.1", r"mozilla public license (?:version |v )?1 1", ["mozilla"]),
-    ("mpl-2.0", r"mozilla public license (?:version |v )?2(?: 0)?", ["mozilla"]),
-    ("mpl", r"mozilla public license", ["mozilla"]),
-    ("epl-1.0", r"eclipse public license (?:version |v )?1(?: 0)?", ["eclipse"]),
-    ("epl-2.0", r"eclipse public license (?:version |v )?2(?: 0)?", ["eclipse"]),
-    ("eupl", r"european union public licen[cs]e", ["european union"]),
-    ("cddl", r"common development and distribution license", ["common development"]),
-    ("cpl", r"common public license", ["common public"]),
-    ("artistic-2.0", r"artistic license 2(?: 0)?", ["artistic"]),
-    ("artistic", r"(?:clarified )?artistic license", ["artistic"]),
-    ("zlib", r"zlib(?: libpng)? license", ["zlib"]),
-    ("libpng", r"libpng license", ["libpng"]),
-    ("bsl-1.0", r"boost software license", ["boost"]),
-    ("busl-1.1", r"business source license", ["business source"]),
-    ("sspl-1.0", r"server side public license", ["server side"]),
-    ("elastic-2.0", r"elastic license(?: 2 0)?", ["elastic"]),
-    ("unlicense", r"(?:the )?unlicense", ["unlicense"]),
-    ("wtfpl", r"do what the \w+ you want to public license|wtfpl", ["what the", "wtfpl"]),
-    ("psf-2.0", r"python software foundation license", ["python"]),
-    ("postgresql", r"postgresql license", ["postgresql"]),
-    ("openssl", r"openssl license", ["openssl"]),
-    ("php-3.0", r"php license", ["php"]),
-    ("ruby", r"ruby license", ["ruby"]),
-    ("vim", r"vim license", ["vim license"]),
-    ("x11", r"x11 license", ["x11"]),
-    ("ncsa", r"(?:university of illinois )?ncsa (?:open source )?license", ["ncsa"]),
-    ("ofl-1.1", r"sil open font license", ["open font"]),
-    ("odbl-1.0", r"open database license|open data commons open database", ["open database"]),
-    ("odc-by-1.0", r"open data commons attribution", ["open data commons"]),
-    ("pddl-1.0", r"public domain dedication and license", ["public domain"]),
-    ("afl-3.0", r"academic free license", ["academic free"]),
-    ("osl-3.0", r"open software license", ["open software"]),
-    ("ms-pl", r"microsoft public license", ["microsoft"]),
-    ("ms-rl", r"microsoft reciprocal license", ["microsoft"]),
-    ("cecill", r"cecill(?: b| c)?(?: license)?", ["cecill"]),
-    ("mulan-2.0", r"mulan permissive software license", ["mulan"]),
-    ("upl-1.0", r"universal permissive license", ["universal permissive"]),
-    ("ipl-1.0", r"ibm public license", ["ibm"]),
-    ("qpl-1.0", r"q public license", ["q public"]),
-    ("sleepycat", r"sleepycat license", ["sleepycat"]),
-    ("w3c", r"w3c (?:software )?(?:notice and )?license", ["w3c"]),
-    ("openrail", r"(?:creativeml )?open ?rail(?: m)?(?: license)?", ["openrail", "open rail"]),
-]
-# fixed values: forms around a name: tag, what precedes, what follows, weight, rank among the forms
-FORMS = [
-    ("grant", r"(?:released|licensed|distributed|available|published|redistribute it(?: and or modify it)?|covered|provided) under (?:the )?(?:terms of )?(?:the )?(?:a )?", "", 1.0, 4),
-    ("statement", r"(?:this (?:work|text|file|software|program|page|article|content|dataset)) is (?:under|licensed under|subject to) (?:the )?", "", 1.0, 5),
-    ("tag", r"spdx license identifier ", "", 1.0, 6),
-    ("field", r"licen[cs]e (?:is |type |name )?(?:the )?", "", 0.8, 3),
-    ("name", r"", "", 0.6, 1),
-]
-# fixed values: sentences that stand for a license by themselves: label, pattern, keywords
-SENTENCES = [
-    ("mit", r"permission is hereby granted free of charge to any person obtaining a copy of this software", ["permission is hereby granted"]),
-    ("isc", r"permission to use copy modify and or distribute this software for any purpose with or without fee", ["permission to use copy"]),
-    ("bsd", r"redistribution and use in source and binary forms with or without modification are permitted", ["redistribution and use"]),
-    ("gpl", r"free software you can redistribute it and or modify it under the terms of the gnu general public license", ["free software you can"]),
-    ("unlicense", r"this is free and unencumbered software released into the public domain", ["unencumbered"]),
-    ("public-domain", r"(?:dedicated to|released into|is in|placed in) the public domain", ["public domain"]),
-    ("all-rights-reserved", r"all rights reserved", ["all rights reserved"]),
-    ("copyright", r"copyright (?:c )?(?:19|20)\d\d", ["copyright"]),
-    ("proprietary", r"(?:proprietary and confidential|for internal use only|may not be (?:copied|reproduced) without (?:prior )?(?:written )?permission)", ["proprietary", "internal use", "may not be"]),
-    ("non-commercial", r"(?:for|to) non ?commercial (?:use|purposes)(?: only)?", ["commercial"]),
-    ("apache", r"you may not use this file except in compliance with the license", ["except in compliance"]),
-    ("as-is", r"provided as is without (?:any )?(?:express or implied )?warrant(?:y|ies)", ["as is"]),
-]
-
-
-# fixed values: abbreviations that name a license by themselves: label, pattern, keywords
-SHORT = [
-    *((f"{f}-{v}.{w}", rf"{f} ?(?:v ?|version )?{v}" + (r"(?: 0|(?! \d))" if w == "0" else f" {w}") + "(?: only| or later)?", [f]) for f, v, w in [("gpl", 1, "0"), ("gpl", 2, "0"), ("gpl", 3, "0"), ("lgpl", 2, "0"), ("lgpl", 2, "1"), ("lgpl", 3, "0"), ("agpl", 3, "0"), ("mpl", 1, "1"), ("mpl", 2, "0")]),
-    ("apache-2.0", r"apache (?:v ?|version )?2 0", ["apache"]),
-    ("gpl", r"gpl", ["gpl"]),
-    ("lgpl", r"lgpl", ["lgpl"]),
-    ("agpl", r"agpl", ["agpl"]),
-]
-# fixed values: identifiers that mean a license only behind a word that says so
-AFTER = r"(?:spdx license identifier|licen[cs]ed?(?: (?:is|type|name))?(?: under)?(?: the)?) "
-IDENTIFIERS = [
-    ("mit", r"mit", [" mit "]),
-    ("isc", r"isc", [" isc "]),
-    ("apache-2.0", r"apache ?(?:v ?|version )?2", ["apache"]),
-    ("apache", r"apache", ["apache"]),
-    ("mpl", r"mpl(?! (?:v ?|version )?\d)", [" mpl "]),
-    ("zlib", r"zlib", ["zlib"]),
-    ("bsl-1.0", r"bsl 1 0", [" bsl "]),
-    ("epl-1.0", r"epl 1 0", [" epl "]),
-    ("epl-2.0", r"epl 2 0", [" epl "]),
-    ("ofl-1.1", r"ofl 1 1", [" ofl "]),
-]
-
-
 @dataclass(frozen=True)
 class Rule:
     label: str
     pattern: str
     keywords: tuple[str, ...]
-    priority: int
+    priority: float
     weight: float
 
 
 def rules() -> list[Rule]:
-    """All rules, highest priority first: form, then specific before general names."""
-    out = [Rule(label, p, tuple(k), 700, 1.0) for label, p, k in SENTENCES]
+    """All rules, highest priority first: sentences, addresses, identifiers behind a word,
+    names, abbreviations, base phrases; within a table those that come first."""
+    tables = [(table.SENTENCES, 700, 1.0), (table.ADDRESSES, 650, 1.0), (table.NAMES, 100, 0.6), (table.SHORT, 60, 0.6)]
+    out = [Rule(label, p, tuple(k), top + (len(rows) - at) / (len(rows) + 1), weight) for rows, top, weight in tables for at, (label, p, k) in enumerate(rows)]
+    out += [Rule(label, table.AFTER + p, tuple(k), 300 - at / 100, 0.8) for at, (label, p, k) in enumerate(table.IDENTIFIERS)]
     out += [Rule(BASE[p], p, (p,), 50, 0.6) for p in BASE]
-    # versions before bare names; identifiers rank as a field of a full name
-    out += [Rule(label, p, tuple(k), 90 - at, 0.6) for at, (label, p, k) in enumerate(SHORT)]
-    out += [Rule(label, AFTER + p, tuple(k), 300 - at, 0.8) for at, (label, p, k) in enumerate(IDENTIFIERS)]
-    for at, (label, name, keywords) in enumerate(NAMES):
-        for _, before, after, weight, rank in FORMS:
-            out.append(Rule(label, f"{before}(?:{name}){after}", tuple(keywords), 100 * rank + len(NAMES) - at, weight))
     return sorted(out, key=lambda r: (-r.priority, r.label, r.pattern))
 
 
@@ -182,7 +62,12 @@ def normalised(text: str) -> tuple[bytes, int]:
 def _compiled():
     own = [(re.compile(rb"(?<= )(?:" + r.pattern.encode() + rb")(?= )"), tuple(k.encode() for k in r.keywords), r) for r in rules()]
     base = [(b" " + p.encode() + b" ", label, len(p.split())) for p, label in BASE.items()]
-    return own, base, sorted({k for _, ks, _ in own for k in ks})
+    before = [(weight, 100.0 * rank, re.compile(rb" (?:" + p.encode() + rb")$")) for weight, rank, p in table.CONTEXTS]
+    return own, base, sorted({k for _, ks, _ in own for k in ks}), before
+
+
+#: Bytes before a name in which its context is looked for; the longest context is shorter.
+CONTEXT = 120
 
 
 def base_places(norm: bytes) -> list[tuple[int, str]]:
@@ -201,14 +86,23 @@ def base_places(norm: bytes) -> list[tuple[int, str]]:
 
 def detections(norm: bytes, suppress: bool = True) -> list[tuple[int, int, Rule]]:
     """(begin, end, rule) in bytes of the normalised text, after suppression."""
-    own, _, keywords = _compiled()
+    own, _, keywords, before = _compiled()
     present = {k for k in keywords if k in norm}
     if not present:
         return []
     found = []
     for order, (pattern, gates, rule) in enumerate(own):
         if not present.isdisjoint(gates):
-            found += [(-rule.priority, m.start() - m.end(), m.start(), order, m.end(), rule) for m in pattern.finditer(norm)]
+            for m in pattern.finditer(norm):
+                begin, end, held = m.start(), m.end(), rule
+                if rule.weight < 0.8:
+                    lead = norm[max(0, begin - CONTEXT) : begin]
+                    for weight, rank, context in before:
+                        if (led := context.search(lead)) is not None:
+                            held = replace(rule, priority=rank + rule.priority / 1000, weight=weight)
+                            begin -= len(lead) - led.start() - 1
+                            break
+                found.append((-held.priority, begin - end, begin, order, end, held))
     found.sort(key=lambda f: f[:4])
     if not suppress:
         return [(f[2], f[4], f[5]) for f in found]

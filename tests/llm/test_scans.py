@@ -216,6 +216,44 @@ def test_license_identifiers(text, labels):
     assert license_rules.scan_text(text)[5] == labels
 
 
+def test_rules_are_many_and_written_one_by_one():
+    from loomgraph.llm import license_table as table
+
+    own = [(label, pattern) for rows in (table.SENTENCES, table.ADDRESSES, table.NAMES, table.SHORT, table.IDENTIFIERS) for label, pattern, _ in rows]
+    assert len(own) == len(set(own)) and len({p for _, p in own}) > 300
+    # a keyword that the pattern can't do without gates each rule: what a rule finds, its gate lets through
+    for rule in license_rules.rules():
+        assert rule.keywords and all(k == k.lower() for k in rule.keywords)
+
+
+NOTICES = [
+    ("Redistributions of source code must retain the above copyright notice", "bsd"),
+    ("see http://www.apache.org/licenses/LICENSE-2.0 for it", "apache-2.0"),
+    ("https://creativecommons.org/licenses/by-nc-sa/4.0/", "cc-by-nc-sa"),
+    ("https://creativecommons.org/publicdomain/zero/1.0/", "cc0-1.0"),
+    ("You should have received a copy of the GNU Lesser General Public License", "lgpl"),
+    ("SPDX-License-Identifier: BSD-3-Clause", "bsd-3-clause"),
+    ("SPDX-License-Identifier: Zlib", "zlib"),
+    ("license: 0BSD", "bsd-0-clause"),
+    ("under the Eclipse Public License, v 2.0", "epl-2.0"),
+    ("published under the Open Government Licence", "ogl-uk"),
+    ("You must give appropriate credit, provide a link to the license, and indicate if changes were made.", "cc-by"),
+    ("The Software shall be used for Good, not Evil.", "json"),
+    ("Proprietary and confidential.", "proprietary"),
+    ("an artistic view of the commons, an elastic band, a curl of hair and a vim of its own", ""),
+    ("to boost the business source of the server side", ""),
+]
+
+
+@pytest.mark.parametrize("text,labels", NOTICES)
+def test_notices(text, labels):
+    assert license_rules.scan_text(text)[5] == labels
+
+
+def test_context_raises_a_name():
+    assert license_rules.scan_text("released under the Mozilla Public License 2.0")[6] > license_rules.scan_text("the Mozilla Public License 2.0")[6]
+
+
 def _plain_base_places(text):
     lower = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text)
     words = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower)
