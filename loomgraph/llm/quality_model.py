@@ -1,23 +1,27 @@
 """Quality rules: exact text measures, then a calibrated n-gram model.
 
-The model is a logistic regression over hashed features of the whole text: byte
-n-grams, words and word pairs, each kind as the mean weight of its occurrences. It is
-fitted on the driver to a bounded, reproducible sample of labelled documents (at most
-``PER_CLASS`` of each class, the first by a hash of doc_id), and calibrated by a
+The model is a logistic regression over hashed features of the whole text: character
+n-grams (of code points), words and word pairs, each kind as the mean weight of its
+occurrences. It is fitted on the driver to a bounded, reproducible sample of labelled
+documents (at most ``PER_CLASS`` of each class, the first by a hash of doc_id; one text of
+each; of each kind the ``PER_KIND`` features that come most often), and calibrated by a
 sigmoid fitted to the part of the sample that training doesn't see. Features of the
-sample are made on the executors; the driver gets hashed counts only.
+sample are made on the executors; the driver gets hashed counts only, 150 MB at most.
 
-Documents are scored in Arrow batches; a document is kept if it passes the base rule
-and its probability of being good is at least ``KEEP``.
+Documents are scored in Arrow batches against fixed thresholds: ``BANDS`` sort the
+probability of being good into bands, and a document is kept if it passes the base rule
+and its probability is at least ``KEEP``.
 
 A null or empty text has no words and fails the base rule. Labels that are null or
-contradict each other for a document are left out. Without labels of both classes
+contradict each other for a document are left out; of several texts of a labelled doc_id
+the first by a hash is read. Without labels of both classes
 there is no verdict, and the base rule decides alone. Repeated rows give repeated
 results.
 """
 
 from __future__ import annotations
 
+import bisect
 import zlib
 from dataclasses import dataclass
 
@@ -33,8 +37,12 @@ from loomgraph.sources.session import ship
 
 #: Labelled documents of a class that training reads, at most.
 PER_CLASS = 1500
-#: Hashed features of a kind; bytes of a character n-gram; least calibrated probability.
+#: Features of a kind that a labelled document gives to training, at most.
+PER_KIND = 2048
+#: Hashed features of a kind; code points of a character n-gram; least calibrated probability.
 WIDTH_BITS, GRAM, KEEP = 17, 3, 0.5
+#: Thresholds between the bands of probability: 0 bad, 1 doubtful, 2 fair, 3 good.
+BANDS = (0.1, 0.5, 0.9)
 STEPS, RATE, RIDGE = 80, 2.0, 1e-3
 
 # fixed values: the base rule
@@ -101,13 +109,13 @@ class Text:
 
     def features(self) -> list[np.ndarray]:
         """Hashed feature numbers of each kind, one for each occurrence."""
-        raw = np.frombuffer(self.raw, np.uint8).astype(np.uint32)
+        points = np.frombuffer(self.text.encode("utf-32-le", "surrogatepass"), "<u4")
         out = []
         with np.errstate(over="ignore"):
-            n = max(0, len(raw) - GRAM + 1)
+            n = max(0, len(points) - GRAM + 1)
             h = np.zeros(n, np.uint32)
             for j in range(GRAM):
-                h = (h + raw[j : j + n]) * _ODD[j]
+                h = (h + points[j : j + n]) * _ODD[j]
             h ^= h >> np.uint32(15)
             out.append((h * _ODD[0]) >> _SHIFT)
             words = np.array(list(map(zlib.crc32, self.distinct)), np.uint32)[self.ids.astype(np.int64)] if self.words else np.empty(0, np.uint32)
@@ -157,9 +165,11 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLA
     for value in (0, 1):
         part = clean.where(F.col("good") == value).orderBy("turn", "doc_id").limit(per_class)
         chosen = part if chosen is None else chosen.unionByName(part)
-    # at most 2 * per_class rows of three numbers
-    texts = id_and_text(docs).join(F.broadcast(chosen), "doc_id").select("good", "turn", "text")
-    return texts
+    # at most 2 * per_class rows of three numbers; then at most as many texts, however often
+    # documents repeat an id: one of least hash is found by an aggregate of hashes first
+    texts = id_and_text(docs).join(F.broadcast(chosen), "doc_id").withColumn("mark", F.xxhash64("text"))
+    one = texts.groupBy("doc_id").agg(F.min("mark").alias("mark"))
+    return texts.join(F.broadcast(one), ["doc_id", "mark"]).dropDuplicates(["doc_id"]).select("good", "turn", "text")
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Model | None:
@@ -172,6 +182,9 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Mod
                 at, share = [], []
                 for kind, found in enumerate(Text(r["text"]).features()):
                     where, n = np.unique(found, return_counts=True)
+                    if len(where) > PER_KIND:
+                        most = np.sort(np.lexsort((where, -n))[:PER_KIND])
+                        where, n = where[most], n[most]
                     at.append((where + kind * _WIDTH).astype("<u4"))
                     share.append((n / max(1, len(found))).astype("<f4"))
                 row = (r["good"], r["turn"], np.concatenate(at).tobytes(), np.concatenate(share).tobytes())
@@ -252,6 +265,7 @@ RULES = T.StructType(
         T.StructField("base_failed", T.BooleanType()),
         T.StructField("kept", T.BooleanType()),
         T.StructField("probability", T.DoubleType()),
+        T.StructField("band", T.IntegerType()),
     ]
 )
 
@@ -259,7 +273,7 @@ RULES = T.StructType(
 def judge_documents(docs: DataFrame, model: Model | None, keep: float = KEEP) -> DataFrame:
     """Measures, verdict and calibrated probability of every document, in one pass.
 
-    ``probability`` is null where there is no model or the text has no words."""
+    ``probability`` and ``band`` are null where there is no model or the text has no words."""
 
     def work(ids, texts):
         table = model.table() if model else None
@@ -269,8 +283,8 @@ def judge_documents(docs: DataFrame, model: Model | None, keep: float = KEEP) ->
             n, chars, symbols, lines, repeated = text.measures()
             failed = base_failed(n, repeated)
             p = model.probability(text, table) if model and n else None
-            rows.append((n, chars, symbols, lines, repeated, failed, not failed and (p is None or p >= keep), None if p is None else round(p, 6)))
-        columns = list(zip(*rows, strict=True)) if rows else [[]] * 8
+            rows.append((n, chars, symbols, lines, repeated, failed, not failed and (p is None or p >= keep), None if p is None else round(p, 6), None if p is None else bisect.bisect_right(BANDS, p)))
+        columns = list(zip(*rows, strict=True)) if rows else [[]] * 9
         return {"doc_id": ids} | {f.name: list(c) for f, c in zip(RULES.fields[1:], columns, strict=True)}
 
     return map_texts(id_and_text(docs), RULES, work)

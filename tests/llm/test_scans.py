@@ -299,3 +299,22 @@ def test_license_rows(spark):
     got = {r.doc_id: tuple(r)[1:] for r in license_rules.scan_documents(df).collect()}
     assert got == {i: license_rules.scan_text(t or "") for i, t in enumerate(texts)}
     assert license_rules.scan_documents(df.limit(0)).count() == 0
+
+
+def test_sample_is_bounded(spark, monkeypatch):
+    """Rows that repeat an id give one text, whatever the order; long texts a bounded row."""
+    docs = spark.createDataFrame([(i % 4, f"text {i} " * (1 + i)) for i in range(200)], "doc_id long, text string")
+    labels = spark.createDataFrame([(0, 0, 0), (1, 1, 0), (2, 0, 0), (3, 1, 0), (3, 1, 0)], "doc_id long, quality int, toxic int")
+    rows = sorted(map(tuple, quality_model.labelled_sample(docs, labels).collect()))
+    assert len(rows) == 4
+    assert rows == sorted(map(tuple, quality_model.labelled_sample(docs.repartition(9), labels).collect()))
+    whole = quality_model.train(docs, labels)
+    monkeypatch.setattr(quality_model, "PER_KIND", 3)
+    assert whole is not None and quality_model.train(docs, labels) is not None
+
+
+def test_character_grams():
+    """Grams are of characters: texts of other bytes and equal characters apart."""
+    a, b = (quality_model.Text(t).features()[0] for t in ("äöüß", "äöü"))
+    assert len(a) == 2 and len(b) == 1 and a[0] == b[0]
+    assert len(quality_model.Text("é").features()[0]) == 0
