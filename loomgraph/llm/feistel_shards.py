@@ -79,7 +79,8 @@ def row_at(shard: int, slot: int, n: int, shards: int, key: int) -> int:
 
 
 def numbered(df: DataFrame, keys: list[str]) -> tuple[DataFrame, int]:
-    """``df`` with a gapless ``row_no`` in the order of ``keys``, and the row count.
+    """``df`` with a gapless ``row_no`` in the order of ``keys``, and the row count. A column
+    of that name is replaced; names with two underscores in front are the operator's own.
 
     A range shuffle orders the rows; a count for each range, summed on the driver
     (as many numbers as partitions), shifts the numbers within it. A last key of the
@@ -89,29 +90,29 @@ def numbered(df: DataFrame, keys: list[str]) -> tuple[DataFrame, int]:
     # repartitionByRange samples its input, and sorted ranges must be the same in
     # both later reads, so they are checkpointed
     ranged = durable(
-        df.withColumn("_tie", F.monotonically_increasing_id())
-        .repartitionByRange(*keys, "_tie")
-        .sortWithinPartitions(*keys, "_tie")
-        .drop("_tie")
-        .withColumn("_seq", F.monotonically_increasing_id())
+        df.withColumn("__tie", F.monotonically_increasing_id())
+        .repartitionByRange(*keys, "__tie")
+        .sortWithinPartitions(*keys, "__tie")
+        .drop("__tie")
+        .withColumn("__seq", F.monotonically_increasing_id())
     )
-    counts = ranged.groupBy(F.shiftright("_seq", _SEQ_BITS).alias("_part")).count().orderBy("_part").collect()
+    counts = ranged.groupBy(F.shiftright("__seq", _SEQ_BITS).alias("__part")).count().orderBy("__part").collect()
     offsets, n = [], 0
     for row in counts:
-        offsets.append((row["_part"], n))
+        offsets.append((row["__part"], n))
         n += row["count"]
-    shift = F.broadcast(spark.createDataFrame(offsets, "_part long, _before long"))
+    shift = F.broadcast(spark.createDataFrame(offsets, "__part long, __before long"))
     out = (
-        ranged.withColumn("_part", F.shiftright("_seq", _SEQ_BITS))
-        .join(shift, "_part")
-        .withColumn("row_no", F.col("_before") + F.col("_seq").bitwiseAND((1 << _SEQ_BITS) - 1))
-        .drop("_part", "_before", "_seq")
+        ranged.withColumn("__part", F.shiftright("__seq", _SEQ_BITS))
+        .join(shift, "__part")
+        .withColumn("row_no", F.col("__before") + F.col("__seq").bitwiseAND((1 << _SEQ_BITS) - 1))
+        .drop("__part", "__before", "__seq")
     )
     return out, n
 
 
 def deal(df: DataFrame, keys: list[str], shards: int, key: int) -> DataFrame:
-    """``df`` with ``row_no``, ``shard`` and ``slot``."""
+    """``df`` with ``row_no``, ``shard`` and ``slot``; columns of these names are replaced."""
     ship(df.sparkSession)
     rows, n = numbered(df, keys)
 
@@ -120,10 +121,10 @@ def deal(df: DataFrame, keys: list[str], shards: int, key: int) -> DataFrame:
         return pd.Series(permute(numbers.to_numpy(), n, key))
 
     return (
-        rows.withColumn("_at", shuffled("row_no"))
-        .withColumn("shard", F.pmod("_at", F.lit(shards)).cast("int"))
-        .withColumn("slot", F.expr(f"_at div {shards}"))
-        .drop("_at")
+        rows.withColumn("__at", shuffled("row_no"))
+        .withColumn("shard", F.pmod("__at", F.lit(shards)).cast("int"))
+        .withColumn("slot", F.expr(f"__at div {shards}"))
+        .drop("__at")
     )
 
 

@@ -127,6 +127,12 @@ def _pull(words: np.ndarray, x: np.ndarray, at: int, n: int, t: Table, lanes: in
     return out
 
 
+def _sums(ids: np.ndarray, stride: int) -> np.ndarray:
+    """A checksum of the ids of each stretch between checkpoints."""
+    whole = ids.astype("<u4")
+    return np.array([zlib.crc32(whole[at : at + stride]) for at in range(0, len(whole), stride)], np.uint32)
+
+
 def pack(doc_ids: np.ndarray, lengths: np.ndarray, ids: np.ndarray, t: Table, lanes: int, every: int) -> bytes:
     """One block as it is in a file: head, documents, checkpoints, stream."""
     words, kept, places = _push(ids, t, lanes, every)
@@ -136,6 +142,7 @@ def pack(doc_ids: np.ndarray, lengths: np.ndarray, ids: np.ndarray, t: Table, la
             np.asarray(doc_ids, "<i8").tobytes(),
             np.asarray(lengths, "<u4").tobytes(),
             places.astype("<u4").tobytes(),
+            _sums(ids, lanes * every).astype("<u4").tobytes(),
             kept.astype("<u8").tobytes(),
             words.astype("<u4").tobytes(),
         ]
@@ -150,21 +157,23 @@ class Block:
     n: int
     lanes: int
     every: int
-    ids_crc: int
     places: np.ndarray
+    sums: np.ndarray
     kept: np.ndarray
     words: np.ndarray
     t: Table
 
     def decode(self, checkpoint: int = 0, checkpoints: int | None = None) -> np.ndarray:
-        """Symbols from a checkpoint on, over so many checkpoints or to the end."""
+        """Symbols from a checkpoint on, over so many checkpoints or to the end. Each stretch
+        between checkpoints has a checksum of its own, wherever reading starts."""
         if not self.n:
             return np.empty(0, np.uint32)
         stride = self.every * self.lanes
         begin = checkpoint * stride
         end = self.n if checkpoints is None else min(self.n, begin + checkpoints * stride)
         out = _pull(self.words, self.kept[checkpoint], int(self.places[checkpoint]), end - begin, self.t, self.lanes)
-        if checkpoint == 0 and end == self.n and zlib.crc32(out.astype("<u4")) != self.ids_crc:
+        found = _sums(out, stride)
+        if (found != self.sums[checkpoint : checkpoint + len(found)]).any():
             raise ValueError("the ids of a block don't have its checksum")
         return out
 
@@ -179,7 +188,7 @@ def unpack(raw: bytes, t: Table) -> Block:
     if bits != t.bits or of_table != t.crc:
         raise ValueError("the block was written with another table")
     checkpoints, at, parts = -(-(-(-n // lanes)) // every), 0, []
-    for kind, count in (("<i8", docs), ("<u4", docs), ("<u4", checkpoints), ("<u8", checkpoints * lanes), ("<u4", n_words)):
+    for kind, count in (("<i8", docs), ("<u4", docs), ("<u4", checkpoints), ("<u4", checkpoints), ("<u8", checkpoints * lanes), ("<u4", n_words)):
         parts.append(np.frombuffer(body, kind, count, at))
         at += parts[-1].nbytes
-    return Block(parts[0], parts[1], n, lanes, every, of_ids, parts[2], parts[3].reshape(checkpoints, lanes).astype(np.uint64), parts[4], t)
+    return Block(parts[0], parts[1], n, lanes, every, parts[2], parts[3], parts[4].reshape(checkpoints, lanes).astype(np.uint64), parts[5], t)

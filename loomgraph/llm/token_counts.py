@@ -1,9 +1,10 @@
 """Token counts by the whole-token shortcut.
 
-Before any text is read, each vocabulary string that ends a word is encoded alone
-by the library. Those that come back as exactly one token are proven: a pre-token
-equal to one counts 1 without merging. All other pre-tokens are merged, each once
-for a worker's memory of chunks.
+Before any text is read, the driver has each vocabulary string that ends a word encoded
+alone by the library. Those that come back as exactly one token are proven: a pre-token
+equal to one counts 1 without merging. The proof is made once and sent to the workers; it
+is no larger than the vocabulary. All other pre-tokens are merged, each once for a
+worker's memory of chunks.
 
 The shortcut takes chunks (between white space) of letters, digits and signs up to
 code point 255 only, which the normaliser leaves as they are but for lower case;
@@ -50,8 +51,8 @@ def _byte_letters() -> dict[str, int]:
 class Counter:
     """Counts tokens of texts; remembers the counts of merged chunks."""
 
-    def __init__(self, path: str):
-        self.path, self.proven = path, proven(path)
+    def __init__(self, path: str, strings: frozenset[str] | None = None):
+        self.path, self.proven = path, proven(path) if strings is None else strings
         self.known: dict[str, int] = dict.fromkeys(self.proven, 1)
         self.encoder = chunk_encoder(path)
         self.size = 2 if self.encoder.width == "<u2" else 4
@@ -98,9 +99,14 @@ class Counter:
         return out
 
 
-@functools.lru_cache(maxsize=4)
-def counter(path: str) -> Counter:
-    return Counter(path)
+_COUNTERS: dict[str, Counter] = {}
+
+
+def counter(path: str, strings: frozenset[str] | None = None) -> Counter:
+    """A process's own counter for a vocabulary file."""
+    if path not in _COUNTERS:
+        _COUNTERS[path] = Counter(path, strings)
+    return _COUNTERS[path]
 
 
 COUNTS = T.StructType(
@@ -115,9 +121,10 @@ COUNTS = T.StructType(
 
 def count_tokens(docs: DataFrame, path: str, limit: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_bytes, n_tokens, over_limit) of every document, in one pass."""
+    strings = docs.sparkSession.sparkContext.broadcast(proven(path))
 
     def work(ids, texts):
-        n = counter(path).count(texts)
+        n = counter(path, strings.value).count(texts)
         return {
             "doc_id": ids,
             "n_bytes": [len(t) if t.isascii() else len(t.encode("utf-8", "surrogatepass")) for t in texts],

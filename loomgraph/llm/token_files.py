@@ -9,7 +9,8 @@ Three passes, each over what the last one stored in the shared folder:
 3. every row becomes a block of the file; a reader needs the table and one block.
 
 A null or empty text is a document of the end id alone. Documents of equal id follow
-each other in the order of their texts. A document is never cut, so a block is as
+each other in the order of their texts within a range of ids; where a run of equal ids is
+so long that it is cut into several ranges, range by range in the order they were read. A document is never cut, so a block is as
 long as its longest document at least. An empty table gives no blocks.
 """
 
@@ -31,7 +32,7 @@ from loomgraph.llm.word_bpe import chunk_encoder
 from loomgraph.sources.session import scratch_root, ship
 
 #: Tokens after which a block is closed; lanes of a block; steps between checkpoints; bits of the table.
-BLOCK_TOKENS, LANES, EVERY, BITS = 1 << 19, 2048, 128, 18
+BLOCK_TOKENS, LANES, EVERY, BITS = 1 << 19, 2048, 64, 18
 
 _PLAIN = T.StructType(
     [
