@@ -330,13 +330,15 @@ def test_bound_excludes_no_linked_pair():
     bits = [order_minhash.parity_bits(order_minhash.labelled(v)) for v in w]
     x, y, _ = order_minhash.possible(n, at, at, bits, False)
     may = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)}
-    # windows that go on give each pair once, until none is left
-    seen, low, high, more = [], 0, 1, True
-    while more:
-        x, y, more = order_minhash.possible(n, at, at, bits, False, low, high)
-        seen += [tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)]
-        low, high = high, high * 2
-    assert len(seen) == len(may) and set(seen) == may
+    # more partners of each until none is left: all pairs in the end, few of a common label
+    for label in (at, np.minimum(at, 100)):
+        most, more, seen = 1, True, set()
+        while more:
+            x, y, more = order_minhash.possible(n, label, at, bits, False, most)
+            seen, most = {tuple(sorted(p)) for p in zip(x.tolist(), y.tolist(), strict=True)}, most * 2
+        assert seen == {(i, j) for i, j in may if label[i] != label[j]}
+        x, y, _ = order_minhash.possible(n, label, at, bits, False, 1)
+        assert len(x) <= 2 * (label < 100).sum() + (len(at) if label is at else 0)
     linked = {(i, j) for i in at.tolist() for j in range(i + 1, len(w)) if order_minhash.aligned(w[i], w[j]) >= 0.8}
     assert linked and linked <= may and len(may) < len(w) ** 2 / 10
 
