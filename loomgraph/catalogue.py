@@ -47,7 +47,7 @@ STYLES = {
     "warp_lanes": _D.but(granularity="warp"),
     "block_lanes": _D.but(granularity="block"),
     "strict_commits": _D.but(visibility="strict"),
-    "static_schedule": _D.but(schedule="default"),
+    "dynamic_schedule": _D.but(schedule="dynamic"),
     "blocked_layout": _D.but(layout="blocked", schedule=None),
     "cyclic_layout": _D.but(layout="cyclic", schedule=None),
 }
@@ -64,7 +64,7 @@ RUNS = {
     ("cc", "publication"): ["edge_topology_push", "edge_data_dup_push", "read_write_topology", "in_place_closure", "not_persistent"],
     ("cc", "rmat"): ["edge_data_nodup_push", "edge_topology_pull", "cyclic_layout", "blocked_layout"],
     ("cc", "hierarchy"): ["edge_data_nodup_push", "vertex_data_nodup_push"],
-    ("cc", "community"): ["in_place_sweep", "static_schedule"],
+    ("cc", "community"): ["in_place_sweep", "dynamic_schedule"],
     ("mis", "publication"): ["vertex_data_nodup_push", "edge_data_nodup_push", "edge_data_nodup_pull", "edge_topology_push", "in_place_sweep", "strict_commits"],
     ("mis", "rmat"): ["vertex_data_nodup_push", "not_persistent", "warp_lanes"],
     ("mis", "road20"): ["edge_data_nodup_pull"],

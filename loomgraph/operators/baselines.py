@@ -143,7 +143,7 @@ def sssp_priority(edges: DataFrame, source: int, delta: int = 32, most: int = 10
         state = commit(after.select("v", "dist", (F.col("hit") | F.col("fresh")).alias("fresh")))
         rest = state.where(F.col("fresh") & (F.col("dist") >= high)).agg(F.min("dist")).first()[0]
         if rest is None:
-            return Result(state.where("dist is not null").select("v", "dist"), stats)
+            return Result(commit.finish(state.where("dist is not null").select("v", "dist")), stats)
         bucket = rest // delta
     raise NotConverged("sssp_priority")
 
@@ -164,7 +164,7 @@ def sssp_flagged(edges: DataFrame, source: int, most: int = 1_000_000) -> Result
         c = state.agg(F.count_if("active_now"), F.sum("n")).first()
         stats.append(RoundStat(turn, c[0], c[1] or 0, c[0]))
         if not c[0]:
-            return Result(state.where("dist is not null").select("v", "dist"), stats)
+            return Result(commit.finish(state.where("dist is not null").select("v", "dist")), stats)
     raise NotConverged("sssp_flagged")
 
 
@@ -217,7 +217,7 @@ def cc_pointer_jump(edges: DataFrame, most: int = 100) -> Result:
         stats.append(RoundStat(turn, n, 0, moved))
         state = after
         if not moved:
-            return Result(state, stats)
+            return Result(commit.finish(state), stats)
     raise NotConverged("cc_pointer_jump")
 
 
@@ -239,7 +239,7 @@ def bfs_direction(edges: DataFrame, source: int, ratio: float = 0.05, most: int
         size = state.where(F.col("dist") == turn).count()
         stats.append(RoundStat(turn, size, 0, size))
         if not size:
-            return Result(state.where("dist is not null"), stats)
+            return Result(commit.finish(state.where("dist is not null")), stats)
     raise NotConverged("bfs_direction")
 
 

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from loomgraph.operators.monotone import IllegalStyle, NotConverged
-from loomgraph.plans.rounds import LANES, Commits, Result, RoundStat, adjacency, dealt, lanes, resident, scheduled
+from loomgraph.plans.rounds import LANES, Commits, Graph, Result, RoundStat, lanes, scheduled
 from loomgraph.plans.styles import StyleSpec, default_spec, legal
 from loomgraph.sources.graphs import checked
 
@@ -27,76 +27,69 @@ def _key(v: str) -> Column:
 
 
 def maximal_independent_set(edges: DataFrame, style: StyleSpec | None = None, vertices: DataFrame | None = None, most_rounds: int = 10_000) -> Result:
-    """(v, in_set) for all vertices; those without edges are members."""
+    """(v, in_set) for all vertices; those without edges are members.
+
+    Loops and edges with a null end are left out; a vertex that has no other is there only
+    by ``vertices``. An edge counts in both directions, whichever is given; parallel edges
+    count as one."""
     spec = style or default_spec("mis")
     if why := legal("mis", spec):
         raise IllegalStyle("; ".join(why))
-    with scheduled(edges.sparkSession, spec):
-        return _rounds(checked(edges).select("src", "dst", "w"), spec, vertices, most_rounds)
-
-
-def _rounds(edges: DataFrame, spec: StyleSpec, vertices, most_rounds) -> Result:
-    edges = resident(dealt(edges, "dst" if spec.flow == "pull" else "src", spec), spec)
-    rows = None
-    if spec.iterate == "vertex":
-        rows = resident(adjacency(edges, "src", "dst", spec), spec)
-    commit = Commits(spec)
-    v = edges.select(F.col("src").alias("v"))
-    v = (v if vertices is None else v.unionByName(vertices.select(F.col("v").cast("long").alias("v")))).distinct()
-    state = commit(dealt(v.select("v", F.lit(UNDECIDED).alias("status")), "v", spec))
-    left, stats = state.count(), []
+    graph, commit = Graph(edges, spec, undirected=True), Commits(spec)
+    try:
+        with scheduled(edges.sparkSession, spec, graph.parts):
+            state, stats = _rounds(graph, spec, vertices, most_rounds, commit)
+            return Result(commit.finish(state.select("v", (F.col("status") == MEMBER).alias("in_set"))), stats)
+    finally:
+        commit.release()
+        graph.release()
+
+
+def _rounds(graph: Graph, spec: StyleSpec, vertices, most_rounds, commit: Commits) -> tuple[DataFrame, list[RoundStat]]:
+    start = graph.dealt(graph.vertices(vertices)).select(*graph.keys, F.lit(UNDECIDED).alias("status"), F.lit(0).cast("long").alias("n"))
+    state, c = commit(start, {"all": F.count("*")})
+    n = left = c["all"]
+    stats: list[RoundStat] = []
+    sweep = spec.blocks if spec.determinism == "nondet" else 1
     for turn in range(1, most_rounds + 1):
         if not left:
-            return Result(state.select("v", (F.col("status") == MEMBER).alias("in_set")), stats)
+            return state, stats
         looked = 0
-        sweep = spec.blocks if spec.determinism == "nondet" else 1
         for block in range(sweep):
-            joined, n = _joining(edges, rows, state, spec, block, sweep)
-            after = state.join(joined.select("v", F.lit(True).alias("joins")), "v", "left").select("v", F.when(F.col("joins"), F.lit(MEMBER)).otherwise(F.col("status")).alias("status"))
-            after = commit(after)
-            state = commit(_leaving(edges, after, spec))
-            looked += n
-        now = state.where(F.col("status") == UNDECIDED).count()
-        stats.append(RoundStat(turn, left, looked, left - now))
-        left = now
+            # the second half reads the first, so that one job makes and counts both
+            after = commit(_joined(graph, state, n, left, spec, block, sweep))
+            state, c = commit(_left(graph, after, n, spec), {"u": F.count_if(F.col("status") == UNDECIDED), "n": F.sum("n")})
+            looked += c["n"] or 0
+        stats.append(RoundStat(turn, left, looked, left - c["u"]))
+        left = c["u"]
     raise NotConverged("mis")
 
 
-def _flat(edges: DataFrame, rows: DataFrame | None, own: DataFrame) -> DataFrame:
-    """(src, dst) of the given owners, from flat edges or from adjacency rows."""
-    if rows is None:
-        return edges.join(own, "src").select("src", "dst")
-    return rows.join(own, "src").select("src", F.explode("nbrs").alias("e")).select("src", F.col("e.u").alias("dst"))
-
+def _joined(graph: Graph, state: DataFrame, n: int, left: int, spec: StyleSpec, block: int, sweep: int) -> DataFrame:
+    """The state after undecided vertices that precede all undecided neighbours joined.
 
-def _joining(edges, rows, state, spec: StyleSpec, block: int, sweep: int):
-    """Undecided vertices that precede all their undecided neighbours."""
-    mine = state.where(F.col("status") == UNDECIDED) if spec.drive == "data" else state
-    mine = mine.select(F.col("v").alias("src"), F.col("status").alias("own"))
-    if sweep > 1:
-        mine = mine.where(F.pmod(F.xxhash64("src"), F.lit(sweep)) == block)
-    theirs = state.select(F.col("v").alias("dst"), F.col("status").alias("their"))
-    near = _flat(edges, rows, mine).join(theirs, "dst")
-    rival = F.when(F.col("their") == UNDECIDED, _key("dst"))
+    The undecided send their keys, or the keys of all are read and the decided skipped."""
+    open_ = F.col("status") == UNDECIDED
+    sends = state.where(open_) if spec.drive == "data" else state
+    values = sends.select(*graph.keys, F.when(open_, _key("v")).alias("rival"))
+    near = graph.carry(values, left if spec.drive == "data" else n).select(F.col("dst").alias("v"), F.col("src").alias("via"), "rival")
     if LANES[spec.granularity] > 1:
-        least = near.groupBy("src", lanes("dst", spec).alias("lane")).agg(F.min(rival).alias("rival"), F.count("*").alias("n")).groupBy("src").agg(F.min("rival").alias("rival"), F.sum("n").alias("n"))
-    else:
-        least = near.groupBy("src").agg(F.min(rival).alias("rival"), F.count("*").alias("n"))
-    judged = mine.join(least, "src", "left").where(F.col("own") == UNDECIDED)
-    wins = judged.where(F.col("rival").isNull() | (_key("src") < F.col("rival"))).select(F.col("src").alias("v"))
-    n = judged.agg(F.sum("n")).first()[0] or 0
-    return wins, n
-
-
-def _leaving(edges, state, spec: StyleSpec) -> DataFrame:
-    """Members push their neighbours out, or the undecided pull for a member."""
-    members = state.where(F.col("status") == MEMBER)
-    if spec.flow == "push":
-        hit = edges.join(members.select(F.col("v").alias("src")), "src").select(F.col("dst").alias("v")).distinct()
+        near = near.groupBy("v", lanes("via", spec).alias("lane")).agg(F.min("rival").alias("rival"), F.count("*").alias("near"))
+        least = near.groupBy("v").agg(F.min("rival").alias("rival"), F.sum("near").alias("near"))
     else:
-        waiting = edges.join(state.where(F.col("status") == UNDECIDED).select(F.col("v").alias("dst")), "dst")
-        hit = waiting.join(members.select(F.col("v").alias("src")), "src", "left_semi").select(F.col("dst").alias("v")).distinct()
-    return state.join(hit.withColumn("hit", F.lit(True)), "v", "left").select("v", F.when(F.col("hit") & (F.col("status") == UNDECIDED), F.lit(OUT)).otherwise(F.col("status")).alias("status"))
+        least = near.groupBy("v").agg(F.min("rival").alias("rival"), F.count("*").alias("near"))
+    mine = open_ if sweep == 1 else open_ & (F.pmod(F.xxhash64("v"), F.lit(sweep)) == block)
+    wins = mine & (F.col("rival").isNull() | (_key("v") < F.col("rival")))
+    return graph.beside(state.select(*graph.keys, "status"), least, n).select(*graph.keys, F.when(wins, F.lit(MEMBER)).otherwise(F.col("status")).alias("status"), F.coalesce(F.when(open_, F.col("near")), F.lit(0)).cast("long").alias("n"))
+
+
+def _left(graph: Graph, state: DataFrame, n: int, spec: StyleSpec) -> DataFrame:
+    """The state after neighbours of members left: members push them out, or the
+    undecided pull for one."""
+    members = state.where(F.col("status") == MEMBER).select(*graph.keys)
+    only = state.where(F.col("status") == UNDECIDED).select("v") if spec.flow == "pull" else None
+    hit = graph.carry(members, n, only=only).select(F.col("dst").alias("v")).groupBy("v").agg(F.lit(True).alias("hit"))
+    return graph.beside(state, hit, n).select(*graph.keys, F.when(F.col("hit") & (F.col("status") == UNDECIDED), F.lit(OUT)).otherwise(F.col("status")).alias("status"), "n")
 
 
 def colouring(edges: DataFrame, most: int = 10_000) -> DataFrame:
@@ -104,10 +97,10 @@ def colouring(edges: DataFrame, most: int = 10_000) -> DataFrame:
     from loomgraph.sources.session import durable
 
     left, out = durable(checked(edges)), None
-    alone = left.select(F.col("src").alias("v")).distinct()
+    alone = left.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
     for colour in range(most):
         r = maximal_independent_set(left, vertices=alone).frame
-        members = durable(r.where("in_set").select("v", F.lit(colour).alias("colour")))
+        members = r.where("in_set").select("v", F.lit(colour).alias("colour"))
         out = members if out is None else out.unionByName(members)
         alone = durable(r.where("not in_set").select("v"))
         if alone.isEmpty():

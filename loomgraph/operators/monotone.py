@@ -11,16 +11,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark import StorageLevel
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from loomgraph.plans.rounds import LANES, Commits, Result, RoundStat, adjacency, dealt, lanes, resident, scheduled, small
+from loomgraph.plans.rounds import LANES, Commits, Graph, Result, RoundStat, lanes, scheduled, small
 from loomgraph.plans.styles import StyleSpec, default_spec, legal
-from loomgraph.sources.graphs import checked
-from loomgraph.sources.session import durable, ship
-
-#: Rows of a worklist with repeats for each vertex, at most on average; above, repeats are merged.
-REPEAT_GUARD = 8
+from loomgraph.sources.session import ship
 
 
 @dataclass(frozen=True)
@@ -52,68 +49,67 @@ def run(edges: DataFrame, kernel: Kernel, source: int | None = None, style: Styl
     """Values of all vertices at the fixpoint: (v, val), val null if unreached.
 
     ``vertices`` (v) adds vertices without edges. A source that isn't there reaches
-    nothing."""
+    nothing. Loops and edges with a null end are left out; a vertex that has no other is
+    there only by ``vertices``. Of parallel edges the best one counts. An edge is walked
+    from src to dst; components add the other direction where it lacks. An edge without
+    weight can't be walked by shortest paths."""
     spec = style or default_spec(kernel.name)
     against = legal(kernel.name, spec)
     if against:
         raise IllegalStyle("; ".join(against))
     spark = ship(edges.sparkSession)
-    with scheduled(spark, spec):
-        return _rounds(checked(edges), kernel, source, spec, most_rounds, vertices)
+    graph = Graph(edges if kernel.step != "weight" else edges.where("w is not null"), spec, undirected=kernel.every_vertex_starts)
+    commit = Commits(spec)
+    try:
+        with scheduled(spark, spec, graph.parts):
+            state, stats = _rounds(graph, kernel, source, spec, most_rounds, vertices, commit)
+            return Result(commit.finish(state.select("v", "val")), stats)
+    finally:
+        commit.release()
+        graph.release()
 
 
-def _rounds(edges: DataFrame, kernel: Kernel, source, spec: StyleSpec, most_rounds, vertices) -> Result:
-    owner = "src" if spec.flow == "push" else "dst"
-    edges = resident(dealt(edges, owner, spec), spec)
-    adj = None
-    if spec.iterate == "vertex":
-        adj = resident(adjacency(edges, owner, "dst" if owner == "src" else "src", spec), spec)
-    commit = Commits(spec)
-    v = edges.select(F.col("src").alias("v"))
-    v = (v if vertices is None else v.unionByName(vertices.select(F.col("v").cast("long").alias("v")))).distinct()
-    first = F.col("v") if kernel.every_vertex_starts else F.when(F.col("v") == F.lit(source), F.lit(0)).cast("long")
-    state = commit(dealt(v.select("v", first.alias("val"), first.isNotNull().alias("improved"), F.lit(0).cast("long").alias("msgs"), F.lit(0).cast("long").alias("lost"), F.lit(1).cast("long").alias("queued")), "v", spec))
-    n = state.count()
+def _counted() -> dict[str, Column]:
+    return {"n": F.count("*"), "i": F.count_if("improved"), "m": F.sum("msgs"), "l": F.sum("lost"), "q": F.sum(F.when(F.col("improved"), F.greatest("queued", F.lit(1))))}
+
+
+def _rounds(graph: Graph, kernel: Kernel, source, spec: StyleSpec, most_rounds, vertices, commit: Commits) -> tuple[DataFrame, list[RoundStat]]:
+    zero = F.lit(0).cast("long")
+    # not a plain copy of v, by which the state would count as dealt by val
+    first = F.greatest("v", F.lit(-(2**63))) if kernel.every_vertex_starts else F.when(F.col("v") == F.lit(source), F.lit(0)).cast("long")
+    start = graph.dealt(graph.vertices(vertices)).select(*graph.keys, first.alias("val"), first.isNotNull().alias("improved"), zero.alias("msgs"), zero.alias("lost"), F.lit(1).cast("long").alias("queued"))
+    state, c = commit(start, _counted())
+    n, size, stats = c["n"], c["i"], []
     limit = most_rounds or n + 1
-    found = state.agg(F.count_if("improved")).first()[0]
-    frontier, size, stats = state.where("improved").select("v", "val"), found, []
+    frontier = state.where("improved").select(*graph.keys, "val")
     if spec.determinism == "nondet" and spec.local_rounds:
-        return _closures(edges, kernel, state, spec, commit, limit, stats)
+        return _closures(graph, kernel, state, spec, commit, limit, stats)
     for turn in range(1, limit + 1):
         if not size:
-            return Result(state.select("v", "val"), stats)
-        state, frontier, stat = _round(edges, adj, kernel, state, frontier, size, spec, commit, turn)
+            return state, stats
+        state, frontier, stat = _round(graph, kernel, state, frontier, n, size, spec, commit, turn)
         stats.append(stat)
         size = stat.improved if spec.drive == "topology" else stat.frontier_rows
     if size:
         raise NotConverged(f"{kernel.name}: {limit} rounds")
-    return Result(state.select("v", "val"), stats)
+    return state, stats
 
 
-def _messages(edges: DataFrame, adj: DataFrame | None, kernel: Kernel, state: DataFrame, frontier: DataFrame, size: int, spec: StyleSpec) -> DataFrame:
+def _messages(graph: Graph, kernel: Kernel, state: DataFrame, frontier: DataFrame | None, n: int, size: int, spec: StyleSpec) -> DataFrame:
     """(v, cand, via): candidates of a round, v the receiver."""
-    if spec.flow == "push":
-        work = state.where("val is not null").select("v", "val") if spec.drive == "topology" else frontier
-        work = small(work.select(F.col("v").alias("src"), "val"), size if spec.drive == "data" else None)
-        if adj is None:
-            sent = edges.join(work, "src")
-        else:
-            sent = adj.join(work, "src").select("src", "val", F.explode("nbrs").alias("e")).select("src", "val", F.col("e.u").alias("dst"), F.col("e.w").alias("w"))
-        return sent.select(F.col("dst").alias("v"), kernel.message(F.col("val"), F.col("w")).alias("cand"), F.col("src").alias("via"))
-    # pull: the edges of a receiver are together; the senders' values come to them
-    values = state.where("val is not null").select(F.col("v").alias("src"), "val")
-    own, rows = edges, adj
-    if spec.drive == "data":
-        ids = small(frontier.select("v").distinct().select(F.col("v").alias("src")), size)
-        wanted = edges.join(ids, "src", "left_semi").select("dst").distinct()
-        own = edges.join(wanted, "dst", "left_semi")
-        rows = None if adj is None else adj.join(wanted, "dst", "left_semi")
-    if rows is not None:
-        own = rows.select("dst", F.explode("nbrs").alias("e")).select("dst", F.col("e.u").alias("src"), F.col("e.w").alias("w"))
-    return own.join(values, "src").select(F.col("dst").alias("v"), kernel.message(F.col("val"), F.col("w")).alias("cand"), F.col("src").alias("via"))
-
-
-def _combined(msgs: DataFrame, state: DataFrame, spec: StyleSpec, turn: int) -> DataFrame:
+    whole = state.where("val is not null").select(*graph.keys, "val")
+    if spec.drive == "topology":
+        sent = graph.carry(whole, n)
+    elif spec.flow == "push":
+        sent = graph.carry(frontier, size)
+    else:
+        # pull: all that a neighbour of the frontier could take, its own edges being together
+        near = graph.carry(frontier.select(*graph.keys).distinct(), size).select(F.col("dst").alias("v"))
+        sent = graph.carry(whole, n, only=near)
+    return sent.select(F.col("dst").alias("v"), kernel.message(F.col("val"), F.col("w")).alias("cand"), F.col("src").alias("via"))
+
+
+def _combined(msgs: DataFrame, graph: Graph, state: DataFrame, n: int, spec: StyleSpec, turn: int) -> DataFrame:
     """(v, best, msgs, lost, queued): what each receiver takes, and counts."""
     zero = F.lit(0).cast("long")
     if spec.update == "rmw" and spec.worklist != "dup":
@@ -123,11 +119,9 @@ def _combined(msgs: DataFrame, state: DataFrame, spec: StyleSpec, turn: int) ->
         sent = F.sum("n") if many else F.count("*")
         return msgs.groupBy("v").agg(F.min("cand").alias("best"), sent.alias("msgs")).select("v", "best", "msgs", zero.alias("lost"), F.lit(1).cast("long").alias("queued"))
     order = F.xxhash64("via", F.lit(turn))
-    seen = msgs.join(state.select("v", F.col("val").alias("was")), "v")
+    seen = msgs.join(small(state.select("v", F.col("val").alias("was")), n), "v")
     better = F.col("was").isNull() | (F.col("cand") < F.col("was"))
     if spec.worklist == "dup":
-        from pyspark.sql import Window
-
         # a candidate is queued if it beats all that came before it
         earlier = F.min(F.when(better, F.col("cand"))).over(Window.partitionBy("v").orderBy(order, "via").rowsBetween(Window.unboundedPreceding, -1))
         seen = seen.withColumn("queues", better & (earlier.isNull() | (F.col("cand") < earlier)))
@@ -140,118 +134,158 @@ def _combined(msgs: DataFrame, state: DataFrame, spec: StyleSpec, turn: int) ->
     return seen.groupBy("v").agg(taken.alias("best"), F.count("*").alias("msgs"), lost.alias("lost"), queued.alias("queued"))
 
 
-def _applied(state: DataFrame, best: DataFrame) -> DataFrame:
+def _applied(graph: Graph, state: DataFrame, best: DataFrame, n: int) -> DataFrame:
     better = F.col("best").isNotNull() & (F.col("val").isNull() | (F.col("best") < F.col("val")))
-    return state.select("v", "val").join(best, "v", "left").select(
-        "v",
+    flags = [c for c in ("live", "next") if c in state.columns]
+    return graph.beside(state.select(*graph.keys, "val", *flags), best, n).select(
+        *graph.keys,
         F.when(better, F.col("best")).otherwise(F.col("val")).alias("val"),
         F.coalesce(better, F.lit(False)).alias("improved"),
+        *((F.col(c) | F.coalesce(better, F.lit(False))).alias(c) for c in flags),
         F.coalesce("msgs", F.lit(0)).cast("long").alias("msgs"),
         F.coalesce("lost", F.lit(0)).cast("long").alias("lost"),
         F.coalesce("queued", F.lit(1)).cast("long").alias("queued"),
     )
 
 
-def _round(edges, adj, kernel, state, frontier, size, spec: StyleSpec, commit, turn):
-    sweep = spec.blocks if spec.determinism == "nondet" else 1
-    improved = relaxations = lost = 0
-    touched = None
-    for block in range(sweep):
-        msgs = _messages(edges, adj, kernel, state, frontier, size, spec)
-        if sweep > 1:  # receivers of one block at a time; later blocks read what earlier ones wrote
-            msgs = msgs.where(F.pmod(F.xxhash64("v"), F.lit(sweep)) == block)
-        before = state
-        state = commit(_applied(state, _combined(msgs, state, spec, turn * sweep + block)))
-        c = state.agg(F.count_if("improved").alias("i"), F.sum("msgs").alias("m"), F.sum("lost").alias("l")).first()
-        improved, relaxations, lost = improved + c["i"], relaxations + (c["m"] or 0), lost + (c["l"] or 0)
-        changed = state.where("improved").select("v", "val", "queued")
-        if sweep > 1 and spec.drive == "data":
-            # within the sweep, later blocks also see what just changed
-            touched = changed if touched is None else touched.unionByName(changed)
-            frontier = frontier.unionByName(changed.select("v", "val"))
-        else:
-            touched = changed
+def _round(graph: Graph, kernel: Kernel, state: DataFrame, frontier, n: int, size: int, spec: StyleSpec, commit: Commits, turn: int):
+    if spec.determinism == "nondet":
+        return _sweep(graph, kernel, state, n, size, spec, commit, turn)
+    msgs = again = _messages(graph, kernel, state, frontier, n, size, spec)
+    retry = spec.update == "rw" and spec.drive == "data"
+    if retry:
+        msgs = again = msgs.persist(StorageLevel.MEMORY_AND_DISK)  # read twice: for the state, and for what was lost
+    state, c = commit(_applied(graph, state, _combined(msgs, graph, state, n, spec, turn), n), _counted())
+    improved, relaxations, lost, queued = c["i"], c["m"] or 0, c["l"] or 0, c["q"] or 0
     if spec.drive == "topology":
         return state, None, RoundStat(turn, size, relaxations, improved, lost)
-    now = state.select("v", "val")
-    if sweep > 1:
-        waiting = commit(touched.select("v").distinct().join(now, "v"))
-    elif spec.worklist == "dup":
-        rows = changed.agg(F.sum("queued"), F.count("*")).first()
-        if (rows[0] or 0) > REPEAT_GUARD * max(rows[1], 1):
-            waiting = changed.select("v", "val")
-        else:
-            waiting = changed.select("v", "val", F.explode(F.sequence(F.lit(1), F.greatest("queued", F.lit(1)))).alias("_")).select("v", "val")
-    else:
-        waiting = changed.select("v", "val")
-    if spec.update == "rw":
+    changed = state.where("improved").select(*graph.keys, "val", "queued")
+    waiting, rows = changed.select(*graph.keys, "val"), improved
+    if spec.worklist == "dup" and not (spec.most_repeats is not None and queued > spec.most_repeats * max(improved, 1)):
+        waiting, rows = changed.select(*graph.keys, "val", F.explode(F.sequence(F.lit(1), F.greatest("queued", F.lit(1)))).alias("_")).select(*graph.keys, "val"), queued
+    if retry:
         # a sender whose candidate was lost stays queued as long as it would still improve
-        again = _messages(edges, adj, kernel, before, frontier, size, spec).join(now, "v").where("val is null or cand < val").select(F.col("via").alias("v")).distinct()
-        waiting = commit(waiting.unionByName(again.join(now, "v").select("v", "val")).distinct() if spec.worklist != "dup" else waiting.unionByName(again.join(now, "v").select("v", "val")))
-    return state, waiting, RoundStat(turn, waiting.count(), relaxations, improved, lost)
+        now = state.select(*graph.keys, "val")
+        left = again.join(small(now.select("v", "val"), n), "v").where("val is null or cand < val").select(F.col("via").alias("v")).distinct()
+        back = graph.beside(now, left, n, "left_semi")
+        waiting, c = commit(waiting.unionByName(back) if spec.worklist == "dup" else waiting.unionByName(back).distinct(), {"n": F.count("*")})
+        rows = c["n"]
+        again.unpersist(blocking=False)
+    return state, waiting, RoundStat(turn, rows, relaxations, improved, lost)
+
+
+def _sweep(graph: Graph, kernel: Kernel, state: DataFrame, n: int, size: int, spec: StyleSpec, commit: Commits, turn: int):
+    """Receivers of one block at a time; later blocks read what earlier ones wrote, and
+    those that just changed (``live``) send at once. Who changed in this sweep is ``next``."""
+    was = "next" if "next" in state.columns else "improved"
+    state = state.withColumns({"live": F.col(was), "next": F.lit(False)})
+    improved = relaxations = lost = 0
+    live = size
+    for block in range(spec.blocks):
+        msgs = _messages(graph, kernel, state, state.where("live").select(*graph.keys, "val"), n, live, spec)
+        msgs = msgs.where(F.pmod(F.xxhash64("v"), F.lit(spec.blocks)) == block)
+        state, c = commit(_applied(graph, state, _combined(msgs, graph, state, n, spec, turn * spec.blocks + block), n), {**_counted(), "w": F.count_if("next")})
+        improved, relaxations, lost, live = improved + c["i"], relaxations + (c["m"] or 0), lost + (c["l"] or 0), live + c["i"]
+    if spec.update == "rw" and spec.drive == "data":
+        sent = _messages(graph, kernel, state, state.where("live").select(*graph.keys, "val"), n, live, spec)
+        left = sent.join(small(state.select("v", "val"), n), "v").where("val is null or cand < val").groupBy(F.col("via").alias("v")).agg(F.lit(True).alias("still"))
+        state, c = commit(graph.beside(state, left, n).withColumn("next", F.col("next") | F.coalesce("still", F.lit(False))).drop("still"), {"w": F.count_if("next")})
+    return state, None, RoundStat(turn, c["w"], relaxations, improved, lost)
 
 
 # ---- in-place rounds by local closure
 
-
-def _closures(edges, kernel, state, spec, commit, limit, stats) -> Result:
-    """Each partition relaxes its own part until it is quiet; then one exchange of
-    messages over the borders. A worker holds one part of the graph."""
-    parts = max(1, spec.blocks)
-    part = lambda c: F.pmod(F.xxhash64(c), F.lit(parts)).cast("int")
+#: Edges of a part that one worker closes, at most on average.
+PART_EDGES = 4_000_000
+_NEVER = np.iinfo(np.int64).max
+
+
+def closed(ids: np.ndarray, val: np.ndarray, fresh: np.ndarray, src: np.ndarray, dst: np.ndarray, add: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, int, np.ndarray, np.ndarray]:
+    """Values of a part after relaxing its inner edges from the fresh vertices until
+    nothing changes, or ``most`` times: (values, those that still have to send, edges
+    relaxed, and (dst, cand) of messages over the border, each receiver once).
+
+    ``ids`` are sorted and hold every sender; edges of other senders don't matter."""
+    order = np.argsort(src, kind="stable")
+    src, dst, add = src[order], dst[order], add[order]
+    begin, end = np.searchsorted(src, ids, "left"), np.searchsorted(src, ids, "right")
+    to = np.minimum(np.searchsorted(ids, dst), max(len(ids) - 1, 0))
+    inside = ids[to] == dst if len(ids) else np.zeros(len(dst), bool)
+    val, sent = val.copy(), np.zeros(len(ids), bool)
+    live, relaxed = np.flatnonzero(fresh & (val < _NEVER)), 0
+    for _ in range(most):
+        if not len(live):
+            break
+        sent[live] = True
+        count = end[live] - begin[live]
+        edge = np.repeat(begin[live] - np.concatenate([[0], np.cumsum(count)[:-1]]), count) + np.arange(count.sum())
+        cand, keep = np.repeat(val[live], count) + add[edge], inside[edge]
+        relaxed += int(keep.sum())
+        at, cand = to[edge[keep]], cand[keep]
+        before = val[at]
+        np.minimum.at(val, at, cand)
+        live = np.unique(at[val[at] < before])
+    border = sent[np.minimum(np.searchsorted(ids, src), max(len(ids) - 1, 0))] & ~inside if len(ids) else inside
+    far, cand = dst[border], val[np.searchsorted(ids, src[border])] + add[border]
+    first = np.lexsort((cand, far))
+    far, cand = far[first], cand[first]
+    once = np.concatenate([[True], far[1:] != far[:-1]]) if len(far) else np.zeros(0, bool)
+    open_ = np.zeros(len(ids), bool)
+    open_[live] = True
+    return val, open_, relaxed, far[once], cand[once]
+
+
+def _closures(graph: Graph, kernel: Kernel, state: DataFrame, spec: StyleSpec, commit: Commits, limit: int, stats: list) -> tuple[DataFrame, list[RoundStat]]:
+    """Each part relaxes its own edges until it is quiet; then one exchange of messages
+    over the borders. A worker holds one part of the graph; parts grow in number with the
+    edges. Edges are dealt by part once."""
+    parts = max(spec.closure_parts or 0, -(-graph.rows // PART_EDGES), 1)
     if spec.layout == "blocked":
-        top = (state.agg(F.max("v")).first()[0] or 0) + 1
-        part = lambda c: F.least(F.expr(f"{c} div {max(1, -(-top // parts))}"), F.lit(parts - 1)).cast("int")
-    own = resident(edges.select(part("src").alias("part"), "src", "dst", "w"), spec)
+        width = max(1, -(-(graph.high - graph.low + 1) // parts))
+        part = lambda c: F.expr(f"CAST(least(({c} - {graph.low}L) div {width}L, {parts - 1}L) AS INT)")
+    else:
+        part = lambda c: F.pmod(F.col(c) if spec.layout == "cyclic" else F.xxhash64(c), F.lit(parts)).cast("int")
+    own = graph.raw.select(part("src").alias("part"), "src", "dst", "w").repartition(parts, "part").sortWithinPartitions("part")
+    own = graph.settled(own)
     weight, hop, local = kernel.step == "weight", kernel.step == "hop", spec.local_rounds
 
     def relax(left: pa.Table, right: pa.Table) -> pa.Table:
-        ids, val = right.column("v").to_numpy(), right.column("val").fill_null(np.iinfo(np.int64).max).to_numpy().copy()
+        ids, val = right.column("v").to_numpy(), right.column("val").fill_null(_NEVER).to_numpy()
         order = np.argsort(ids)
-        ids, val = ids[order], val[order]
-        was = val.copy()
+        ids, was = ids[order], val[order]
+        fresh = right.column("fresh").to_numpy(zero_copy_only=False)[order]
         src, dst = left.column("src").to_numpy(), left.column("dst").to_numpy()
         add = left.column("w").to_numpy() if weight else np.full(len(src), 1 if hop else 0)
-        at = np.searchsorted(ids, src)
-        to = np.minimum(np.searchsorted(ids, dst), max(len(ids) - 1, 0))
-        inside = ids[to] == dst if len(ids) else np.zeros(len(dst), bool)
-        relaxed = 0
-        for _ in range(local):
-            live = inside & (val[at] < np.iinfo(np.int64).max)
-            cand = val[at[live]] + add[live]
-            before = val.copy()
-            np.minimum.at(val, to[live], cand)
-            relaxed += int(live.sum())
-            if (before == val).all():
-                break
-        out = ~inside & (val[at] < np.iinfo(np.int64).max)
-        never = np.iinfo(np.int64).max
-        gone = dst[out], val[at[out]] + add[out]
-        keep_v, keep = np.concatenate([ids, gone[0]]), np.concatenate([val, gone[1]])
-        own_row = np.concatenate([np.ones(len(ids), bool), np.zeros(len(gone[0]), bool)])
+        val, open_, relaxed, far, cand = closed(ids, was, fresh, src, dst, add, local)
+        n, m = len(ids), len(far)
+        whole = np.concatenate([val, cand])
         return pa.table(
             {
-                "v": pa.array(keep_v, pa.int64()),
-                "val": pa.array(keep, pa.int64(), mask=keep == never),
-                "own": pa.array(own_row),
-                "changed": pa.array(np.concatenate([val != was, np.zeros(len(gone[0]), bool)])),
-                "n": pa.array(np.concatenate([[relaxed], np.zeros(max(len(keep_v) - 1, 0))])[: len(keep_v)].astype(np.int64), pa.int64()),
+                "v": pa.array(np.concatenate([ids, far]), pa.int64()),
+                "val": pa.array(whole, pa.int64(), mask=whole == _NEVER),
+                "own": pa.array(np.concatenate([np.ones(n, bool), np.zeros(m, bool)])),
+                "changed": pa.array(np.concatenate([val != was, np.zeros(m, bool)])),
+                "fresh": pa.array(np.concatenate([open_, np.zeros(m, bool)])),
+                "n": pa.array(np.concatenate([[relaxed], np.zeros(max(n + m - 1, 0))])[: n + m].astype(np.int64), pa.int64()),
             }
         )
 
-    schema = "v long, val long, own boolean, changed boolean, n long"
+    schema = "v long, val long, own boolean, changed boolean, fresh boolean, n long"
+    held = state.select("v", "val", F.col("improved").alias("fresh"))
     for turn in range(1, limit + 1):
-        held = state.select(part("v").alias("part"), "v", "val")
-        out = commit(own.groupBy("part").cogroup(held.groupBy("part")).applyInArrow(relax, schema))
-        inner = out.where("own").select("v", "val", "changed")
+        dealt = held.select(part("v").alias("part"), "v", "val", "fresh").repartition(parts, "part")
+        out = commit(own.groupBy("part").cogroup(dealt.groupBy("part")).applyInArrow(relax, schema))
         sent = out.where("not own").groupBy("v").agg(F.min("val").alias("best"))
         better = F.col("best").isNotNull() & (F.col("val").isNull() | (F.col("best") < F.col("val")))
-        state = commit(inner.join(sent, "v", "left").select("v", F.when(better, F.col("best")).otherwise(F.col("val")).alias("val"), F.coalesce(better, F.lit(False)).alias("improved"), "changed"))
-        c = state.agg(F.count_if("improved").alias("i"), F.count_if("changed").alias("c")).first()
+        inner = out.where("own").join(sent, "v", "left")
+        held, c = commit(
+            inner.select("v", F.when(better, F.col("best")).otherwise(F.col("val")).alias("val"), (F.coalesce(better, F.lit(False)) | F.col("fresh")).alias("fresh"), "changed", F.coalesce(better, F.lit(False)).alias("improved")),
+            {"i": F.count_if("improved"), "c": F.count_if("changed"), "f": F.count_if("fresh")},
+        )
         m = out.agg(F.sum("n")).first()[0] or 0
-        stats.append(RoundStat(turn, c["i"], m, c["c"] + c["i"]))
-        if not c["i"]:
-            return Result(state.select("v", "val"), stats)
+        stats.append(RoundStat(turn, c["f"], m, c["c"] + c["i"]))
+        if not c["f"]:
+            return held, stats
     raise NotConverged(f"{kernel.name}: {limit} rounds")
 
 
@@ -286,4 +320,4 @@ def bfs_tree(edges: DataFrame, dist: DataFrame) -> DataFrame:
     return edges.join(near, "src").join(at, "dst").where("d + 1 = dist").groupBy(F.col("dst").alias("v")).agg(F.min("src").alias("parent"))
 
 
-__all__ = ["BFS", "CC", "SSSP", "IllegalStyle", "Kernel", "NotConverged", "bfs", "bfs_tree", "connected_components", "durable", "run", "sssp"]
+__all__ = ["BFS", "CC", "SSSP", "IllegalStyle", "Kernel", "NotConverged", "bfs", "bfs_tree", "closed", "connected_components", "run", "sssp"]

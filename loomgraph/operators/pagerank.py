@@ -6,85 +6,87 @@ any order of addition gives the same bits; ``double`` ranks are for use.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from loomgraph.operators.monotone import IllegalStyle
 from loomgraph.operators.reduce import scalar_sum
-from loomgraph.plans.rounds import LANES, Commits, Result, RoundStat, adjacency, dealt, lanes, resident, scheduled
+from loomgraph.plans.rounds import LANES, Commits, Graph, Result, RoundStat, lanes, scheduled
 from loomgraph.plans.styles import StyleSpec, default_spec, legal
-from loomgraph.sources.graphs import checked
 
 #: Total of all fixed ranks; 85 times it must stay below 2**63.
 SCALE = 10**12
 
 
-def pagerank(edges: DataFrame, damping: float = 0.85, rounds: int | None = None, tol: float | None = None, numeric: str = "double", style: StyleSpec | None = None, directed: bool = False, scale: int = SCALE, most_rounds: int = 500) -> Result:
+def pagerank(edges: DataFrame, damping: float = 0.85, rounds: int | None = None, tol: float | None = None, numeric: str = "double", style: StyleSpec | None = None, scale: int = SCALE, most_rounds: int = 500) -> Result:
     """(v, rank) after so many rounds, or when the change of all ranks falls below ``tol``.
 
-    The sum of changes uses the style's way of summing. ``directed`` keeps sinks, whose
-    rank is spread over all vertices (double only; the given graphs have none)."""
+    The sum of changes uses the style's way of summing. An edge is walked from src to dst.
+    A vertex without edges of its own (a sink of a table that lacks some other directions)
+    gives its rank to all vertices alike, in both kinds of numbers. Loops and edges with a
+    null end are left out; each of several parallel edges is a way of its own (see
+    ``pagerank_dedup``)."""
     spec = style or default_spec("pr")
     if why := legal("pr", spec):
         raise IllegalStyle("; ".join(why))
     if rounds is None and tol is None:
         rounds = 10
-    with scheduled(edges.sparkSession, spec):
-        return _rounds(checked(edges), damping, rounds, tol, numeric == "fixed", spec, directed, scale, most_rounds)
+    graph, commit = Graph(edges, spec), Commits(spec)
+    try:
+        with scheduled(edges.sparkSession, spec, graph.parts):
+            state, stats = _rounds(graph, damping, rounds, tol, numeric == "fixed", spec, scale, most_rounds, commit)
+            return Result(commit.finish(state.select("v", "rank")), stats)
+    finally:
+        commit.release()
+        graph.release()
 
 
-def _rounds(edges, damping, rounds, tol, fixed, spec: StyleSpec, directed, scale, most) -> Result:
-    receiver_first = spec.flow == "pull"
-    edges = resident(dealt(edges, "dst" if receiver_first else "src", spec), spec)
-    rows = resident(adjacency(edges, "dst" if receiver_first else "src", "src" if receiver_first else "dst", spec), spec) if spec.iterate == "vertex" else None
-    degree = edges.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("deg"))
-    v = edges.select(F.col("src").alias("v"))
-    if directed:
-        v = v.unionByName(edges.select(F.col("dst").alias("v")))
-    v = v.distinct()
-    commit = Commits(spec)
-    n = v.count()
+def _rounds(graph: Graph, damping, rounds, tol, fixed: bool, spec: StyleSpec, scale: int, most: int, commit: Commits) -> tuple[DataFrame, list[RoundStat]]:
+    degree = graph.raw.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("deg"))
+    if not graph.symmetric:
+        degree = graph.vertices().join(degree, "v", "left").select("v", F.coalesce("deg", F.lit(0)).cast("long").alias("deg"))
+    base = graph.dealt(degree).select(*graph.keys, "deg")
+    base, c = commit(base, {"n": F.count("*")})
+    n, percent = c["n"], round(damping * 100)
     first = F.lit(scale // max(n, 1)).cast("long") if fixed else F.lit(1.0 / max(n, 1))
-    base = resident(dealt(v.join(degree, "v", "left").select("v", F.coalesce("deg", F.lit(0)).cast("long").alias("deg")), "v", spec), spec)
-    state = commit(base.select("v", "deg", first.alias("rank"), (first * 0).alias("moved")))
-    stats, limit = [], rounds or most
+    state = base.select(*graph.keys, "deg", first.alias("rank"), (first * 0).alias("moved"))
+    at_sinks = {"sink": F.sum(F.when(F.col("deg") == 0, F.col("rank")))}
+    sink = 0 if graph.symmetric else state.agg(*(c.alias(k) for k, c in at_sinks.items())).first()["sink"] or 0
+    stats: list[RoundStat] = []
     style = spec.gpu_reduction or spec.cpu_reduction or "clause"
-    percent = round(damping * 100)
-    for turn in range(1, limit + 1):
-        sink = 0.0
-        if directed and not fixed:
-            sink = state.where("deg = 0").agg(F.coalesce(F.sum("rank"), F.lit(0.0))).first()[0]
-        sweep = spec.blocks if spec.determinism == "nondet" else 1
+    sweep = spec.blocks if spec.determinism == "nondet" else 1
+    for turn in range(1, (rounds or most) + 1):
         start = state
         for block in range(sweep):
             share = F.expr("rank div deg") if fixed else F.col("rank") / F.col("deg")
-            given = state.where("deg > 0").select(F.col("v").alias("src"), share.alias("share"))
-            got = _received(edges, rows, given, spec)
-            if fixed:
-                new = F.lit(scale * (100 - percent) // 100 // max(n, 1)).cast("long") + F.expr(f"({percent} * coalesce(got, 0L)) div 100")
-            else:
-                new = F.lit((1 - damping) / max(n, 1)) + damping * (F.coalesce("got", F.lit(0.0)) + F.lit(sink / max(n, 1)))
-            after = state.select("v", "deg", "rank").join(got, "v", "left")
+            got = _received(graph, state.where("deg > 0").select(*graph.keys, share.alias("share")), n, spec)
+            new = _new_rank("got", sink, n, damping, percent, fixed, scale)
             if sweep > 1:
                 new = F.when(F.pmod(F.xxhash64("v"), F.lit(sweep)) == block, new).otherwise(F.col("rank"))
-            state = commit(after.select("v", "deg", new.alias("rank"), F.abs(new - F.col("rank")).alias("moved")))
-        moved = state if sweep == 1 else state.select("v", "rank").join(start.select("v", F.col("rank").alias("was")), "v").select(F.abs(F.col("rank") - F.col("was")).alias("moved"))
-        change = scalar_sum(moved, "moved", style) if tol is not None else 0
-        stats.append(RoundStat(turn, n, 0, n))
-        if tol is not None and (change / scale if fixed else change) < tol:
-            break
-    return Result(state.select("v", "rank"), stats)
+            after = graph.beside(state.select(*graph.keys, "deg", "rank"), got, n).select(*graph.keys, "deg", new.alias("rank"), F.abs(new - F.col("rank")).alias("moved"))
+            if graph.symmetric:
+                state = commit(after)
+            else:
+                state, c = commit(after, at_sinks)
+                sink = c["sink"] or 0
+        stats.append(RoundStat(turn, n, graph.rows * sweep, n))
+        if tol is not None:
+            moved = state if sweep == 1 else graph.beside(state.select(*graph.keys, "rank"), start.select("v", F.col("rank").alias("was")), n).select(F.abs(F.col("rank") - F.col("was")).alias("moved"))
+            change = scalar_sum(moved, "moved", style)
+            if (change / scale if fixed else change) < tol:
+                break
+    return state, stats
+
+
+def _new_rank(got: str, sink, n: int, damping: float, percent: int, fixed: bool, scale: int) -> Column:
+    if fixed:
+        return F.expr(f"{scale * (100 - percent) // 100 // max(n, 1)}L + ({percent}L * (coalesce({got}, 0L) + {int(sink) // max(n, 1)}L)) div 100L")
+    return F.lit((1 - damping) / max(n, 1)) + damping * (F.coalesce(got, F.lit(0.0)) + F.lit(sink / max(n, 1)))
 
 
-def _received(edges, rows, given, spec: StyleSpec) -> DataFrame:
+def _received(graph: Graph, given: DataFrame, n: int, spec: StyleSpec) -> DataFrame:
     """(v, got): the sum of shares that come to each vertex."""
-    if rows is None:
-        sent = edges.join(given, "src").select(F.col("dst").alias("v"), "share", F.col("src").alias("via"))
-    elif spec.flow == "push":
-        sent = rows.join(given, "src").select("src", "share", F.explode("nbrs").alias("e")).select(F.col("e.u").alias("v"), "share", F.col("src").alias("via"))
-    else:
-        flat = rows.select("dst", F.explode("nbrs").alias("e")).select(F.col("dst").alias("v"), F.col("e.u").alias("src"))
-        sent = flat.join(given, "src").select("v", "share", F.col("src").alias("via"))
+    sent = graph.carry(given, n).select(F.col("dst").alias("v"), "share", F.col("src").alias("via"))
     if LANES[spec.granularity] > 1:
         sent = sent.groupBy("v", lanes("via", spec).alias("lane")).agg(F.sum("share").alias("share"))
     return sent.groupBy("v").agg(F.sum("share").alias("got"))

@@ -6,42 +6,59 @@ by degree, bounds the neighbours of every vertex by the square root of the edges
 
 from __future__ import annotations
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from loomgraph.operators.monotone import IllegalStyle
 from loomgraph.operators.reduce import scalar_sum
-from loomgraph.plans.rounds import LANES, Result, dealt, resident, scheduled
+from loomgraph.plans.rounds import LANES, Result, scheduled
 from loomgraph.plans.styles import StyleSpec, default_spec, legal
 from loomgraph.sources.graphs import checked
+from loomgraph.sources.session import durable
+
+
+#: Out-neighbours of a vertex in one list, at most on average; of more, lists have several lanes.
+LIST = 4096
 
 
 def oriented(edges: DataFrame, by: str = "degree") -> DataFrame:
-    """(a, b): each edge once, from the end that precedes."""
-    once = edges.where("src < dst").select("src", "dst")
+    """(a, b): each edge once, from the end that precedes; whether the table holds one
+    direction or both, and however often."""
+    once = edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
     if by == "id":
-        return once.select(F.col("src").alias("a"), F.col("dst").alias("b"))
-    degree = edges.groupBy("src").agg(F.count("*").alias("d"))
-    both = once.join(degree, "src").join(degree.select(F.col("src").alias("dst"), F.col("d").alias("e")), "dst")
-    first = F.struct("d", "src") <= F.struct(F.col("e").alias("d"), F.col("dst").alias("src"))
-    return both.select(F.when(first, F.col("src")).otherwise(F.col("dst")).alias("a"), F.when(first, F.col("dst")).otherwise(F.col("src")).alias("b"))
+        return once
+    degree = once.select(F.explode(F.array("a", "b")).alias("v")).groupBy("v").agg(F.count("*").alias("d"))
+    both = once.join(degree.select(F.col("v").alias("a"), "d"), "a").join(degree.select(F.col("v").alias("b"), F.col("d").alias("e")), "b")
+    first = F.struct("d", "a") <= F.struct(F.col("e").alias("d"), F.col("b").alias("a"))
+    return both.select(F.when(first, F.col("a")).otherwise(F.col("b")).alias("a"), F.when(first, F.col("b")).otherwise(F.col("a")).alias("b"))
 
 
-def triangle_list(edges: DataFrame, style: StyleSpec | None = None, orient: str = "degree") -> DataFrame:
+def triangle_list(edges: DataFrame, style: StyleSpec | None = None, orient: str = "degree", held: list[DataFrame] | None = None) -> DataFrame:
     """(a, b, c, n): triangles (vertex-based), or for each edge a, b the number n of its
-    triangles with c null (edge-based)."""
+    triangles with c null (edge-based).
+
+    Loops and edges with a null end are left out; an edge counts once, whichever and
+    however many of its directions are given. Lists have a bounded length: of hubs they
+    are cut into lanes by neighbour, so that equal neighbours meet in one lane."""
     spec = style or default_spec("tc")
     if why := legal("tc", spec):
         raise IllegalStyle("; ".join(why))
-    out = resident(dealt(oriented(checked(edges), orient), "a", spec), spec)
+    out = _dealt(oriented(checked(edges), orient), spec)
+    if spec.residency == "persistent":
+        out = out.persist(StorageLevel.MEMORY_AND_DISK)
+        if held is not None:
+            held.append(out)
+    if spec.visibility == "strict":
+        out = durable(out)
     if spec.iterate == "vertex":
         # two out-neighbours of a, closed by an edge: wedges leave one at a time, never as a list
         wedge = out.join(out.select("a", F.col("b").alias("c")), "a").select("a", F.least("b", "c").alias("b"), F.greatest("b", "c").alias("c"), (F.col("b") < F.col("c")).alias("once")).where("once")
         closing = out.select(F.least("a", "b").alias("b"), F.greatest("a", "b").alias("c"))
         return wedge.join(closing, ["b", "c"], "left_semi").select("a", "b", "c", F.lit(1).cast("long").alias("n"))
-    lanes = LANES[spec.granularity]
+    most = out.groupBy("a").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    lanes = max(LANES[spec.granularity], -(-most // LIST))
     if lanes > 1:
-        # lists are cut into lanes by neighbour, so that equal neighbours meet in one lane
         lane = F.pmod(F.xxhash64("b"), F.lit(lanes)).cast("int")
         lists = out.withColumn("lane", lane).groupBy("a", "lane").agg(F.collect_list("b").alias("nbrs"))
         left = out.join(lists, "a").select("a", "b", "lane", "nbrs")
@@ -53,12 +70,26 @@ def triangle_list(edges: DataFrame, style: StyleSpec | None = None, orient: str
     return met.select("a", "b", F.lit(None).cast("long").alias("c"), F.size(F.array_intersect("nbrs", "others")).cast("long").alias("n"))
 
 
+def _dealt(out: DataFrame, spec: StyleSpec) -> DataFrame:
+    """Edges by their first end: ranges of ids, ids in turn, or by hash."""
+    n = int(out.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    if spec.layout == "blocked":
+        return out.repartitionByRange(n, "a")
+    if spec.layout == "cyclic":
+        return out.repartitionById(n, F.pmod(F.col("a"), F.lit(n)).cast("int"))
+    return out.repartition(n, "a")
+
+
 def triangle_count(edges: DataFrame, style: StyleSpec | None = None, orient: str = "degree") -> Result:
     """(triangles): how many, summed in the style's way."""
     spec = style or default_spec("tc")
-    spark = edges.sparkSession
-    with scheduled(spark, spec):
-        total = scalar_sum(triangle_list(edges, spec, orient), "n", spec.gpu_reduction or spec.cpu_reduction or "clause")
+    spark, held = edges.sparkSession, []
+    try:
+        with scheduled(spark, spec):
+            total = scalar_sum(triangle_list(edges, spec, orient, held), "n", spec.gpu_reduction or spec.cpu_reduction or "clause")
+    finally:
+        for df in held:
+            df.unpersist(blocking=False)
     return Result(spark.createDataFrame([(total,)], "triangles long"))
 
 
@@ -70,5 +101,5 @@ def triangles_per_vertex(edges: DataFrame) -> DataFrame:
 
 def clustering(edges: DataFrame) -> DataFrame:
     """(v, coefficient): triangles over pairs of neighbours."""
-    degree = edges.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d"))
+    degree = oriented(checked(edges), "id").select(F.explode(F.array("a", "b")).alias("v")).groupBy("v").agg(F.count("*").alias("d"))
     return degree.join(triangles_per_vertex(edges), "v", "left").select("v", F.when(F.col("d") > 1, 2 * F.coalesce("triangles", F.lit(0)) / (F.col("d") * (F.col("d") - 1))).otherwise(F.lit(0.0)).alias("coefficient"))

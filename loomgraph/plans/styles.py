@@ -75,13 +75,18 @@ class StyleSpec:
     visibility: str | None = "relaxed"
     gpu_reduction: str | None = None
     cpu_reduction: str | None = "clause"
-    schedule: str | None = "dynamic"
+    schedule: str | None = "default"
     layout: str | None = None
     #: Local relaxations in a partition before messages leave it (in-place style); blocks of a sweep.
     local_rounds: int = 0
     blocks: int = 4
+    #: Parts of a closure, at least; large graphs have more.
+    closure_parts: int | None = None
+    #: Rows of a worklist with repeats for each vertex, on average, above which repeats are
+    #: merged; None: never.
+    most_repeats: int | None = None
     #: Rounds between reliable commits in relaxed visibility.
-    reliable_every: int = 4
+    reliable_every: int = 2
 
     def but(self, **changes) -> StyleSpec:
         return replace(self, **changes)

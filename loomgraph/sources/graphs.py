@@ -26,12 +26,13 @@ def weight(a: Column, b: Column) -> Column:
 
 
 def checked(edges: DataFrame) -> DataFrame:
-    """``edges`` as (src, dst, w) of whole numbers, or an error."""
+    """``edges`` as (src, dst, w) of whole numbers, or an error. Other columns go, and so
+    do loops and edges with a null end, in every method."""
     kinds = dict(edges.dtypes)
     for name in ("src", "dst", "w"):
         if kinds.get(name) not in ("bigint", "int"):
             raise GraphSchemaError(f"edge column {name}: {kinds.get(name)}")
-    return edges.select(*(F.col(c).cast("long").alias(c) for c in ("src", "dst", "w")))
+    return edges.select(*(F.col(c).cast("long").alias(c) for c in ("src", "dst", "w"))).where("src <> dst")
 
 
 def symmetric(pairs: DataFrame, a: str = "a", b: str = "b") -> DataFrame:

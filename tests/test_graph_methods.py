@@ -6,11 +6,13 @@ import pytest
 
 from loomgraph.catalogue import STYLES
 from loomgraph.operators import baselines as B
+from loomgraph.operators import monotone
 from loomgraph.operators.mis import colouring, maximal_independent_set
 from loomgraph.operators.monotone import IllegalStyle, NotConverged, bfs, bfs_tree, connected_components, sssp
 from loomgraph.operators.pagerank import pagerank
 from loomgraph.operators.reduce import scalar_sum
 from loomgraph.operators.triangles import triangle_count
+from loomgraph.plans import rounds
 from loomgraph.plans.styles import AXES, StyleSpec, default_spec
 from loomgraph.sources.graphs import BUILDERS, GraphSchemaError, checked, from_edges
 
@@ -39,7 +41,7 @@ def _dict(df):
 def test_shortest_paths(spark, mixed, name):
     r = sssp(mixed, 0, STYLES[name])
     assert _dict(r.frame) == B.serial_sssp(mixed, 0)
-    assert r.rounds[-1].improved == 0 or name == "in_place_sweep"
+    assert r.rounds[-1].improved == 0 or name.startswith("in_place")
 
 
 @pytest.mark.parametrize("name", ["vertex_topology_pull", "edge_data_nodup_pull", "cyclic_layout"])
@@ -119,6 +121,74 @@ def test_small_cases(spark):
         pagerank(loops, style=StyleSpec(iterate="edge", drive="topology", worklist=None))
 
 
+def _raw(spark):
+    """Null ends, loops, parallel edges and edges of one direction."""
+    rows = [(1, 2, 5), (1, 2, 3), (2, 1, 4), (2, 3, 1), (None, 2, 1), (3, None, 1), (None, None, 1), (3, 3, 1), (9, 9, 1), (4, 3, 2), (3, 1, 9), (6, 5, 1), (1, 4, None)]
+    return spark.createDataFrame([(*r, "x") for r in rows], "src long, dst long, w long, home string")
+
+
+@pytest.mark.parametrize("parts", [1, 3])
+def test_raw_edges(spark, monkeypatch, parts):
+    monkeypatch.setattr(rounds, "EDGES_PER_PART", 100 if parts == 1 else 3)
+    raw = _raw(spark)
+    push = [STYLES[n] for n in ("edge_data_nodup_push", "edge_topology_pull", "in_place_closure", "vertex_data_nodup_pull")]
+    for spec in push:
+        assert _dict(sssp(raw, 1, spec).frame) == {1: 0, 2: 3, 3: 4}
+        assert _dict(bfs(raw, 1, spec).frame) == {1: 0, 2: 1, 3: 2, 4: 1}
+        assert _dict(connected_components(raw, spec).frame) == {1: 1, 2: 1, 3: 1, 4: 1, 5: 5, 6: 5}
+    for name in ("edge_data_nodup_push", "edge_topology_pull", "vertex_data_nodup_push"):
+        got = _dict(maximal_independent_set(raw, STYLES[name]).frame)
+        near = {1: {2, 3, 4}, 2: {1, 3}, 3: {1, 2, 4}, 4: {1, 3}, 5: {6}, 6: {5}}
+        assert set(got) == set(near) and all(got[v] != any(got[u] for u in near[v]) for v in near)
+    for spec in (default_spec("tc"), default_spec("tc").but(iterate="vertex")):
+        assert triangle_count(raw, spec).frame.first()[0] == 2
+    alone = spark.createDataFrame([(9,), (None,)], "v long")
+    assert _dict(connected_components(raw, vertices=alone).frame)[9] == 9
+
+
+def test_sinks_give_to_all(spark):
+    raw = spark.createDataFrame([(1, 2, 1), (3, 2, 1), (1, 3, 1), (3, 3, 1), (None, 1, 1)], "src long, dst long, w long")
+    vertex = StyleSpec(iterate="vertex", drive="topology", worklist=None)
+    for spec in (vertex, vertex.but(flow="pull")):
+        fixed = _dict(pagerank(raw, rounds=12, numeric="fixed", style=spec).frame)
+        double = _dict(pagerank(raw, rounds=12, style=spec).frame)
+        want = {v: 1 / 3 for v in (1, 2, 3)}
+        for _ in range(12):
+            sink = want[2] / 3
+            want = {1: 0.05 + 0.85 * sink, 2: 0.05 + 0.85 * (want[1] / 2 + want[3] + sink), 3: 0.05 + 0.85 * (want[1] / 2 + sink)}
+        assert all(abs(double[v] - want[v]) < 1e-9 and abs(fixed[v] / 1e12 - want[v]) < 1e-9 for v in want)
+        assert abs(sum(double.values()) - 1) < 1e-9
+
+
+@pytest.mark.parametrize("broadcast", [200_000, 0])
+def test_every_style_in_many_parts(spark, monkeypatch, broadcast):
+    """With hubs, several parts, and values shipped rather than broadcast."""
+    monkeypatch.setattr(rounds, "EDGES_PER_PART", 150)
+    monkeypatch.setattr(rounds, "HUB_EDGES", 60)
+    monkeypatch.setattr(rounds, "BROADCAST_ROWS", broadcast)
+    monkeypatch.setattr(monotone, "PART_EDGES", 200)
+    rng = random.Random(11)
+    pairs = [(0, 1 + i) for i in range(90)] + [(500, 501 + i) for i in range(70)] + [(rng.randrange(100), rng.randrange(480, 600)) for _ in range(60)] + [(600 + i, 601 + i) for i in range(5)]
+    edges = edges_of(spark, pairs).persist()
+    want = {"sssp": B.serial_sssp(edges, 3), "cc": B.serial_cc(edges), "mis": B.serial_mis(edges)}
+    some = ["edge_data_nodup_push", "vertex_topology_push", "edge_data_dup_push", "read_write_data", "in_place_sweep", "in_place_closure", "blocked_layout", "not_persistent"]
+    names = some if broadcast else ["edge_topology_pull", "vertex_data_nodup_pull", "cyclic_layout"]
+    for name in names:
+        assert _dict(sssp(edges, 3, STYLES[name]).frame) == want["sssp"], name
+        if name in ("edge_topology_pull", "in_place_closure", "blocked_layout"):
+            assert _dict(connected_components(edges, STYLES[name]).frame) == want["cc"], name
+    for name in ("edge_data_nodup_push", "warp_lanes", "blocked_layout") if broadcast else ("edge_topology_pull", "edge_data_nodup_pull"):
+        assert _dict(maximal_independent_set(edges, STYLES[name]).frame) == want["mis"], name
+    if broadcast:
+        lossy = STYLES["in_place_sweep"].but(update="rw")
+        assert _dict(sssp(edges, 3, lossy).frame) == want["sssp"]
+    ranks = B.serial_pagerank(edges)
+    vertex = StyleSpec(iterate="vertex", drive="topology", worklist=None)
+    for spec in (vertex, vertex.but(flow="pull"), vertex.but(layout="cyclic")):
+        assert _dict(pagerank(edges, rounds=10, numeric="fixed", style=spec).frame) == ranks
+    edges.unpersist()
+
+
 # fixed values: totals of the smallest tables: hops (n, largest, sum) and edges
 PINNED = {"publication": (17798, 200, 2, 298), "rmat": (9356, 757, 3, 1254), "community": (17462, 360, 2, 670)}
 

@@ -3,6 +3,7 @@
 import json
 
 import pytest
+from pyspark.sql import functions as F
 
 from loomgraph.measure import metrics, published
 from loomgraph.measure.runner import run_matrix
@@ -50,32 +51,76 @@ def _plan(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
 
-def test_layouts(spark):
-    df = spark.range(100).withColumnRenamed("id", "v")
-    assert "rangepartitioning" in _plan(rounds.dealt(df, "v", StyleSpec(layout="blocked")))
-    assert "hashpartitioning" in _plan(rounds.dealt(df, "v", StyleSpec()))
-    cyclic = rounds.dealt(df, "v", StyleSpec(layout="cyclic")).selectExpr("v", "spark_partition_id() as p")
-    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    assert all(r.v % n == r.p for r in cyclic.collect())
+def _star(spark):
+    return spark.createDataFrame([(0, i, 1) for i in range(1, 200)] + [(i, 0, 1) for i in range(1, 200)], "src long, dst long, w long")
+
+
+def test_layouts(spark, monkeypatch):
+    monkeypatch.setattr(rounds, "EDGES_PER_PART", 50)
+    for layout, of in (("blocked", lambda v, n: v // (200 // n)), ("cyclic", lambda v, n: v % n)):
+        graph = rounds.Graph(_star(spark), StyleSpec(layout=layout))
+        homes = {r.v: r.h for r in graph.vertices().select("v", graph.home("v").alias("h")).collect()}
+        assert all(h == of(v, graph.homes) or layout == "blocked" for v, h in homes.items())
+        assert len(set(homes.values())) > graph.homes / 2
+        in_order = [homes[v] for v in sorted(homes)]
+        assert layout == "cyclic" or in_order == sorted(in_order)
+        graph.release()
 
 
 def test_hubs_are_cut(spark, monkeypatch):
     monkeypatch.setattr(rounds, "CHUNK", 16)
-    star = spark.createDataFrame([(0, i, 1) for i in range(1, 200)] + [(i, 0, 1) for i in range(1, 200)], "src long, dst long, w long")
-    rows = rounds.adjacency(star, "src", "dst", StyleSpec()).collect()
+    graph = rounds.Graph(_star(spark), StyleSpec(iterate="vertex"))
+    rows = graph.rows_of()[0].collect()
     assert sum(len(r.nbrs) for r in rows) == 398 and max(len(r.nbrs) for r in rows) < 60
-    lanes = rounds.adjacency(star, "src", "dst", StyleSpec(granularity="warp")).where("src = 0").collect()
+    lanes = rounds.Graph(_star(spark), StyleSpec(iterate="vertex", granularity="warp")).rows_of()[0].where("src = 0").collect()
     assert len(lanes) > 16
 
 
+def test_hubs_are_spread(spark, monkeypatch):
+    monkeypatch.setattr(rounds, "EDGES_PER_PART", 100)
+    monkeypatch.setattr(rounds, "HUB_EDGES", 100)
+    for spec in (StyleSpec(), StyleSpec(flow="pull"), StyleSpec(iterate="vertex")):
+        graph = rounds.Graph(_star(spark), spec)
+        plain, hubs = graph.rows_of()
+        assert graph.flat(plain).count() == graph.flat(hubs).count() == 199
+        sizes = [r.n for r in graph.flat(hubs).groupBy(F.spark_partition_id().alias("p")).agg(F.count("*").alias("n")).collect()]
+        assert len(sizes) > 1 and max(sizes) < 150
+        graph.release()
+
+
+def test_rounds_leave_edges_and_state_in_place(spark, monkeypatch):
+    """Of a round only messages move: one exchange for their sums in push, one more for
+    values and none for edges in pull."""
+    from loomgraph.operators import monotone
+
+    monkeypatch.setattr(rounds, "EDGES_PER_PART", 100)
+    for spec, most in ((StyleSpec(drive="topology", worklist=None), 1), (StyleSpec(drive="topology", worklist=None, flow="pull"), 2), (StyleSpec(layout="cyclic"), 2)):
+        monkeypatch.setattr(rounds, "BROADCAST_ROWS", 0)
+        graph = rounds.Graph(_star(spark), spec)
+        commit = rounds.Commits(spec)
+        with rounds.scheduled(spark, spec, graph.parts):
+            start = graph.dealt(graph.vertices()).select(*graph.keys, (F.col("v") * 2).alias("val"), F.lit(True).alias("improved"))
+            state, c = commit(start, {"n": F.count("*")})
+            frontier = state.select(*graph.keys, "val")
+            graph.carry(frontier, c["n"]).count()
+            msgs = monotone._messages(graph, monotone.CC, state, frontier, c["n"], c["n"], spec)
+            plan = _plan(monotone._applied(graph, state, monotone._combined(msgs, graph, state, c["n"], spec, 1), c["n"]))
+        # what lies below a cached table isn't run again
+        top = [x for x in plan.splitlines() if "Exchange" in x and x.index("Exchange") < min((y.index("InMemoryRelation") for y in plan.splitlines() if "InMemoryRelation" in y))]
+        assert len(top) <= most, plan
+        commit.release()
+        graph.release()
+
+
 def test_commits_cut_plans(spark):
     commit = rounds.Commits(StyleSpec(reliable_every=3))
     df = spark.range(10).withColumnRenamed("id", "v")
     for _ in range(7):
-        df = commit(df.selectExpr("v + 1 as v"))
-        assert len(df._jdf.queryExecution().analyzed().toString().splitlines()) <= 2
-    assert sorted(r.v for r in df.collect()) == list(range(7, 17))
-    assert len(commit.held) <= 6
+        df, c = commit(df.selectExpr("v + 1 as v"), {"n": F.count("*")})
+        assert c["n"] == 10 and len(df._jdf.queryExecution().analyzed().toString().splitlines()) <= 4
+    assert len(commit.held) <= 3
+    out = commit.finish(df)
+    assert sorted(r.v for r in out.collect()) == list(range(7, 17)) and not commit.held
 
 
 def test_run_log(spark, sf_tiny):
