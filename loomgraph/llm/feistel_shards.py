@@ -16,7 +16,7 @@ from __future__ import annotations
 import math
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -116,9 +116,9 @@ def deal(df: DataFrame, keys: list[str], shards: int, key: int) -> DataFrame:
     ship(df.sparkSession)
     rows, n = numbered(df, keys)
 
-    @F.pandas_udf("long")
-    def shuffled(numbers: pd.Series) -> pd.Series:
-        return pd.Series(permute(numbers.to_numpy(), n, key))
+    @F.arrow_udf("long")
+    def shuffled(numbers: pa.Array) -> pa.Array:
+        return pa.array(permute(numbers.to_numpy(), n, key), pa.int64())
 
     return (
         rows.withColumn("__at", shuffled("row_no"))

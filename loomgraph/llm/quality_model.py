@@ -26,7 +26,6 @@ import zlib
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -293,8 +292,8 @@ def judge_documents(docs: DataFrame, model: Model | None, keep: float = KEEP) ->
 def kept_documents(docs: DataFrame, model: Model | None, keep: float = KEEP) -> DataFrame:
     """Rows of ``docs`` that are kept; columns stay as they are. One narrow pass."""
     ship(docs.sparkSession)
-    @F.pandas_udf("boolean")
-    def good(texts: pd.Series) -> pd.Series:
+    @F.arrow_udf("boolean")
+    def good(texts: pa.Array) -> pa.Array:
         table = model.table() if model else None
 
         def verdict(t):
@@ -302,6 +301,6 @@ def kept_documents(docs: DataFrame, model: Model | None, keep: float = KEEP) ->
             n = len(text.words)
             return not base_failed(n, text._repeated_words()) and (model is None or model.probability(text, table) >= keep)
 
-        return texts.map(verdict)
+        return pa.array([verdict(t) for t in texts.to_pylist()], pa.bool_())
 
     return docs.where(good(F.coalesce(F.col("text"), F.lit(""))))

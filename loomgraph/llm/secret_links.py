@@ -26,7 +26,7 @@ import math
 import re
 from collections import Counter
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -194,9 +194,9 @@ def redact_documents(docs: DataFrame) -> DataFrame:
     """``docs`` with secrets masked in ``text`` and ``n_chars`` set anew where the text
     changed; rows, order of columns and all other values stay. A null text stays null."""
     ship(docs.sparkSession)
-    @F.pandas_udf("string")
-    def mask(texts: pd.Series) -> pd.Series:
-        return texts.map(lambda t: t if t is None else redacted(t))
+    @F.arrow_udf("string")
+    def mask(texts: pa.Array) -> pa.Array:
+        return pa.array([t if t is None else redacted(t) for t in texts.to_pylist()], pa.string())
 
     # every text goes through the patterns themselves, so that nothing they find is passed over
     out = docs.withColumn("__redacted__", mask("text"))
