@@ -12,13 +12,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from loomgraph.measure import metrics, standin
-from loomgraph.operators import baselines, relational
+from loomgraph.operators import baselines, relational, vectorised
 from loomgraph.operators.mis import maximal_independent_set
 from loomgraph.operators.monotone import bfs, bfs_tree, connected_components, sssp
 from loomgraph.operators.pagerank import pagerank
 from loomgraph.operators.reduce import scalar_sum
 from loomgraph.operators.triangles import clustering, triangle_count, triangles_per_vertex
-from loomgraph.plans.styles import ALGORITHMS, AXES, MODELS, StyleSpec, catalogue_rows, default_spec, enumerate_specs
+from loomgraph.plans.styles import ALGORITHMS, AXES, PUBLISHED_COUNTS, StyleSpec, catalogue_rows, default_spec
 from loomgraph.sources import files
 from loomgraph.sources.graphs import BUILDERS, PAIRS_SQL, edges_sql
 from loomgraph.sources.tables import load
@@ -43,6 +43,7 @@ STYLES = {
     "in_place_sweep": _D.but(determinism="nondet"),
     "in_place_sweep_topology": _T.but(determinism="nondet"),
     "in_place_closure": _D.but(determinism="nondet", local_rounds=1000),
+    "blocked_closure": _D.but(determinism="nondet", local_rounds=1000, layout="blocked"),
     "not_persistent": _D.but(residency="nonpersistent"),
     "warp_lanes": _D.but(granularity="warp"),
     "block_lanes": _D.but(granularity="block"),
@@ -52,24 +53,38 @@ STYLES = {
     "cyclic_layout": _D.but(layout="cyclic", schedule=None),
 }
 
-#: Which algorithm runs where and how: the experiments on the given tables.
+#: Which algorithm runs where and how: the experiments on the given tables. Every
+#: algorithm runs on each of the five graphs of the experiments; where diameters are long,
+#: by closures of ranges of ids, and by plain rounds once for the comparison.
 RUNS = {
     ("bfs", "publication"): list(STYLES),
     ("bfs", "community"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_nodup_pull", "warp_lanes", "block_lanes"],
     ("bfs", "rmat"): ["edge_data_nodup_push", "vertex_topology_push"],
-    ("bfs", "grid20"): ["in_place_closure"],
-    ("sssp", "publication"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull", "in_place_sweep", "read_write_data", "strict_commits"],
+    ("bfs", "grid"): ["blocked_closure", "edge_data_nodup_push", "edge_topology_push"],
+    ("bfs", "road"): ["blocked_closure"],
+    ("sssp", "publication"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull", "in_place_sweep", "read_write_data", "strict_commits", "not_persistent", "dynamic_schedule", "blocked_layout", "cyclic_layout", "warp_lanes"],
     ("sssp", "rmat"): ["edge_data_nodup_push", "vertex_data_nodup_push"],
-    ("sssp", "road20"): ["in_place_closure"],
-    ("cc", "publication"): ["edge_topology_push", "edge_data_dup_push", "read_write_topology", "in_place_closure", "not_persistent"],
+    ("sssp", "community"): ["edge_data_nodup_push", "vertex_topology_pull"],
+    ("sssp", "grid"): ["blocked_closure"],
+    ("sssp", "road"): ["blocked_closure"],
+    ("cc", "publication"): ["edge_topology_push", "edge_data_dup_push", "read_write_topology", "in_place_closure", "not_persistent", "strict_commits", "warp_lanes"],
     ("cc", "rmat"): ["edge_data_nodup_push", "edge_topology_pull", "cyclic_layout", "blocked_layout"],
     ("cc", "hierarchy"): ["edge_data_nodup_push", "vertex_data_nodup_push"],
     ("cc", "community"): ["in_place_sweep", "dynamic_schedule"],
-    ("mis", "publication"): ["vertex_data_nodup_push", "edge_data_nodup_push", "edge_data_nodup_pull", "edge_topology_push", "in_place_sweep", "strict_commits"],
+    ("cc", "grid"): ["blocked_closure"],
+    ("cc", "road"): ["blocked_closure"],
+    ("cc", "session_users"): ["edge_data_nodup_push"],
+    ("mis", "publication"): ["vertex_data_nodup_push", "edge_data_nodup_push", "edge_data_nodup_pull", "edge_topology_push", "in_place_sweep", "strict_commits", "dynamic_schedule", "blocked_layout", "cyclic_layout"],
     ("mis", "rmat"): ["vertex_data_nodup_push", "not_persistent", "warp_lanes"],
-    ("mis", "road20"): ["edge_data_nodup_pull"],
+    ("mis", "community"): ["vertex_data_nodup_push", "edge_data_nodup_push"],
+    ("mis", "grid"): ["vertex_data_nodup_push"],
+    ("mis", "road"): ["edge_data_nodup_pull", "warp_lanes", "block_lanes"],
+    ("mis", "similar"): ["edge_data_nodup_push"],
 }
 
+# fixed values: programs that the rules of styles allow, by algorithm (cc, mis, pr, tc, bfs, sssp)
+OUR_COUNTS = {'sql': (384, 128, 54, 72, 384, 384), 'arrow': (96, 32, 18, 12, 96, 96), 'sql_static': (96, 32, 18, 12, 96, 96)}
+
 _P = "(({0} * 7919 + 13) % 1000003)"
 
 
@@ -105,6 +120,24 @@ def _sql_pr(name: str, rounds: int = 10) -> str:
     return "WITH " + ",\n".join(parts) + f"\nSELECT v, rank FROM p{rounds}"
 
 
+def _sql_pr_limit(name: str, rounds: int = 140) -> str:
+    """Ranks after so many rounds that no further one moves them by a unit of the last digit."""
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT * FROM {edges_sql(name)}), d AS MATERIALIZED (SELECT src AS v, count(*) AS deg FROM e GROUP BY src), n AS (SELECT count(*) AS n FROM d), r(v, deg, rank, turn) AS (
+ SELECT v, deg, 1.0::DOUBLE / n, 0 FROM d, n
+ UNION ALL (SELECT d.v, d.deg, 0.15::DOUBLE / n + 0.85::DOUBLE * sum(r.rank / r.deg), max(r.turn) + 1 FROM r JOIN e ON e.src = r.v JOIN d ON d.v = e.dst, n WHERE r.turn < {rounds} GROUP BY d.v, d.deg, n))
+SELECT v, CAST(round(rank * 1e6) AS BIGINT) AS rank FROM r WHERE turn = {rounds}"""
+
+
+def _limit_ranks(df: DataFrame) -> DataFrame:
+    return df.select("v", F.round(F.col("rank") * 1e6).cast("long").alias("rank"))
+
+
+def _doubled(edges: DataFrame) -> DataFrame:
+    """The same edges with repeats and loops."""
+    loops = edges.select("src", F.col("src").alias("dst"))
+    return edges.select("src", "dst").unionByName(edges.select("src", "dst")).unionByName(loops)
+
+
 def _sql_tc(name: str) -> str:
     return f"""WITH o AS MATERIALIZED (SELECT src AS a, dst AS b FROM {edges_sql(name)} WHERE src < dst)
 SELECT count(*) AS triangles FROM o x JOIN o y ON y.a = x.b JOIN o z ON z.a = x.a AND z.b = y.b"""
@@ -116,6 +149,16 @@ def _sql_profile(name: str) -> str:
 FROM (SELECT src, count(*) AS d FROM {edges_sql(name)} GROUP BY src)"""
 
 
+def _sql_shape(name: str) -> str:
+    """Size, and a lower bound of the diameter: from vertex 0, then from the farthest found."""
+    far = lambda e: f"SELECT v FROM {e} ORDER BY dist DESC, v LIMIT 1"
+    step = lambda to: f"SELECT e.dst, min({to}.dist + 1) FROM {to} JOIN e ON e.src = {to}.v LEFT JOIN recurring.{to} q ON q.v = e.dst WHERE q.v IS NULL OR q.dist > {to}.dist + 1 GROUP BY e.dst"
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT * FROM {edges_sql(name)}),
+ r(v, dist) USING KEY (v) AS (SELECT DISTINCT src, CAST(0 AS BIGINT) FROM e WHERE src = 0 UNION ({step('r')})), f AS MATERIALIZED ({far('r')}),
+ s(v, dist) USING KEY (v) AS (SELECT v, CAST(0 AS BIGINT) FROM f UNION ({step('s')}))
+SELECT '{name}' AS graph, count(*) AS edges, round(count(*) * 24 / 1e6, 6) AS size_mb, CAST(greatest((SELECT max(dist) FROM r), (SELECT max(dist) FROM s)) AS BIGINT) AS diameter_low FROM e"""
+
+
 def _run(algo: str, graph: str, spec: StyleSpec) -> Query:
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
         edges = BUILDERS[graph](spark, sf_dir)
@@ -160,21 +203,49 @@ def _graph_queries() -> tuple[dict[str, Query], dict[str, str]]:
         for name in names:
             key = f"{algo}__{graph}__{name}"
             out[key], sql[key] = _run(algo, graph, STYLES[name]), oracle[algo](graph)
+    plain = StyleSpec(iterate="vertex", drive="topology", worklist=None)
     ranked = {
-        "vertex_push_det": StyleSpec(iterate="vertex", drive="topology", worklist=None),
-        "vertex_pull_det": StyleSpec(iterate="vertex", drive="topology", worklist=None, flow="pull"),
-        "vertex_push_warp": StyleSpec(iterate="vertex", drive="topology", worklist=None, granularity="warp"),
-        "vertex_pull_not_persistent": StyleSpec(iterate="vertex", drive="topology", worklist=None, flow="pull", residency="nonpersistent"),
+        "vertex_push_det": plain,
+        "vertex_pull_det": plain.but(flow="pull"),
+        "vertex_push_warp": plain.but(granularity="warp"),
+        "vertex_push_block": plain.but(granularity="block"),
+        "vertex_pull_not_persistent": plain.but(flow="pull", residency="nonpersistent"),
+        "dynamic_schedule": plain.but(schedule="dynamic"),
+        "blocked_layout": plain.but(layout="blocked", schedule=None),
+        "cyclic_layout": plain.but(layout="cyclic", schedule=None),
     }
-    for graph, names in (("publication", list(ranked)), ("rmat", ["vertex_push_det", "vertex_pull_det"]), ("community", ["vertex_push_det"])):
+    both = ["vertex_push_det", "vertex_pull_det"]
+    for graph, names in (("publication", list(ranked)), ("rmat", both), ("community", ["vertex_push_det"]), ("grid", both), ("road", ["vertex_push_det", "vertex_push_warp", "vertex_push_block"])):
         for name in names:
             key = f"pr__{graph}__{name}"
             out[key] = _on(graph, lambda e, s=ranked[name]: pagerank(e, rounds=10, numeric="fixed", style=s).frame)
             sql[key] = _sql_pr(graph)
+    # in place: other ranks on the way, the same in the end
+    out["pr__publication__vertex_pull_nondet"] = _on("publication", lambda e: _limit_ranks(pagerank(e, tol=1e-8, style=plain.but(flow="pull", determinism="nondet")).frame))
+    sql["pr__publication__vertex_pull_nondet"] = _sql_pr_limit("publication")
+    for axis in ("gpu_reduction", "cpu_reduction"):
+        for style in AXES[axis]:
+            key = f"pr__publication__residual_{axis[:3]}_{style}"
+            spec = plain.but(gpu_reduction=None, cpu_reduction=None).but(**{axis: style})
+            # a limit that no residual falls below: the sum is taken each round and ten rounds run
+            out[key] = _on("publication", lambda e, s=spec: pagerank(e, rounds=10, tol=0.0, numeric="fixed", style=s).frame)
+            sql[key] = _sql_pr("publication")
+    for graph, algos in (("publication", ("bfs", "sssp", "mis", "pr")), ("rmat", ("cc", "tc")), ("community", ("tc", "bfs"))):
+        for algo in algos:
+            key = f"{algo}__{graph}__arrow"
+            out[key] = _on(graph, lambda e, a=algo: vectorised.run(a, e).frame)
+            sql[key] = _sql_pr(graph) if algo == "pr" else _sql_tc(graph) if algo == "tc" else oracle[algo](graph)
     for graph in ("grid", "publication", "rmat", "community", "road", "nation_trade", "supplies"):
         key = f"tc__{graph}__edge_by_degree"
         out[key] = _on(graph, lambda e: triangle_count(e).frame)
         sql[key] = _sql_tc(graph)
+    for name, changes in (("not_persistent", {"residency": "nonpersistent"}), ("strict_commits", {"visibility": "strict"}), ("dynamic_schedule", {"schedule": "dynamic"}), ("blocked_layout", {"layout": "blocked"}), ("cyclic_layout", {"layout": "cyclic"})):
+        key = f"tc__community__{name}"
+        out[key] = _on("community", lambda e, c=changes: triangle_count(e, default_spec("tc").but(**c)).frame)
+        sql[key] = _sql_tc("community")
+    for lane in ("warp", "block"):
+        out[f"tc__road__edge_{lane}"] = _on("road", lambda e, g=lane: triangle_count(e, default_spec("tc").but(granularity=g)).frame)
+        sql[f"tc__road__edge_{lane}"] = _sql_tc("road")
     shapes = {"vertex_by_degree": ("vertex", None, "degree"), "edge_by_id": ("edge", None, "id"), "edge_warp": ("edge", "warp", "degree"), "edge_block": ("edge", "block", "degree")}
     for name, (iterate, lane, orient) in shapes.items():
         for graph in ("rmat", "community"):
@@ -189,7 +260,7 @@ def _graph_queries() -> tuple[dict[str, Query], dict[str, str]]:
             key = f"sum__publication__{axis[:3]}_{style}"
             out[key] = _on("publication", lambda e, s=style: e.sparkSession.createDataFrame([(scalar_sum(e, "w", s),)], "total long"))
             sql[key] = f"SELECT CAST(sum(w) AS BIGINT) AS total FROM {edges_sql('publication')}"
-    for graph in PAIRS_SQL:
+    for graph in (g for g in PAIRS_SQL if not g.endswith("20")):
         out[f"profile__{graph}"] = _on(graph, lambda e, g=graph: metrics.profile(e, g))
         sql[f"profile__{graph}"] = _sql_profile(graph)
     base = {
@@ -200,10 +271,18 @@ def _graph_queries() -> tuple[dict[str, Query], dict[str, str]]:
         ("cc", "dialogue", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
         ("bfs", "rmat", "direction"): lambda e: baselines.bfs_direction(e, 0).frame,
         ("bfs", "publication", "naive"): lambda e: baselines.naive("bfs", e).frame,
+        ("sssp", "publication", "naive"): lambda e: baselines.naive("sssp", e).frame,
+        ("cc", "publication", "naive"): lambda e: baselines.naive("cc", e).frame,
+        ("cc", "web", "pointer_jump"): lambda e: relational.component_sizes(baselines.cc_pointer_jump(e).frame).groupBy("size").agg(F.count("*").alias("n")),
         ("mis", "publication", "naive"): lambda e: baselines.naive("mis", e).frame,
     }
     for (algo, graph, name), method in base.items():
         out[f"{algo}__{graph}__{name}"], sql[f"{algo}__{graph}__{name}"] = _on(graph, method), oracle[algo](graph)
+    sql["cc__web__pointer_jump"] = f"WITH RECURSIVE c AS ({_sql_cc('web')}) SELECT size, count(*) AS n FROM (SELECT comp, count(*) AS size FROM c GROUP BY comp) GROUP BY size"
+    out["pr__publication__redundant_edges"] = lambda spark, d: baselines.pagerank_dedup(_doubled(BUILDERS["publication"](spark, d)), "src", "dst", rounds=10, numeric="fixed").frame
+    sql["pr__publication__redundant_edges"] = _sql_pr("publication")
+    out["levels__hierarchy__recursive"] = _on("hierarchy", lambda e: baselines.recursive_levels(e, [0]).select("v", F.col("level").cast("long").alias("dist")))
+    sql["levels__hierarchy__recursive"] = _spread("hierarchy", "1")
     out["pr__publication__naive"], sql["pr__publication__naive"] = _on("publication", lambda e: baselines.naive("pr", e).frame), _sql_pr("publication")
     out["tc__publication__naive"], sql["tc__publication__naive"] = _on("publication", lambda e: baselines.naive("tc", e).frame), _sql_tc("publication")
     return out, sql
@@ -311,25 +390,51 @@ SELECT model, algo, round(s, 6) AS speedup FROM g UNION ALL SELECT model, NULL,
     )
     add("measure_runlog_standin", _log(lambda df: df.groupBy("model", "algo", "graph").agg(F.count("*").alias("n"), F.sum("seconds").alias("seconds"))), f"SELECT model, algo, graph, count(*) AS n, sum(seconds) AS seconds FROM {log} GROUP BY ALL")
 
-    counted = [(m, a, len(enumerate_specs(a, m))) for m in MODELS for a in ALGORITHMS]
-    rows = ", ".join(f"('{m}', '{a}', {n})" for m, a, n in counted)
+    catalogue = lambda spark: metrics.catalogue_counts(spark.createDataFrame(catalogue_rows(), "model string, algo string, " + ", ".join(f"{a} string" for a in AXES)))
+    cells = lambda counts: ", ".join(f"('{m}', '{a}', {n})" for m, own in counts.items() for a, n in zip(ALGORITHMS, own, strict=True))
+    add("catalogue_counts", lambda spark, sf_dir: catalogue(spark), f"SELECT model, algo, CAST(sum(n) AS BIGINT) AS programs FROM (VALUES {cells(OUR_COUNTS)}) AS c(model, algo, n) GROUP BY CUBE (model, algo)")
+
+    def against(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """Programs enumerated beside those reported."""
+        reported = spark.createDataFrame([(m, a, n) for m, own in PUBLISHED_COUNTS.items() for a, n in zip(ALGORITHMS, own, strict=True)], "model string, algo string, reported long")
+        return catalogue(spark).where("model is not null and algo is not null").join(reported, ["model", "algo"]).select("model", "algo", "programs", "reported", (F.col("programs") == F.col("reported")).alias("same"))
+
     add(
-        "catalogue_counts",
-        lambda spark, sf_dir: metrics.catalogue_counts(spark.createDataFrame(catalogue_rows(), "model string, algo string, " + ", ".join(f"{a} string" for a in AXES))),
-        f"SELECT model, algo, CAST(sum(n) AS BIGINT) AS programs FROM (VALUES {rows}) AS c(model, algo, n) GROUP BY CUBE (model, algo)",
+        "catalogue_against_reported",
+        against,
+        f"SELECT o.model, o.algo, CAST(o.n AS BIGINT) AS programs, CAST(r.n AS BIGINT) AS reported, o.n = r.n AS same FROM (VALUES {cells(OUR_COUNTS)}) AS o(model, algo, n) JOIN (VALUES {cells(PUBLISHED_COUNTS)}) AS r(model, algo, n) USING (model, algo)",
     )
     add("invariants__rmat", _violations, "SELECT unnest(['hops', 'labels', 'independent', 'maximal']) AS rule, CAST(0 AS BIGINT) AS n")
 
-    def rounds_by_style(spark: SparkSession, sf_dir: str) -> DataFrame:
-        edges = BUILDERS["publication"](spark, sf_dir).persist()
-        rows_ = []
-        for name in ("edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull"):
-            r = sssp(edges, 0, STYLES[name]).rounds
-            rows_.append((name, len(r), sum(x.relaxations for x in r), max(x.frontier_rows for x in r)))
-        edges.unpersist()
-        return spark.createDataFrame(rows_, "style string, rounds int, relaxations long, largest_frontier long")
+    def work(graph: str, name: str) -> Query:
+        """(round, frontier_rows, relaxations, improved) of a search in one style."""
+        return lambda spark, sf_dir: bfs(BUILDERS[graph](spark, sf_dir), 0, STYLES[name]).stats().select("round", "frontier_rows", "relaxations", "improved")
+
+    def sql_work(graph: str, whole: bool) -> str:
+        """The same from the distances: a round sends along the edges of the vertices found
+        in the last one, or of all found so far, and ends with one that finds nothing. The
+        worklist is what it leaves, or what it started from."""
+        reached = "d.dist <= r.round - 1" if whole else "d.dist = r.round - 1"
+        return f"""WITH RECURSIVE x AS MATERIALIZED ({_spread(graph, '1')}), g AS (SELECT src AS v, count(*) AS deg FROM {edges_sql(graph)} GROUP BY src), d AS MATERIALIZED (SELECT x.v, dist, deg FROM x JOIN g ON g.v = x.v),
+r AS (SELECT CAST(unnest(range(1, (SELECT max(dist) + 2 FROM d))) AS INTEGER) AS round)
+SELECT r.round, CAST(count(*) FILTER (d.dist = r.round - {1 if whole else 0}) AS BIGINT) AS frontier_rows, CAST(sum(d.deg) FILTER ({reached}) AS BIGINT) AS relaxations, CAST(count(*) FILTER (d.dist = r.round) AS BIGINT) AS improved FROM r, d GROUP BY r.round"""
+
+    for graph in ("publication", "rmat", "community"):
+        add(f"work__bfs__{graph}__edge_data_nodup_push", work(graph, "edge_data_nodup_push"), sql_work(graph, False))
+        add(f"work__bfs__{graph}__edge_topology_push", work(graph, "edge_topology_push"), sql_work(graph, True))
+    for graph in ("publication", "rmat", "community", "hierarchy"):
+        add(f"shape__{graph}", lambda spark, d, g=graph: metrics.shape(BUILDERS[g](spark, d), g), _sql_shape(graph))
+
+    def skew(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """(layout, parts, least, most): edges of the fullest and emptiest of eight parts."""
+        return metrics.layout_skew(BUILDERS["rmat"](spark, sf_dir), 8)
 
-    add("work__sssp__publication", rounds_by_style)
+    add(
+        "layout_skew__rmat",
+        skew,
+        f"""WITH e AS MATERIALIZED (SELECT src FROM {edges_sql('rmat')}), b AS (SELECT min(src) AS low, (max(src) - min(src) + 8) // 8 AS width FROM e), p AS (SELECT 'blocked' AS layout, least((src - low) // width, 7) AS part FROM e, b UNION ALL SELECT 'cyclic', src % 8 FROM e)
+SELECT layout, CAST(count(*) AS BIGINT) AS parts, CAST(min(n) AS BIGINT) AS least, CAST(max(n) AS BIGINT) AS most FROM (SELECT layout, part, count(*) AS n FROM p GROUP BY ALL) GROUP BY layout""",
+    )
 
     # surrounding operators
     add(
@@ -382,8 +487,6 @@ SELECT model, algo, round(s, 6) AS speedup FROM g UNION ALL SELECT model, NULL,
         lambda spark, d: load(spark, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("long").alias("k")),
         "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events",
     )
-    add("cc__near_dup_star__pointer_jump", _on("near_dup_star", lambda e: baselines.cc_pointer_jump(e).frame))
-    add("profile__web", lambda spark, d: metrics.profile(BUILDERS["web"](spark, d), "web"))
 
     def days(spark: SparkSession, sf_dir: str) -> DataFrame:
         """Closed day windows of a stream over the events, read back from its sink."""
@@ -398,7 +501,11 @@ SELECT model, algo, round(s, 6) AS speedup FROM g UNION ALL SELECT model, NULL,
         q.awaitTermination()
         return spark.read.schema("day timestamp_ntz, user_id long, n long").parquet(f"{root}/out")
 
-    add("stream_days__events", days)
+    add(
+        "stream_days__events",
+        days,
+        "SELECT day, user_id, n FROM (SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, user_id, count(*) AS n FROM events GROUP BY ALL) WHERE day + INTERVAL 1 DAY <= (SELECT max(ts) FROM events)",
+    )
     return out, sql
 
 

@@ -149,6 +149,27 @@ def profile(edges: DataFrame, name: str) -> DataFrame:
     ).select(F.lit(name).alias("graph"), "vertices", "edges", "d_avg", "d_max", "pct_ge32", "pct_ge512")
 
 
+#: Bytes of an edge: two ends and a weight.
+EDGE_BYTES = 24
+
+
+def shape(edges: DataFrame, name: str, start: int = 0, sweeps: int = 2) -> DataFrame:
+    """(graph, edges, size_mb, diameter_low): the size of the edge table, and a lower bound
+    of the diameter of the component of ``start``."""
+    low = diameter_bound(edges, start, sweeps)
+    return edges.agg(F.count("*").alias("edges")).select(F.lit(name).alias("graph"), "edges", F.round(F.col("edges") * EDGE_BYTES / 1e6, 6).alias("size_mb"), F.lit(low).cast("long").alias("diameter_low"))
+
+
+def layout_skew(edges: DataFrame, parts: int) -> DataFrame:
+    """(layout, parts, least, most): edges of the emptiest and fullest part that has any,
+    with senders in ranges of ids or in turn."""
+    ends = edges.agg(F.min("src"), F.max("src")).first()
+    low, width = ends[0] or 0, max(1, -(-((ends[1] or 0) - (ends[0] or 0) + 1) // parts))
+    ways = F.array(F.struct(F.lit("blocked").alias("layout"), F.least(F.expr(f"(src - {low}L) div {width}L"), F.lit(parts - 1)).alias("part")), F.struct(F.lit("cyclic").alias("layout"), F.pmod("src", F.lit(parts)).cast("long").alias("part")))
+    sizes = edges.select(F.explode(ways).alias("w")).groupBy("w.layout", "w.part").agg(F.count("*").alias("n"))
+    return sizes.groupBy("layout").agg(F.count("*").alias("parts"), F.min("n").alias("least"), F.max("n").alias("most"))
+
+
 def diameter_bound(edges: DataFrame, start: int, sweeps: int = 2) -> int:
     """A lower bound of the diameter: from the farthest vertex again, a few times."""
     from loomgraph.operators.baselines import bfs_direction

@@ -19,7 +19,7 @@ UNDECIDED, MEMBER, OUT = 0, 1, 2
 
 def priority(v: Column) -> Column:
     """Fixed value: the order of vertices, ties by id."""
-    return F.pmod(v * 7919 + 13, F.lit(1000003))
+    return F.pmod(F.pmod(v, F.lit(1000003)) * 7919 + 13, F.lit(1000003))
 
 
 def _key(v: str) -> Column:

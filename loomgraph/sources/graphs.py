@@ -135,10 +135,11 @@ def nation_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def session_users(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Users with an event in the same hour."""
+    """Users with an event in the same hour, each with the next by id: the components of all
+    pairs with one edge less than users of an hour."""
     seen = load(spark, sf_dir, "events").select(F.date_trunc("hour", "ts").alias("hour"), "user_id").distinct()
-    other = seen.select("hour", F.col("user_id").alias("b"))
-    return symmetric(seen.select("hour", F.col("user_id").alias("a")).join(other, "hour").where("a < b"))
+    following = F.lead("user_id").over(Window.partitionBy("hour").orderBy("user_id"))
+    return symmetric(seen.select(F.col("user_id").alias("a"), following.alias("b")).where("b is not null"))
 
 
 def dialogue(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -157,17 +158,10 @@ def _long_lines(spark: SparkSession, sf_dir: str, least: int) -> DataFrame:
     return lines.select("v", F.md5(F.col("line").cast("binary")).alias("h")).distinct()
 
 
-def near_dup(spark: SparkSession, sf_dir: str, least: int = 40, most: int = 50) -> DataFrame:
-    """Documents and benchmark items that share a long line; common lines link nothing."""
-    hashed = _long_lines(spark, sf_dir, least)
-    shared = hashed.groupBy("h").agg(F.count("*").alias("n")).where((F.col("n") > 1) & (F.col("n") <= most)).select("h")
-    held = hashed.join(shared, "h")
-    return symmetric(held.select("h", F.col("v").alias("a")).join(held.select("h", F.col("v").alias("b")), "h").where("a < b"))
-
-
-def near_dup_star(spark: SparkSession, sf_dir: str, least: int = 40) -> DataFrame:
-    """As ``near_dup`` without a cap: all that hold a line hang on the smallest of them,
-    which gives the components of all pairs with one edge less than holders."""
+def near_dup(spark: SparkSession, sf_dir: str, least: int = 40) -> DataFrame:
+    """Documents and benchmark items that share a long line: all that hold a line hang on
+    the smallest of them, which gives the components of all pairs, however many hold it,
+    with one edge less than holders."""
     hashed = _long_lines(spark, sf_dir, least)
     stars = hashed.groupBy("h").agg(F.min("v").alias("b"), F.count("*").alias("n")).where("n > 1").select("h", "b")
     return symmetric(hashed.select("h", F.col("v").alias("a")).join(stars, "h"))
@@ -231,7 +225,6 @@ BUILDERS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "session_users": session_users,
     "dialogue": dialogue,
     "near_dup": near_dup,
-    "near_dup_star": near_dup_star,
     "web": web,
     "similar": similar,
 }
@@ -264,11 +257,12 @@ PAIRS_SQL = {
     "user_chain": "SELECT event_id AS a, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS b FROM events",
     "supplies": "SELECT 2 * l_partkey AS a, 2 * l_suppkey + 1 AS b FROM lineitem",
     "nation_trade": "SELECT CAST(c_nationkey AS BIGINT) AS a, CAST(s_nationkey AS BIGINT) AS b FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey",
-    "session_users": "SELECT DISTINCT x.user_id AS a, y.user_id AS b FROM events x JOIN events y ON date_trunc('hour', x.ts) = date_trunc('hour', y.ts) AND x.user_id < y.user_id",
+    "session_users": "SELECT user_id AS a, lead(user_id) OVER (PARTITION BY hour ORDER BY user_id) AS b FROM (SELECT DISTINCT date_trunc('hour', ts) AS hour, user_id FROM events)",
     "dialogue": "SELECT conv_id * 1000 + turn AS a, conv_id * 1000 + lead(turn) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations",
-    "near_dup": """WITH l AS (SELECT DISTINCT v, line FROM (SELECT v, lower(trim(unnest(string_split(text, chr(10))))) AS line FROM (SELECT doc_id AS v, text FROM documents UNION ALL SELECT item_id + 1000000, text FROM benchmark)) WHERE length(line) >= 40),
- k AS (SELECT line FROM l GROUP BY line HAVING count(*) BETWEEN 2 AND 50)
- SELECT x.v AS a, y.v AS b FROM l x JOIN l y USING (line) JOIN k USING (line) WHERE x.v < y.v""",
+    "near_dup": """WITH l AS (SELECT DISTINCT v, line FROM (SELECT v, lower(trim(unnest(string_split(text, chr(10))))) AS line FROM (SELECT doc_id AS v, text FROM documents UNION ALL SELECT item_id + 1000000, text FROM benchmark)) WHERE length(line) >= 40)
+ SELECT v AS a, min(v) OVER (PARTITION BY line) AS b FROM l""",
+    "web": """SELECT 2 * dense_rank() OVER (ORDER BY host) AS a, 2 * dense_rank() OVER (ORDER BY slug) + 1 AS b FROM (
+ SELECT host, unnest(regexp_extract_all(html, 'href="([^"]+)"', 1)) AS slug FROM (SELECT regexp_extract(url, '^[a-zA-Z][a-zA-Z0-9+.-]*://(?:[^/@]*@)?([^/:?#]+)', 1) AS host, html FROM pages) WHERE host <> '')""",
 }
 
 

@@ -222,5 +222,5 @@ def test_frequent_lines_link(spark, tmp_path):
     docs = spark.createDataFrame([(i, x, "en", "s", len(x)) for i, x in texts], "doc_id long, text string, lang string, source string, n_chars long")
     docs.write.parquet(f"{tmp_path}/documents.parquet")
     spark.createDataFrame([(5, rare)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
-    got = {r.v: r.comp for r in catalogue.queries()["cc__near_dup_star__pointer_jump"](spark, str(tmp_path)).collect()}
+    got = {r.v: r.comp for r in catalogue.queries()["cc__near_dup__pointer_jump"](spark, str(tmp_path)).collect()}
     assert got == {i: 1 for i in range(1, 71)} | {80: 80, 1_000_005: 80}
