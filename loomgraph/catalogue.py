@@ -44,6 +44,7 @@ STYLES = {
     "in_place_sweep_topology": _T.but(determinism="nondet"),
     "in_place_closure": _D.but(determinism="nondet", local_rounds=1000),
     "blocked_closure": _D.but(determinism="nondet", local_rounds=1000, layout="blocked"),
+    "int32_values": _D.but(bits=32),
     "not_persistent": _D.but(residency="nonpersistent"),
     "warp_lanes": _D.but(granularity="warp"),
     "block_lanes": _D.but(granularity="block"),
@@ -62,7 +63,7 @@ RUNS = {
     ("bfs", "rmat"): ["edge_data_nodup_push", "vertex_topology_push"],
     ("bfs", "grid"): ["blocked_closure", "edge_data_nodup_push", "edge_topology_push"],
     ("bfs", "road"): ["blocked_closure"],
-    ("sssp", "publication"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull", "in_place_sweep", "read_write_data", "strict_commits", "not_persistent", "dynamic_schedule", "blocked_layout", "cyclic_layout", "warp_lanes"],
+    ("sssp", "publication"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull", "in_place_sweep", "read_write_data", "strict_commits", "not_persistent", "dynamic_schedule", "blocked_layout", "cyclic_layout", "warp_lanes", "int32_values"],
     ("sssp", "rmat"): ["edge_data_nodup_push", "vertex_data_nodup_push"],
     ("sssp", "community"): ["edge_data_nodup_push", "vertex_topology_pull"],
     ("sssp", "grid"): ["blocked_closure"],

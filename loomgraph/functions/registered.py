@@ -28,11 +28,63 @@ def letter_values_udaf(x: pd.Series) -> list[float]:
     return [float(q) for q in np.quantile(clean, [0.5, 0.25, 0.75, 0.125, 0.875])]
 
 
+@F.udtf(returnType="src long, dst long")
+class RmatEdges:
+    """So many edges of a recursive quadrant draw (57, 19, 19, 5 in 100): directed, with
+    repeats and loops, the same for the same seed. For edges beyond what one task makes,
+    call it once for each of many seeds by a lateral join."""
+
+    def eval(self, scale: int, edges: int, seed: int) -> Iterator[tuple]:
+        rng = np.random.default_rng(seed)
+        for begin in range(0, edges, 65_536):
+            n = min(65_536, edges - begin)
+            src, dst = np.zeros(n, np.int64), np.zeros(n, np.int64)
+            for _ in range(scale):
+                x = rng.random(n)
+                src = 2 * src + (x >= 0.76)
+                dst = 2 * dst + ((x >= 0.95) | ((x >= 0.57) & (x < 0.76)))
+            yield from zip(src.tolist(), dst.tolist(), strict=True)
+
+
+@F.udtf(returnType="v long, comp long")
+class ComponentsOf:
+    """Components of the edges (src, dst) of each partition of a table argument, by one
+    forest in a task: for many small graphs side by side (PARTITION BY). A partition of more
+    than ``MOST`` edges is refused; use ``connected_components`` for large graphs. Loops name
+    a vertex; rows with a null end are left out."""
+
+    MOST = 5_000_000
+
+    def __init__(self):
+        self.up, self.rows = {}, 0
+
+    def _root(self, v: int) -> int:
+        while (above := self.up.setdefault(v, v)) != v:
+            self.up[v] = self.up[above]
+            v = above
+        return v
+
+    def eval(self, row) -> None:
+        if row["src"] is None or row["dst"] is None:
+            return
+        self.rows += 1
+        if self.rows > self.MOST:
+            raise ValueError("too many edges for one task")
+        low, high = sorted((self._root(row["src"]), self._root(row["dst"])))
+        self.up[high] = low
+
+    def terminate(self) -> Iterator[tuple]:
+        for v in list(self.up):
+            yield v, self._root(v)
+
+
 def register(spark: SparkSession) -> None:
     """Make them callable from SQL, and the generator readable."""
     from loomgraph.sources.generate import GraphGen
 
     spark.udtf.register("lanes", Lanes)
+    spark.udtf.register("rmat_edges", RmatEdges)
+    spark.udtf.register("components_of", ComponentsOf)
     spark.udf.register("letter_values", letter_values_udaf)
     spark.dataSource.register(GraphGen)
 

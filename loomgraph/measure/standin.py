@@ -9,7 +9,7 @@ from loomgraph.sources.tables import load
 
 # fixed values: directed edges of the measured graphs
 GRAPH_EDGES = {"community": 85702474, "grid": 4190208, "publication": 30491458, "rmat": 65660814, "road": 730100}
-MODELS = ("gpu", "omp_like", "threads_like")
+MODELS = ("gpu", "directives", "threads")
 ALGOS = ("CC", "MIS", "PR", "TC", "BFS", "SSSP")
 GRAPHS = ("grid", "publication", "rmat", "community", "road")
 FLAGS = {"iterate": ("vertex", "edge"), "drive": ("topology", "data"), "flow": ("push", "pull"), "update": ("rw", "rmw"), "determinism": ("det", "nondet"), "residency": ("persistent", "nonpersistent")}

@@ -63,7 +63,7 @@ def run(edges: DataFrame, kernel: Kernel, source: int | None = None, style: Styl
     try:
         with scheduled(spark, spec, graph.parts):
             state, stats = _rounds(graph, kernel, source, spec, most_rounds, vertices, commit)
-            return Result(commit.finish(state.select("v", "val")), stats)
+            return Result(commit.finish(state.select("v", F.col("val").cast("long").alias("val"))), stats)
     finally:
         commit.release()
         graph.release()
@@ -78,6 +78,8 @@ def _rounds(graph: Graph, kernel: Kernel, source, spec: StyleSpec, most_rounds,
     # not a plain copy of v, by which the state would count as dealt by val
     first = F.greatest("v", F.lit(-(2**63))) if kernel.every_vertex_starts else F.when(F.col("v") == F.lit(source), F.lit(0)).cast("long")
     start = graph.dealt(graph.vertices(vertices)).select(*graph.keys, first.alias("val"), first.isNotNull().alias("improved"), zero.alias("msgs"), zero.alias("lost"), F.lit(1).cast("long").alias("queued"))
+    if spec.bits == 32:
+        start = start.withColumn("val", F.col("val").cast("int"))
     state, c = commit(start, _counted())
     n, size, stats = c["n"], c["i"], []
     limit = most_rounds or n + 1
@@ -106,7 +108,8 @@ def _messages(graph: Graph, kernel: Kernel, state: DataFrame, frontier: DataFram
         # pull: all that a neighbour of the frontier could take, its own edges being together
         near = graph.carry(frontier.select(*graph.keys).distinct(), size).select(F.col("dst").alias("v"))
         sent = graph.carry(whole, n, only=near)
-    return sent.select(F.col("dst").alias("v"), kernel.message(F.col("val"), F.col("w")).alias("cand"), F.col("src").alias("via"))
+    cand = kernel.message(F.col("val"), F.col("w"))
+    return sent.select(F.col("dst").alias("v"), (cand.cast("int") if spec.bits == 32 else cand).alias("cand"), F.col("src").alias("via"))
 
 
 def _combined(msgs: DataFrame, graph: Graph, state: DataFrame, n: int, spec: StyleSpec, turn: int) -> DataFrame:
@@ -289,6 +292,18 @@ def _closures(graph: Graph, kernel: Kernel, state: DataFrame, spec: StyleSpec, c
     raise NotConverged(f"{kernel.name}: {limit} rounds")
 
 
+def round_plan(edges: DataFrame, kernel: Kernel, source: int | None, spec: StyleSpec) -> DataFrame:
+    """The state after one round from the start, not yet run: its plan is that of any round."""
+    graph, commit = Graph(edges, spec, undirected=kernel.every_vertex_starts), Commits(spec.but(visibility="strict"))
+    with scheduled(edges.sparkSession, spec, graph.parts):
+        zero = F.lit(0).cast("long")
+        first = F.greatest("v", F.lit(-(2**63))) if kernel.every_vertex_starts else F.when(F.col("v") == F.lit(source), F.lit(0)).cast("long")
+        start = graph.dealt(graph.vertices()).select(*graph.keys, first.alias("val"), first.isNotNull().alias("improved"), zero.alias("msgs"), zero.alias("lost"), F.lit(1).cast("long").alias("queued"))
+        state, c = commit(start, _counted())
+        msgs = _messages(graph, kernel, state, state.where("improved").select(*graph.keys, "val"), c["n"], c["i"], spec)
+        return _applied(graph, state, _combined(msgs, graph, state, c["n"], spec, 1), c["n"])
+
+
 # ---- the three algorithms
 
 

@@ -80,6 +80,8 @@ class StyleSpec:
     #: Local relaxations in a partition before messages leave it (in-place style); blocks of a sweep.
     local_rounds: int = 0
     blocks: int = 4
+    #: Width of values (hops, distances, labels); an overflow is an error.
+    bits: int = 64
     #: Parts of a closure, at least; large graphs have more.
     closure_parts: int | None = None
     #: Rows of a worklist with repeats for each vertex, on average, above which repeats are

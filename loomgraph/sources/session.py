@@ -15,14 +15,17 @@ _SHIPPED = "loomgraph.shipped"
 def scratch_root(spark: SparkSession) -> str:
     """The shared folder for checkpoints and intermediate tables.
 
-    On a cluster the folder is named by ``spark.checkpoint.dir``. Only where that
-    setting is absent (tests, a laptop) one is chosen here.
+    On a cluster the folder is named by ``spark.checkpoint.dir``; a cluster that names none
+    is an error, as its machines don't share their own folders. Only where driver and
+    executors are one process (tests, a laptop) one is chosen here.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     context = spark.sparkContext
     if not named:
         named = context._jsc.sc().getCheckpointDir()
         named = named.get() if named.isDefined() else None
+    if not named and not context.master.startswith("local[") and context.master != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the cluster shares")
     if not named:
         named = "file:///tmp/checkpoints/loomgraph-" + uuid.uuid4().hex
     if not context._jsc.sc().getCheckpointDir().isDefined():
@@ -41,9 +44,26 @@ def stored(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{scratch_root(spark).rstrip('/')}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _STORED.setdefault(spark.sparkContext.applicationId, []).append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Tables in the shared folder, by application.
+_STORED: dict[str, list[str]] = {}
+
+
+def forget(spark: SparkSession) -> int:
+    """Delete all tables that ``stored`` wrote for this application, and tell how many. To be
+    called when no result that reads them is needed any longer. Checkpoints go by Spark's own
+    cleaner (``spark.cleaner.referenceTracking.cleanCheckpoints``)."""
+    paths = _STORED.pop(spark.sparkContext.applicationId, [])
+    jvm = spark._jvm
+    for path in paths:
+        at = jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    return len(paths)
+
+
 def ship(spark: SparkSession) -> SparkSession:
     """Make this package importable in the Python workers of every executor.
 

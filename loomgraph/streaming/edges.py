@@ -42,6 +42,19 @@ def within_interval(left: DataFrame, right: DataFrame, reach: str = "10 minutes"
     return a.join(b, cond).drop("r_user")
 
 
+def with_attributes(stream: DataFrame, attributes: DataFrame, key: str = "user_id") -> DataFrame:
+    """Each row of a stream beside what a static table holds of its key; rows without any
+    stay. The table is read anew in each batch, and broadcast only if Spark's own bound of
+    size allows."""
+    return stream.join(attributes, key, "left")
+
+
+def late_rows(query) -> int:
+    """Rows that came after the watermark and were left out, over the batches that the query
+    still remembers."""
+    return sum(int(op["numRowsDroppedByWatermark"]) for p in query.recentProgress for op in p["stateOperators"])
+
+
 #: The state store that keeps several kinds of state apart.
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 

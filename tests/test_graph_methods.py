@@ -2,11 +2,12 @@
 
 import random
 
+import numpy as np
 import pytest
 
 from loomgraph.catalogue import STYLES
 from loomgraph.operators import baselines as B
-from loomgraph.operators import monotone
+from loomgraph.operators import monotone, vectorised
 from loomgraph.operators.mis import colouring, maximal_independent_set
 from loomgraph.operators.monotone import IllegalStyle, NotConverged, bfs, bfs_tree, connected_components, sssp
 from loomgraph.operators.pagerank import pagerank
@@ -58,11 +59,12 @@ def test_set_and_ranks(spark, mixed):
     vertex = StyleSpec(iterate="vertex", drive="topology", worklist=None)
     for spec in (vertex, vertex.but(flow="pull"), vertex.but(granularity="warp")):
         assert _dict(pagerank(mixed, rounds=10, numeric="fixed", style=spec).frame) == ranks
-    doubles = _dict(pagerank(mixed, tol=1e-10).frame)
-    swept = _dict(pagerank(mixed, tol=1e-10, style=vertex.but(flow="pull", determinism="nondet")).frame)
+    doubles = _dict(pagerank(mixed, damping=0.4, tol=1e-8).frame)
+    swept = _dict(pagerank(mixed, damping=0.4, tol=1e-8, style=vertex.but(flow="pull", determinism="nondet")).frame)
     assert abs(sum(doubles.values()) - 1) < 1e-6
     assert all(abs(doubles[v] - swept[v]) < 1e-6 for v in doubles)
-    assert all(abs(doubles[v] - ranks[v] / 1e12) < 0.05 for v in ranks)
+    tenth = _dict(pagerank(mixed, rounds=10).frame)
+    assert all(abs(tenth[v] - ranks[v] / 1e12) < 1e-8 for v in ranks)
 
 
 def test_triangles_and_sums(spark, mixed):
@@ -146,6 +148,39 @@ def test_raw_edges(spark, monkeypatch, parts):
     assert _dict(connected_components(raw, vertices=alone).frame)[9] == 9
 
 
+def test_arrow_model(spark, mixed, monkeypatch):
+    """Partition-local rounds give the same, in one part and in several, raw edges included."""
+    monkeypatch.setattr(vectorised, "PART_EDGES", 60)
+    want = {"bfs": B.serial_bfs(mixed, 0), "sssp": B.serial_sssp(mixed, 0), "cc": B.serial_cc(mixed), "mis": B.serial_mis(mixed), "pr": B.serial_pagerank(mixed)}
+    for algo, answer in want.items():
+        assert _dict(vectorised.run(algo, mixed).frame) == answer, algo
+    assert vectorised.run("tc", mixed).frame.first()[0] == B.serial_tc(mixed)
+    raw = _raw(spark)
+    assert _dict(vectorised.run("sssp", raw, 1).frame) == {1: 0, 2: 3, 3: 4}
+    assert _dict(vectorised.run("cc", raw).frame) == {1: 1, 2: 1, 3: 1, 4: 1, 5: 5, 6: 5}
+    assert vectorised.run("tc", raw).frame.first()[0] == 2
+    # equal priorities: ids that differ by the modulus
+    twins = edges_of(spark, [(5, 5 + 1000003), (5 + 1000003, 5 + 2 * 1000003), (7, 5)])
+    assert _dict(vectorised.run("mis", twins).frame) == _dict(maximal_independent_set(twins).frame) == B.serial_mis(twins)
+
+
+def test_closed_by_hand():
+    ids = np.array([1, 2, 3])
+    never = np.iinfo(np.int64).max
+    val, open_, relaxed, far, cand = monotone.closed(ids, np.array([0, never, never]), np.array([True, False, False]), np.array([1, 2, 3, 3]), np.array([2, 3, 9, 9]), np.array([5, 1, 4, 2]), 100)
+    assert val.tolist() == [0, 5, 6] and not open_.any() and relaxed == 2
+    assert far.tolist() == [9] and cand.tolist() == [8]
+    val, open_, *_ = monotone.closed(ids, np.array([0, never, never]), np.array([True, False, False]), np.array([1, 2]), np.array([2, 3]), np.array([5, 1]), 1)
+    assert val.tolist() == [0, 5, never] and open_.tolist() == [False, True, False]
+
+
+def test_narrow_values(spark, mixed):
+    assert _dict(sssp(mixed, 0, STYLES["int32_values"]).frame) == B.serial_sssp(mixed, 0)
+    far = edges_of(spark, [(0, 1), (1, 2)], [2**31 - 2, 5])
+    with pytest.raises(Exception, match="(?i)overflow"):
+        sssp(far, 0, STYLES["int32_values"]).frame.collect()
+
+
 def test_sinks_give_to_all(spark):
     raw = spark.createDataFrame([(1, 2, 1), (3, 2, 1), (1, 3, 1), (3, 3, 1), (None, 1, 1)], "src long, dst long, w long")
     vertex = StyleSpec(iterate="vertex", drive="topology", worklist=None)

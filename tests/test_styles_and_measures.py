@@ -217,3 +217,71 @@ def test_scratch_is_the_session_s(spark):
 def test_graphs_of_texts(spark, sf_tiny, name):
     edges = BUILDERS[name](spark, sf_tiny)
     assert edges.count() > 0 and edges.where("src = dst").count() == 0
+
+
+def test_explain(spark):
+    from loomgraph.plans.explain import explain_style
+
+    star = _star(spark)
+    push = explain_style(star, "cc", StyleSpec(drive="topology", worklist=None))
+    assert "ShuffledHashJoin" in push and "partial_min" in push
+    assert "collect_list" in explain_style(star, "tc")
+    with pytest.raises(ValueError):
+        explain_style(star, "mis")
+
+
+def test_table_functions(spark):
+    from loomgraph.functions.registered import register
+
+    register(spark)
+    got = spark.sql("SELECT * FROM rmat_edges(5, 400, 7)").collect()
+    assert len(got) == 400 and got == spark.sql("SELECT * FROM rmat_edges(5, 400, 7)").collect()
+    assert all(0 <= r.src < 32 and 0 <= r.dst < 32 for r in got)
+    assert sum(r.src < 16 and r.dst < 16 for r in got) > 180
+    many = spark.sql("SELECT s.id, e.src, e.dst FROM range(3) s, LATERAL rmat_edges(4, 10, CAST(s.id AS INT)) e")
+    assert many.count() == 30
+    rows = [("a", 1, 2), ("a", 2, 3), ("a", 5, 5), ("b", 3, 4), ("b", None, 4)]
+    spark.createDataFrame(rows, "g string, src long, dst long").createOrReplaceTempView("loom_pairs")
+    got = spark.sql("SELECT * FROM components_of(TABLE(loom_pairs) PARTITION BY g)").collect()
+    assert sorted(map(tuple, got)) == [(1, 1), (2, 1), (3, 1), (3, 3), (4, 3), (5, 5)]
+
+
+def test_stream_beside_a_table_and_late_rows(spark, sf_tiny, tmp_path):
+    from loomgraph.streaming import edges as stream
+
+    events = spark.read.parquet(f"{sf_tiny}/events.parquet")
+    half = events.selectExpr("percentile_approx(unix_micros(cast(ts as timestamp)), 0.5)").first()[0]
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
+    # the later half first, so that the earlier half comes after the watermark
+    for name, part in (("a", events.where(at >= half)), ("b", events.where(at < half))):
+        part.coalesce(1).write.parquet(f"{tmp_path}/{name}")
+    users = events.select("user_id").distinct().where("user_id % 2 = 0").withColumn("even", F.lit(True))
+    source = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path / "a")).withColumn("ts", F.col("ts").cast("timestamp"))
+    beside = stream.with_attributes(source, users).writeStream.format("memory").queryName("loom_beside").trigger(availableNow=True).start()
+    beside.awaitTermination()
+    got = spark.table("loom_beside")
+    assert got.count() == events.where(at >= half).count() and got.where("even is null").count() == got.where("user_id % 2 <> 0").count()
+
+    def run(folder, state):
+        rows = stream.interactions(spark.readStream.schema(events.schema).parquet(folder).withColumn("ts", F.col("ts").cast("timestamp")), late="0 seconds")
+        query = rows.writeStream.format("noop").outputMode("append").option("checkpointLocation", state).trigger(availableNow=True).start()
+        query.awaitTermination()
+        return stream.late_rows(query)
+
+    import shutil
+
+    whole = tmp_path / "in"
+    shutil.copytree(tmp_path / "a", whole)
+    assert run(str(whole), str(tmp_path / "state")) == 0
+    for f in (tmp_path / "b").glob("*.parquet"):
+        shutil.copy(f, whole / f"late-{f.name}")
+    assert run(str(whole), str(tmp_path / "state")) > 0
+
+
+def test_stored_tables_are_forgotten(spark):
+    from loomgraph.sources import session
+
+    df = session.stored(spark.range(5), "forgotten")
+    assert df.count() == 5 and session.forget(spark) >= 1
+    with pytest.raises(Exception):  # noqa: B017
+        df.count()
