@@ -60,7 +60,7 @@ STYLES = {
 RUNS = {
     ("bfs", "publication"): list(STYLES),
     ("bfs", "community"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_nodup_pull", "warp_lanes", "block_lanes"],
-    ("bfs", "rmat"): ["edge_data_nodup_push", "vertex_topology_push"],
+    ("bfs", "rmat"): ["edge_data_nodup_push", "edge_data_nodup_pull", "vertex_topology_push"],
     ("bfs", "grid"): ["blocked_closure", "edge_data_nodup_push", "edge_topology_push"],
     ("bfs", "road"): ["blocked_closure"],
     ("sssp", "publication"): ["edge_topology_push", "edge_data_nodup_push", "edge_data_dup_push", "edge_data_nodup_pull", "in_place_sweep", "read_write_data", "strict_commits", "not_persistent", "dynamic_schedule", "blocked_layout", "cyclic_layout", "warp_lanes", "int32_values"],
@@ -267,6 +267,8 @@ def _graph_queries() -> tuple[dict[str, Query], dict[str, str]]:
     base = {
         ("sssp", "publication", "priority"): lambda e: baselines.sssp_priority(e, 0).frame,
         ("sssp", "publication", "flagged"): lambda e: baselines.sssp_flagged(e, 0).frame,
+        ("cc", "rmat", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
+        ("cc", "road", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
         ("cc", "user_chain", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
         ("cc", "near_dup", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
         ("cc", "dialogue", "pointer_jump"): lambda e: baselines.cc_pointer_jump(e).frame,
