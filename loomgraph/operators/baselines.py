@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from loomgraph.operators import monotone
 from loomgraph.operators.mis import priority  # noqa: F401  (the fixed order of the serial set)
 from loomgraph.operators.monotone import NotConverged
-from loomgraph.plans.rounds import Commits, Result, RoundStat
+from loomgraph.plans.rounds import Commits, Graph, Result, RoundStat, scheduled, small
 from loomgraph.plans.styles import StyleSpec
 from loomgraph.sources.graphs import checked
 from loomgraph.sources.session import durable
@@ -200,47 +200,66 @@ def pagerank_dedup(df: DataFrame, src: str, dst: str, **more) -> Result:
 
 def cc_pointer_jump(edges: DataFrame, most: int = 100) -> Result:
     """Components by hooking to the smallest neighbouring label and halving the paths to
-    the roots: rounds grow with the logarithm of the vertices, not with the diameter."""
-    edges = durable(checked(edges).select("src", "dst"))
-    commit = Commits(StyleSpec())
-    state = commit(edges.select(F.col("src").alias("v")).distinct().select("v", F.col("v").alias("comp")))
-    stats, n = [], state.count()
-    for turn in range(1, most + 1):
-        of_src = state.select(F.col("v").alias("src"), F.col("comp").alias("c"))
-        of_dst = state.select(F.col("v").alias("dst"), F.col("comp").alias("d"))
-        # the smaller label on an edge hooks the root of the larger one
-        hooks = edges.join(of_src, "src").join(of_dst, "dst").where("c < d").groupBy(F.col("d").alias("comp")).agg(F.min("c").alias("to"))
-        hooked = commit(state.join(hooks, "comp", "left").select("v", F.least("comp", F.coalesce("to", "comp")).alias("comp")))
-        jump = hooked.select(F.col("v").alias("comp"), F.col("comp").alias("up"))
-        after = commit(hooked.join(jump, "comp", "left").select("v", F.coalesce("up", "comp").alias("comp")))
-        moved = after.join(state.select("v", F.col("comp").alias("was")), "v").where("comp <> was").count()
-        stats.append(RoundStat(turn, n, 0, moved))
-        state = after
-        if not moved:
-            return Result(commit.finish(state), stats)
-    raise NotConverged("cc_pointer_jump")
+    the roots: rounds grow with the logarithm of the vertices, not with the diameter.
+
+    Only sums by vertex or label are shuffled, never the edges. Joins by label are planned
+    as they run, so that the rows of a giant component are split. Raw edges are treated as
+    in ``connected_components``."""
+    spec, spark = StyleSpec(), edges.sparkSession
+    graph, commit = Graph(edges, spec, undirected=True), Commits(spec)
+    try:
+        with scheduled(spark, spec, graph.parts):
+            state, c = commit(graph.dealt(graph.vertices()).select("v", F.greatest("v", F.lit(-(2**63))).alias("comp")), {"n": F.count("*")})
+        n, stats = c["n"], []
+        for turn in range(1, most + 1):
+            with scheduled(spark, spec, graph.parts):
+                low = graph.carry(state.select("v", "comp"), n).groupBy(F.col("dst").alias("v")).agg(F.min("comp").alias("low"))
+                near = commit(graph.beside(state.select("v", "comp"), low, n))
+            with scheduled(spark, spec.but(schedule="dynamic"), graph.parts):
+                # the smallest label beside any member of a label hooks the root of that label
+                hooks = near.where("low < comp").groupBy("comp").agg(F.min("low").alias("to"))
+                hooked = commit(near.join(hooks, "comp", "left").select("v", F.col("comp").alias("was"), F.least("comp", F.coalesce("to", "comp")).alias("comp")))
+                jump = hooked.select(F.col("v").alias("comp"), F.col("comp").alias("up"))
+                state, c = commit(hooked.join(jump, "comp", "left").select("v", "was", F.coalesce("up", "comp").alias("comp")), {"moved": F.count_if(F.col("comp") != F.col("was"))})
+            stats.append(RoundStat(turn, n, graph.rows, c["moved"]))
+            if not c["moved"]:
+                return Result(commit.finish(state.select("v", "comp")), stats)
+        raise NotConverged("cc_pointer_jump")
+    finally:
+        commit.release()
+        graph.release()
 
 
 def bfs_direction(edges: DataFrame, source: int, ratio: float = 0.05, most: int = 1_000_000) -> Result:
-    """Push while the frontier is small; pull for the unreached when it is large."""
-    edges = durable(checked(edges).select("src", "dst"))
-    commit = Commits(StyleSpec())
-    v = edges.select(F.col("src").alias("v")).distinct()
-    state = commit(v.select("v", F.when(F.col("v") == F.lit(source), F.lit(0)).cast("long").alias("dist")))
-    n, stats, size = state.count(), [], 1
-    for turn in range(1, most + 1):
-        front = state.where(F.col("dist") == turn - 1)
-        if size <= ratio * n:
-            hit = edges.join(F.broadcast(front.select(F.col("v").alias("src"))) if size <= 100_000 else front.select(F.col("v").alias("src")), "src").select(F.col("dst").alias("v")).distinct()
-        else:
-            open_ = edges.join(state.where("dist is null").select(F.col("v").alias("dst")), "dst")
-            hit = open_.join(front.select(F.col("v").alias("src")), "src", "left_semi").select(F.col("dst").alias("v")).distinct()
-        state = commit(state.join(hit.withColumn("hit", F.lit(True)), "v", "left").select("v", F.when(F.col("dist").isNull() & F.col("hit"), F.lit(turn)).otherwise(F.col("dist")).cast("long").alias("dist")))
-        size = state.where(F.col("dist") == turn).count()
-        stats.append(RoundStat(turn, size, 0, size))
-        if not size:
-            return Result(commit.finish(state.where("dist is not null")), stats)
-    raise NotConverged("bfs_direction")
+    """Push while the frontier is small; pull for the unreached when it is large. Edges are
+    dealt by sender; as both directions are there, the unreached find their neighbours in
+    the same rows. A table that lacks some directions is walked both ways."""
+    spec, spark = StyleSpec(), edges.sparkSession
+    graph, commit = Graph(edges, spec, undirected=True), Commits(spec)
+    try:
+        with scheduled(spark, spec, graph.parts):
+            first = F.when(F.col("v") == F.lit(source), F.lit(0)).cast("long")
+            state, c = commit(graph.dealt(graph.vertices()).select("v", first.alias("dist")), {"n": F.count("*"), "size": F.count_if(F.col("v") == F.lit(source))})
+            n, size, open_, stats = c["n"], c["size"], c["n"] - c["size"], []
+            for turn in range(1, most + 1):
+                if not size:
+                    return Result(commit.finish(state.where("dist is not null")), stats)
+                front = state.where(F.col("dist") == turn - 1).select("v")
+                if size <= ratio * n:
+                    hit = graph.carry(front, size).select(F.col("dst").alias("v")).groupBy("v").agg(F.count("*").alias("n"))
+                else:
+                    # the edges of the unreached, of which those that end in the frontier tell
+                    ends = graph.carry(state.where("dist is null").select("v"), open_)
+                    hit = ends.join(small(front.withColumnRenamed("v", "dst"), size), "dst", "left_semi").select(F.col("src").alias("v")).groupBy("v").agg(F.count("*").alias("n"))
+                found = F.col("dist").isNull() & F.col("n").isNotNull()
+                state, c = commit(graph.beside(state, hit, n).select("v", F.when(found, F.lit(turn)).otherwise(F.col("dist")).cast("long").alias("dist")), {"size": F.count_if(F.col("dist") == turn)})
+                size = c["size"]
+                open_ -= size
+                stats.append(RoundStat(turn, size, 0, size))
+        raise NotConverged("bfs_direction")
+    finally:
+        commit.release()
+        graph.release()
 
 
 def recursive_levels(edges: DataFrame, roots: list[int], deepest: int = 20) -> DataFrame:

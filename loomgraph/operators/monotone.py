@@ -58,7 +58,7 @@ def run(edges: DataFrame, kernel: Kernel, source: int | None = None, style: Styl
     if against:
         raise IllegalStyle("; ".join(against))
     spark = ship(edges.sparkSession)
-    graph = Graph(edges if kernel.step != "weight" else edges.where("w is not null"), spec, undirected=kernel.every_vertex_starts)
+    graph = Graph(edges if kernel.step != "weight" else edges.where("w is not null"), spec, undirected=kernel.every_vertex_starts, weights=kernel.step == "weight")
     commit = Commits(spec)
     try:
         with scheduled(spark, spec, graph.parts):
@@ -294,7 +294,7 @@ def _closures(graph: Graph, kernel: Kernel, state: DataFrame, spec: StyleSpec, c
 
 def round_plan(edges: DataFrame, kernel: Kernel, source: int | None, spec: StyleSpec) -> DataFrame:
     """The state after one round from the start, not yet run: its plan is that of any round."""
-    graph, commit = Graph(edges, spec, undirected=kernel.every_vertex_starts), Commits(spec.but(visibility="strict"))
+    graph, commit = Graph(edges, spec, undirected=kernel.every_vertex_starts, weights=kernel.step == "weight"), Commits(spec.but(visibility="strict"))
     with scheduled(edges.sparkSession, spec, graph.parts):
         zero = F.lit(0).cast("long")
         first = F.greatest("v", F.lit(-(2**63))) if kernel.every_vertex_starts else F.when(F.col("v") == F.lit(source), F.lit(0)).cast("long")

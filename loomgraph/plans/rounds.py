@@ -92,12 +92,15 @@ class Graph:
     Loops and edges with a null end are left out. Where an undirected method meets a table
     that lacks the other direction of some edges (told by sums of hashes), they are added;
     of edges that then are parallel the lightest stays. ``symmetric`` tells what was given.
+    Weights are read only where a method needs them.
     """
 
-    def __init__(self, edges: DataFrame, spec: StyleSpec, undirected: bool = False):
+    def __init__(self, edges: DataFrame, spec: StyleSpec, undirected: bool = False, weights: bool = False):
         self.spec, self.spark, self.held = spec, edges.sparkSession, []
         self.persistent = spec.residency != "nonpersistent"
         raw = checked(edges)
+        if not weights:
+            raw = raw.withColumn("w", F.lit(1).cast("long"))
         if self.persistent:
             raw = self.keep(raw)
         there, back = (F.sum(F.pmod(F.xxhash64(a, b), F.lit(1 << 20))) for a, b in (("src", "dst"), ("dst", "src")))

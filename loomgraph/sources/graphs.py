@@ -22,7 +22,8 @@ class GraphSchemaError(ValueError):
 
 def weight(a: Column, b: Column) -> Column:
     """A positive symmetric weight that every engine computes alike."""
-    return (F.lit(1) + (F.lit(31) * F.least(a, b) + F.lit(17) * F.greatest(a, b)) % 100).cast("long")
+    low, high = F.pmod(F.least(a, b), F.lit(100)), F.pmod(F.greatest(a, b), F.lit(100))
+    return (F.lit(1) + (F.lit(31) * low + F.lit(17) * high) % 100).cast("long")
 
 
 def checked(edges: DataFrame) -> DataFrame:

@@ -131,6 +131,19 @@ def test_run_log(spark, sf_tiny):
     assert metrics.throughput(log).where("geps <= 0").count() == 0
 
 
+def test_models_and_measured_speedup(spark, sf_tiny):
+    """Programs of all models against measured baselines; no baseline gives null."""
+    from loomgraph.measure.runner import base_log, measured_speedup
+
+    graphs = {"nation_trade": BUILDERS["nation_trade"](spark, sf_tiny).persist()}
+    programs = [(a, m, default_spec(a)) for a in ("tc", "mis") for m in ("sql", "arrow", "sql_static")]
+    log = run_matrix(spark, programs, graphs, reps=1, check=lambda algo, name, df: df.count() > 0)
+    assert log.count() == 6 and log.where("not verified").count() == 0
+    rows = {(r.model, r.algo): r.speedup for r in measured_speedup(log, base_log(spark, graphs, ["tc", "mis"], reps=1)).collect()}
+    assert set(rows) == {(m, a) for m in ("sql", "arrow", "sql_static") for a in ("tc", "mis", None)}
+    assert all((v is None) == (a == "mis") for (_, a), v in rows.items())
+
+
 def test_diameter(spark):
     assert metrics.diameter_bound(generate.make_path(spark, 12), 5) == 11
 
