@@ -89,13 +89,22 @@ def rmat(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Recursive quadrant draw (57, 19, 19, 5 in 100) from line item keys."""
     items = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", F.col("l_linenumber").cast("long").alias("l_linenumber"))
     scale = round(math.log2(max(8, items.count()) / 8))
-    a, b = F.lit(0).cast("long"), F.lit(0).cast("long")
-    for k in range(scale):
-        h = (F.col("l_orderkey") * (7919 + 62 * k) + F.col("l_linenumber") * (104729 + 977 * k) + F.col("l_partkey") * (37 * k * k + 11)) % 1000003
-        x = (h * (13 * k + 17) % 1000003) % 100
-        a = a + F.when(x >= 76, F.lit(1 << k)).otherwise(F.lit(0))
-        b = b + F.when((x >= 95) | ((x >= 57) & (x < 76)), F.lit(1 << k)).otherwise(F.lit(0))
-    return symmetric(items.select(a.alias("a"), b.alias("b")))
+    order, line, part = F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey")
+
+    def draw(k: Column) -> Column:
+        h = (order * (7919 + 62 * k) + line * (104729 + 977 * k) + part * (37 * k * k + 11)) % 1000003
+        return (h * (13 * k + 17) % 1000003) % 100
+
+    def bits(hit: Callable[[Column], Column]) -> Column:
+        """A number with a bit for each level whose draw is a hit."""
+        bit = lambda x, k: F.when(hit(x), F.call_function("shiftleft", F.lit(1).cast("long"), k)).otherwise(F.lit(0).cast("long"))
+        return F.aggregate(F.transform(F.col("draws"), bit), F.lit(0).cast("long"), lambda total, x: total + x)
+
+    levels = F.sequence(F.lit(0).cast("long"), F.lit(scale - 1).cast("long"))
+    ends = F.struct(bits(lambda x: x >= 76).alias("a"), bits(lambda x: (x >= 95) | ((x >= 57) & (x < 76))).alias("b"))
+    # a loop over levels and a generator keep the plan's code small: unrolled and copied into
+    # each use it outgrows what can be compiled
+    return symmetric(items.select(F.transform(levels, draw).alias("draws")).select(F.inline(F.array(ends))))
 
 
 def community(spark: SparkSession, sf_dir: str) -> DataFrame:
