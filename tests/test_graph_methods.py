@@ -259,3 +259,17 @@ def test_frequent_lines_link(spark, tmp_path):
     spark.createDataFrame([(5, rare)], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     got = {r.v: r.comp for r in catalogue.queries()["cc__near_dup__pointer_jump"](spark, str(tmp_path)).collect()}
     assert got == {i: 1 for i in range(1, 71)} | {80: 80, 1_000_005: 80}
+
+
+def test_single_task_sums_of_many_rows(spark, monkeypatch):
+    from loomgraph.operators import reduce
+
+    monkeypatch.setattr(reduce, "SERIAL_ROWS", 100)
+    monkeypatch.setattr(reduce, "RUN_BITS", 4)
+    df = spark.range(0, 5000, 1, 3).selectExpr("id - 7 AS x", "id / 2 AS y", "CAST(NULL AS LONG) AS z")
+    for style in ("global", "critical"):
+        assert scalar_sum(df, "x", style) == sum(range(5000)) - 7 * 5000
+        assert scalar_sum(df, "y", style) == sum(range(5000)) / 2
+        assert scalar_sum(df, "z", style) == 0
+    # the single task reads a run for sixteen rows, not the rows
+    assert reduce._runs(df.selectExpr("CAST(x AS DECIMAL(38,0)) AS x")).count() <= 5000 // 16 + 3
