@@ -7,7 +7,7 @@ import pytest
 
 from loomgraph.catalogue import STYLES
 from loomgraph.operators import baselines as B
-from loomgraph.operators import monotone, vectorised
+from loomgraph.operators import coloured, monotone, triangles, vectorised
 from loomgraph.operators.mis import colouring, maximal_independent_set
 from loomgraph.operators.monotone import IllegalStyle, NotConverged, bfs, bfs_tree, connected_components, sssp
 from loomgraph.operators.pagerank import pagerank
@@ -273,3 +273,20 @@ def test_single_task_sums_of_many_rows(spark, monkeypatch):
         assert scalar_sum(df, "z", style) == 0
     # the single task reads a run for sixteen rows, not the rows
     assert reduce._runs(df.selectExpr("CAST(x AS DECIMAL(38,0)) AS x")).count() <= 5000 // 16 + 3
+
+
+def test_triangles_in_trios(spark, mixed, monkeypatch):
+    """Several colours, waves, packs and steps give what joined lists do, in every style."""
+    want = B.serial_tc(mixed)
+    assert want > 0
+    for name, value in (("PACK_EDGES", 50), ("TRIO_EDGES", 40), ("WAVE_EDGES", 300), ("STEP", 7), ("BLOCK", 11)):
+        monkeypatch.setattr(coloured, name, value)
+    monkeypatch.setattr(triangles, "TABLE_EDGES", 10)
+    base = default_spec("tc")
+    for spec in (base, base.but(iterate="vertex"), base.but(granularity="block"), base.but(layout="blocked", schedule=None), base.but(layout="cyclic", schedule=None), base.but(visibility="strict"), base.but(residency="nonpersistent"), base.but(schedule="dynamic")):
+        for orient in ("degree", "id"):
+            assert triangle_count(mixed, spec, orient).frame.first()[0] == want, (spec, orient)
+    assert vectorised.run("tc", mixed).frame.first()[0] == want
+    assert triangle_count(_raw(spark)).frame.first()[0] == 2
+    far = edges_of(spark, [(-(2**62), 2**62), (2**62, 5), (5, -(2**62))])
+    assert triangle_count(far).frame.first()[0] == 1
