@@ -275,6 +275,18 @@ def test_single_task_sums_of_many_rows(spark, monkeypatch):
     assert reduce._runs(df.selectExpr("CAST(x AS DECIMAL(38,0)) AS x")).count() <= 5000 // 16 + 3
 
 
+def test_components_of_a_long_part_at_once():
+    """A path whose vertices lie in no order: hop by hop a value needs as many steps as it is long."""
+    n, rng = 5000, np.random.default_rng(3)
+    way = rng.permutation(n)
+    a, b = np.concatenate([way[:-1], way[1:]]), np.concatenate([way[1:], way[:-1]])
+    ids, every = np.arange(n), np.ones(n, bool)
+    src, dst = np.append(a, 4), np.append(b, n + 7)
+    val, open_, relaxed, far, cand = monotone.closed(ids, ids, every, src, dst, np.zeros(len(src), np.int64), 1000, alike=True)
+    assert not val.any() and not open_.any() and relaxed == len(a)
+    assert far.tolist() == [n + 7] and cand.tolist() == [0]
+
+
 def test_triangles_in_trios(spark, mixed, monkeypatch):
     """Several colours, waves, packs and steps give what joined lists do, in every style."""
     want = B.serial_tc(mixed)
