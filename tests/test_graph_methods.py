@@ -13,7 +13,7 @@ from loomgraph.operators.monotone import IllegalStyle, NotConverged, bfs, bfs_tr
 from loomgraph.operators.pagerank import pagerank
 from loomgraph.operators.reduce import scalar_sum
 from loomgraph.operators.triangles import triangle_count
-from loomgraph.plans import rounds
+from loomgraph.plans import packed, rounds
 from loomgraph.plans.styles import AXES, StyleSpec, default_spec
 from loomgraph.sources.graphs import BUILDERS, GraphSchemaError, checked, from_edges
 
@@ -302,3 +302,35 @@ def test_triangles_in_trios(spark, mixed, monkeypatch):
     assert triangle_count(_raw(spark)).frame.first()[0] == 2
     far = edges_of(spark, [(-(2**62), 2**62), (2**62, 5), (5, -(2**62))])
     assert triangle_count(far).frame.first()[0] == 1
+
+
+@pytest.fixture
+def many(monkeypatch):
+    """Every graph counts as large, and has many parts, runs and chunks."""
+    for name, value in (("LARGE_BYTES", -1), ("LARGE_EDGES", 0), ("PACK_EDGES", 60), ("PART_EDGES", 50), ("CHUNK_EDGES", 10)):
+        monkeypatch.setattr(packed, name, value)
+
+
+def _far(spark):
+    """Ids at the ends of their range, one direction of some edges, loops and nulls."""
+    rows = [(-(2**62), 2**62, 3), (2**62, -(2**62), 3), (2**62, 5, 2), (5, 0, 4), (0, 5, 4), (7, 7, 1), (None, 3, 1), (0, 9, 1)]
+    return spark.createDataFrame(rows, "src long, dst long, w long")
+
+
+_VERTEX = StyleSpec(iterate="vertex", drive="topology", worklist=None)
+
+
+@pytest.mark.parametrize("spec", [_VERTEX, _VERTEX.but(granularity="warp"), _VERTEX.but(granularity="block", flow="pull"), _VERTEX.but(flow="pull", residency="nonpersistent"), _VERTEX.but(schedule="dynamic"), _VERTEX.but(layout="blocked", schedule=None)])
+def test_ranks_on_packed_edges(spark, mixed, many, monkeypatch, spec):
+    monkeypatch.setattr("loomgraph.operators.pagerank.Graph", None)  # edges aren't kept as rows
+    assert _dict(pagerank(mixed, rounds=3, numeric="fixed", style=spec).frame) == B.serial_pagerank(mixed, 3)
+
+
+def test_packed_ranks_with_sinks_equal_plain_ones(spark, monkeypatch):
+    want = _dict(pagerank(_far(spark), rounds=3, numeric="fixed").frame)
+    monkeypatch.setattr(packed, "LARGE_EDGES", 0)
+    assert len(want) == 5
+    for flow in ("push", "pull"):
+        assert _dict(pagerank(_far(spark), rounds=3, numeric="fixed", style=_VERTEX.but(flow=flow)).frame) == want
+        got = _dict(pagerank(_far(spark), rounds=3, style=_VERTEX.but(flow=flow)).frame)
+        assert all(abs(got[v] - want[v] / 1e12) < 1e-8 for v in want)
