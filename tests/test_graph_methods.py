@@ -334,3 +334,20 @@ def test_packed_ranks_with_sinks_equal_plain_ones(spark, monkeypatch):
         assert _dict(pagerank(_far(spark), rounds=3, numeric="fixed", style=_VERTEX.but(flow=flow)).frame) == want
         got = _dict(pagerank(_far(spark), rounds=3, style=_VERTEX.but(flow=flow)).frame)
         assert all(abs(got[v] - want[v] / 1e12) < 1e-8 for v in want)
+
+
+@pytest.mark.parametrize("name", ["edge_topology_push", "vertex_data_nodup_push", "edge_data_nodup_pull", "vertex_topology_pull", "read_write_data", "read_write_topology", "in_place_closure", "blocked_closure", "not_persistent", "warp_lanes", "strict_commits", "dynamic_schedule", "cyclic_layout"])
+def test_ways_on_packed_edges(spark, mixed, many, monkeypatch, name):
+    monkeypatch.setattr(monotone, "CLOSED_EDGES", 30)
+    monkeypatch.setattr(monotone, "Graph", None)  # edges aren't kept as rows
+    assert _dict(sssp(mixed, 0, STYLES[name]).frame) == B.serial_sssp(mixed, 0)
+    assert _dict(bfs(mixed, 0, STYLES[name], vertices=spark.createDataFrame([(-5,)], "v long"), keep_unreached=True).frame) == {**dict.fromkeys(B.serial_cc(mixed)), -5: None, **B.serial_bfs(mixed, 0)}
+    assert _dict(connected_components(mixed, STYLES[name]).frame) == B.serial_cc(mixed)
+    assert _dict(connected_components(_far(spark), STYLES[name]).frame) == dict.fromkeys((-(2**62), 2**62, 5, 0, 9), -(2**62))
+    assert _dict(sssp(_far(spark), 2**62, STYLES[name]).frame) == {2**62: 0, -(2**62): 3, 5: 2, 0: 6, 9: 7}
+
+
+def test_arrow_ways_on_packed_edges(spark, mixed, many, monkeypatch):
+    monkeypatch.setattr(monotone, "CLOSED_EDGES", 30)
+    assert _dict(vectorised.run("sssp", mixed).frame) == B.serial_sssp(mixed, 0)
+    assert _dict(vectorised.run("cc", mixed).frame) == B.serial_cc(mixed)
